@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from grove.llm import substring_dedup, suffix_dedup
+from grove.llm import quality_rules, substring_dedup, suffix_dedup
 
 QUERIES = {
     "op1_substring_dedup": substring_dedup.op1_substring_dedup,
     "op2_suffix_dedup": suffix_dedup.op2_suffix_dedup,
+    "op4_quality_rules": quality_rules.op4_quality_rules,
 }
 
 ORACLES = {

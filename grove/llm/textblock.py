@@ -67,6 +67,10 @@ class Rolling:
         return (self.prefix[k:] - self.prefix[:n]) * self.down[:n] if n > 0 else np.empty(0, U64)
 
 
+#: A random-looking number for every byte.
+BYTE_VALUES = mix(np.arange(1, 257, dtype=U64) * U64(BYTE_BASE))
+
+
 class Block:
     """Texts number 0..n-1 in one buffer; text i is buf[starts[i]:starts[i+1]]."""
 
@@ -175,7 +179,7 @@ def ragged(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     s, n = starts[use], lengths[use]
     if not len(s):
         return np.empty(0, np.int64)
-    at = np.concatenate([[0], np.cumsum(n)[:-1]])
+    at = np.cumsum(n) - n
     out[at[0]] = s[0]
     out[at[1:]] = s[1:] - (s[:-1] + n[:-1] - 1)
     return np.cumsum(out)
@@ -195,3 +199,37 @@ def pieces(batches: Iterator[pa.RecordBatch], column: str, size: int = BLOCK_BYT
             cut = Block(whole_block.buf[base : whole_block.starts[to]], whole_block.starts[at : to + 1] - base)
             yield batch.slice(at, to - at), cut
             at = to
+
+
+CLASSES = np.full(256, 3, np.uint8)
+CLASSES[list(b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz")] = 1
+CLASSES[128:] = 1
+CLASSES[list(b"0123456789")] = 2
+CLASSES[[32, 9, 10, 11, 12, 13]] = 0
+
+
+def class_tokens(block: Block) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the maximal runs of letters, of digits and of symbols (so '***' is a token), and token offsets of the texts."""
+    kind = CLASSES[block.buf]
+    n = len(kind)
+    if not n:
+        return np.empty(0, U64), np.zeros(block.n + 1, np.int64)
+    edge = block.edges()
+    change = np.ones(n + 1, bool)
+    change[1:n] = (kind[1:] != kind[:-1]) | edge[1:-1]
+    cut = np.flatnonzero(change)
+    start, end = cut[:-1], cut[1:]
+    use = kind[start] > 0
+    start, end = start[use], end[use]
+    hashes = mix(Rolling(block.buf.astype(U64) + U64(1), BYTE_BASE).slices(start, end))
+    return hashes, np.searchsorted(start, block.starts)
+
+
+def token_grams(block: Block, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """Buckets of all token unigrams and bigrams, text by text, with the text of each."""
+    h, first = class_tokens(block)
+    text = np.repeat(np.arange(block.n), np.diff(first))
+    pair = grams(h, 2)
+    ok = whole(first, len(h), 2)
+    bucket = np.concatenate([h, pair[ok]]) >> U64(64 - bits)
+    return bucket.astype(np.int64), np.concatenate([text, text[:-1][ok] if len(text) else text])
