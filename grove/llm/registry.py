@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
-from grove.llm import quality_rules, substring_dedup, suffix_dedup
+from grove.llm import quality_classifier, quality_rules, substring_dedup, suffix_dedup, url_filters
 
 QUERIES = {
     "op1_substring_dedup": substring_dedup.op1_substring_dedup,
     "op2_suffix_dedup": suffix_dedup.op2_suffix_dedup,
     "op4_quality_rules": quality_rules.op4_quality_rules,
+    "op5_quality_classifier": quality_classifier.op5_quality_classifier,
+    "op9_url_filters": url_filters.op9_url_filters,
 }
 
 ORACLES = {
     "op1_substring_dedup": substring_dedup.ORACLE_SQL,
+    "op9_url_filters": url_filters.ORACLE_SQL,
 }
