@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from grove.llm import quality_classifier, quality_rules, substring_dedup, suffix_dedup, url_filters
+from grove.llm import mixing, quality_classifier, quality_rules, substring_dedup, suffix_dedup, url_filters
 
 QUERIES = {
     "op1_substring_dedup": substring_dedup.op1_substring_dedup,
@@ -10,9 +10,11 @@ QUERIES = {
     "op4_quality_rules": quality_rules.op4_quality_rules,
     "op5_quality_classifier": quality_classifier.op5_quality_classifier,
     "op9_url_filters": url_filters.op9_url_filters,
+    "op10_source_mixing": mixing.op10_source_mixing,
 }
 
 ORACLES = {
     "op1_substring_dedup": substring_dedup.ORACLE_SQL,
     "op9_url_filters": url_filters.ORACLE_SQL,
+    "op10_source_mixing": mixing.ORACLE_SQL,
 }
