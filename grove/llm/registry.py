@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from grove.llm import mixing, quality_classifier, quality_rules, substring_dedup, suffix_dedup, url_filters
+from grove.llm import media, mixing, quality_classifier, quality_rules, substring_dedup, suffix_dedup, token_counts, url_filters
 
 QUERIES = {
     "op1_substring_dedup": substring_dedup.op1_substring_dedup,
     "op2_suffix_dedup": suffix_dedup.op2_suffix_dedup,
+    "op3_media_columns": media.op3_media_columns,
     "op4_quality_rules": quality_rules.op4_quality_rules,
     "op5_quality_classifier": quality_classifier.op5_quality_classifier,
+    "op8_token_counts": token_counts.op8_token_counts,
     "op9_url_filters": url_filters.op9_url_filters,
     "op10_source_mixing": mixing.op10_source_mixing,
 }
