@@ -38,20 +38,40 @@ from pyspark.sql import functions as F
 
 from grove.llm.common import as_text, text_bytes
 from grove.llm.suffixes import maximal_repeats
-from grove.llm.textblock import BYTE_BASE, PAIR_BASE, U64, Block, Rolling, Words, covered, grams, mix, pieces, ragged, sliding_min, whole
+from grove.llm.textblock import BYTE_BASE, BYTE_VALUES, PAIR_BASE, U64, Block, Rolling, Words, covered, mix, pieces, ragged, sliding_min
 
-#: Bytes of text in a group of documents, and for each bucket.
-GROUP_BYTES = 6_000_000
+#: Bytes of text in a group of documents, and for each bucket of anchors and of runs.
+GROUP_BYTES, ANCHOR_BYTES, RUN_BYTES = 5_000_000, 10_000_000, 2_500_000
 #: Bytes of text whose anchors are packed into one set of messages.
-FLUSH_BYTES = 16_000_000
+FLUSH_BYTES = 12_000_000
 CACHE_BYTES = 300_000
-LOW = (1 << 40) - 1
+RUN_WINDOWS = 64
 
-MESSAGE = "to long, kind int, ids binary, keys binary, gs binary, idx binary, vals binary, pos binary, len binary, data binary"
-SCHEMA = pa.schema([("to", pa.int64()), ("kind", pa.int32()), *((c, pa.binary()) for c in ("ids", "keys", "gs", "idx", "vals", "pos", "len", "data"))])
+#: to: bucket or group that reads it; src: group or bucket that sent it; the rest packed arrays.
+MESSAGE = "to long, kind int, src long, ids binary, docs binary, idx binary, vals binary, pos binary, len binary, data binary"
+SCHEMA = pa.schema([("to", pa.int64()), ("kind", pa.int32()), ("src", pa.int64()), *((c, pa.binary()) for c in ("ids", "docs", "idx", "vals", "pos", "len", "data"))])
 ASK, KNOWN, RUN, SPAN = 0, 1, 2, 3
 
 
+def planes(values: np.ndarray, width: int = 4) -> bytes:
+    """Numbers as bytes, all first bytes before all second ones: high bytes then compress well."""
+    return np.ascontiguousarray(values.astype(f"<i8").view(np.uint8).reshape(-1, 8)[:, :width].T).tobytes()
+
+
+def unplanes(data: bytes, width: int = 4) -> np.ndarray:
+    out = np.zeros((len(data) // width, 8), np.uint8)
+    out[:, :width] = np.frombuffer(data, np.uint8).reshape(width, -1).T
+    return out.view("<i8").ravel()
+
+
+def packed_ids(ids: np.ndarray) -> bytes:
+    return planes(np.diff(ids, prepend=ids.dtype.type(0)), 8)
+
+
+def unpacked_ids(data: bytes) -> np.ndarray:
+    return np.cumsum(unplanes(data, 8))
+
+
 @dataclass(frozen=True)
 class Unit:
     """What a window counts: words or bytes; k: items of the inner grams."""
@@ -64,164 +84,171 @@ class Unit:
         if self.name == "word":
             words = block.words()
             return words.hashes(), words.first, words
-        return block.buf.astype(U64) + U64(1), block.starts, None
+        return BYTE_VALUES[block.buf], block.starts, None
 
 
 class Pack:
-    """Gathers message rows into Arrow batches."""
+    """Gathers message rows into an Arrow batch."""
 
     def __init__(self) -> None:
-        self.rows: dict[str, list] = {c: [] for c in SCHEMA.names}
-        self.held = 0
+        self.rows: list[tuple] = []
 
-    def add(self, to: int, kind: int, ids, keys, gs, idx, vals=None, pos=None, length=None, data: bytes = b"") -> None:
-        index = idx.astype(np.uint16 if len(keys) < 65536 else np.uint32)
-        row = (to, kind, ids.tobytes() if ids is not None else b"", keys.tobytes(), gs.tobytes() if gs is not None else b"", index.tobytes(), vals.tobytes() if vals is not None else b"", pos.astype(np.uint32).tobytes() if pos is not None else b"", length.astype(np.uint32).tobytes() if length is not None else b"", data)
-        for c, v in zip(SCHEMA.names, row):
-            self.rows[c].append(v)
-        self.held += sum(map(len, row[2:]))
+    def add(self, to: int, kind: int, src: int = 0, ids: bytes = b"", docs: bytes = b"", idx: bytes = b"", vals: bytes = b"", pos: bytes = b"", length: bytes = b"", data: bytes = b"") -> None:
+        self.rows.append((int(to), kind, int(src), ids, docs, idx, vals, pos, length, data))
 
     def batch(self) -> pa.RecordBatch:
-        out = pa.RecordBatch.from_pydict(self.rows, schema=SCHEMA)
-        self.__init__()
-        return out
-
+        columns = zip(*self.rows) if self.rows else [[] for _ in SCHEMA.names]
+        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, SCHEMA)], schema=SCHEMA)
 
-def index_of(row: dict, n: int) -> np.ndarray:
-    return np.frombuffer(row["idx"], np.uint16 if n < 65536 else np.uint32).astype(np.int64)
+    def table(self) -> pa.Table:
+        return pa.Table.from_batches([self.batch()])
 
 
-def anchors(unit: Unit, items: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(start, windows, anchor) of the maximal runs of windows with one anchor, texts in order."""
-    n = len(items)
-    least = sliding_min(grams(items, unit.k, PAIR_BASE), unit.width - unit.k + 1)
-    ok = whole(first, n, unit.width)
-    at = np.flatnonzero(ok)
-    if not len(at):
-        return at, at, np.empty(0, U64)
-    a = least[at]
-    new = np.ones(len(at), bool)
-    new[1:] = (a[1:] != a[:-1]) | (at[1:] != at[:-1] + 1)
-    begin = np.flatnonzero(new)
-    return at[begin], np.diff(np.append(begin, len(at))), mix(a[begin] ^ U64(0x5851F42D4C957F2D))
+def cuts(sorted_values: np.ndarray) -> list[tuple[int, int]]:
+    """Bounds of the runs of equal neighbours."""
+    if not len(sorted_values):
+        return []
+    edge = np.flatnonzero(np.concatenate([[True], sorted_values[1:] != sorted_values[:-1], [True]])).tolist()
+    return list(zip(edge[:-1], edge[1:]))
 
 
-def code_of(anchor: np.ndarray, buckets: int) -> np.ndarray:
-    """Bucket by the high bits, then 40 low bits within it."""
-    return (((anchor >> U64(32)) * U64(buckets)) >> U64(32)) << U64(40) | (anchor & U64(LOW))
+def anchors(unit: Unit, items: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, Rolling]:
+    """(start, windows, anchor) of the maximal runs of windows with one anchor, texts in order; and the rolling hash."""
+    rolling = Rolling(items, PAIR_BASE)
+    least = sliding_min(rolling.windows(unit.k), unit.width - unit.k + 1)
+    lo, hi = first[:-1], first[1:] - unit.width + 1
+    use = hi > lo
+    lo, hi = lo[use], hi[use]
+    if not len(lo):
+        return lo, lo, np.empty(0, U64), rolling
+    flag = np.zeros(len(least) + 1, bool)
+    np.not_equal(least[1:], least[:-1], out=flag[1:-1])
+    flag[lo] = True
+    flag[hi] = True
+    cut = np.flatnonzero(flag)
+    cut = cut if cut[-1] == len(least) else np.append(cut, len(least))
+    begin, count = cut[:-1], np.diff(cut)
+    text = np.searchsorted(hi, begin, side="right")
+    inside = (text < len(lo)) & (begin >= lo[np.minimum(text, len(lo) - 1)])
+    begin, count = begin[inside], count[inside]
+    return begin, count, mix(least[begin] ^ U64(0x5851F42D4C957F2D)), rolling
 
 
-def short(values: np.ndarray) -> bytes:
-    """40-bit numbers as 5 bytes each, plane by plane."""
-    return (values & U64(0xFFFFFFFF)).astype(np.uint32).tobytes() + (values >> U64(32)).astype(np.uint8).tobytes()
+def bucket_of(anchor: np.ndarray, buckets: int) -> np.ndarray:
+    """By the high bits; the 32 low bits tell anchors of a bucket apart (a bucket holds about a million at every scale)."""
+    return (((anchor >> U64(32)) * U64(buckets)) >> U64(32)).astype(np.int64)
 
 
-def unshort(data: bytes) -> np.ndarray:
-    n = len(data) // 5
-    return np.frombuffer(data, np.uint32, n).astype(U64) | np.frombuffer(data, np.uint8, n, 4 * n).astype(U64) << U64(32)
+def low_of(anchor: np.ndarray) -> np.ndarray:
+    return (anchor & U64(0xFFFFFFFF)).astype(np.int64)
 
 
 def numbers(column: pa.Array, missing: int = 0) -> np.ndarray:
     return column.fill_null(missing).to_numpy(zero_copy_only=False).astype(np.int64)
 
 
+def valid(column: pa.Array) -> np.ndarray:
+    return column.is_valid().to_numpy(zero_copy_only=False)
+
+
 def asking(unit: Unit, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """Step 1, map side: the anchors of whole texts, packed by bucket."""
-
-    def flush(pack: Pack, docs: list, codes: list, owners: list) -> Iterator[pa.RecordBatch]:
-        if not codes:
-            return
-        ids, keys, gs = (np.concatenate([d[i] for d in docs]) for i in range(3))
-        code, owner = np.concatenate(codes), np.concatenate(owners)
-        _, rank = np.unique(ids, return_inverse=True)
-        o = np.lexsort((rank[owner], code))
-        code, owner = code[o], owner[o]
-        fresh = np.ones(len(code), bool)
-        fresh[1:] = (code[1:] != code[:-1]) | (owner[1:] != owner[:-1])
-        code, owner = code[fresh], owner[fresh]
-        new = np.ones(len(code), bool)
-        new[1:] = code[1:] != code[:-1]
+    """Step 1, map side: the anchors of whole texts, packed by bucket.
+
+    An anchor that two documents of the batch hold is known to repeat: all its holders
+    are sent along as such, and only its least and greatest document are asked about.
+    """
+
+    def flush(docs: list, found: list, owners: list) -> pa.RecordBatch:
+        pack = Pack()
+        ids, gs = (np.concatenate([d[i] for d in docs]) for i in range(2))
+        anchor, owner = np.concatenate(found), np.concatenate(owners)
+        by_id = np.argsort(ids, kind="stable")  # number documents by id
+        rank = np.empty(len(ids), np.int64)
+        rank[by_id] = np.arange(len(ids))
+        ids, gs, owner = ids[by_id], gs[by_id], rank[owner]
+        o = np.lexsort((owner, anchor))
+        anchor, owner = anchor[o], owner[o]
+        new = np.ones(len(anchor), bool)
+        new[1:] = anchor[1:] != anchor[:-1]
+        fresh = new.copy()
+        fresh[1:] |= owner[1:] != owner[:-1]
+        anchor, owner, new = anchor[fresh], owner[fresh], new[fresh]
         lo = np.flatnonzero(new)
-        hi = np.append(lo[1:], len(code)) - 1
+        hi = np.append(lo[1:], len(anchor)) - 1
         many = ids[owner[lo]] != ids[owner[hi]]
-        ask = np.zeros(len(code), bool)
+        known = np.repeat(many, hi - lo + 1)
+        ask = ~known
         ask[lo] = True
-        ask[hi[many]] = True
-        ask |= ~many[np.cumsum(new) - 1]
-        known = many[np.cumsum(new) - 1]
+        ask[hi] = True
+        bucket = bucket_of(anchor, buckets)
         for kind, use in ((ASK, ask), (KNOWN, known)):
-            c, w = code[use], owner[use]
-            bucket = (c >> U64(40)).astype(np.int64)
-            edge = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1], [True]])) if len(c) else []
-            for a, b in zip(edge[:-1], edge[1:]):
-                docs_here, idx = np.unique(w[a:b], return_inverse=True)
-                pack.add(int(bucket[a]), kind, ids[docs_here], keys[docs_here], gs[docs_here], idx, data=short(c[a:b] & U64(LOW)))
-        yield pack.batch()
+            at = np.flatnonzero(use)
+            for a, b in cuts(bucket[at]):
+                part = at[a:b]
+                docs_here, idx = np.unique(owner[part], return_inverse=True)
+                pack.add(bucket[part[0]], kind, ids=packed_ids(ids[docs_here]), docs=planes(gs[docs_here]), idx=planes(idx, 2 if len(docs_here) < 65536 else 4), vals=planes(low_of(anchor[part])))
+        return pack.batch()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pack, docs, codes, owners, size, base = Pack(), [], [], [], 0, 0
+        docs, found, owners, size, base = [], [], [], 0, 0
         for rows, block in pieces(batches, "text", CACHE_BYTES):
             items, first, _ = unit.items(block)
-            start, _, anchor = anchors(unit, items, first)
+            start, _, anchor, _ = anchors(unit, items, first)
             text = np.searchsorted(first[1:], start, side="right")
-            usable = rows.column("doc_id").is_valid().to_numpy(zero_copy_only=False)[text]
-            docs.append(tuple(numbers(rows.column(c)) for c in ("doc_id", "key", "g")))
-            codes.append(code_of(anchor, buckets)[usable])
+            usable = valid(rows.column("doc_id"))[text]
+            docs.append((numbers(rows.column("doc_id")), numbers(rows.column("g"))))
+            found.append(anchor[usable])
             owners.append((text + base)[usable])
             size, base = size + len(block.buf), base + block.n
-            if size >= FLUSH_BYTES or base >= 60_000:
-                yield from flush(pack, docs, codes, owners)
-                docs, codes, owners, size, base = [], [], [], 0, 0
-        yield from flush(pack, docs, codes, owners)
+            if size >= FLUSH_BYTES:
+                yield flush(docs, found, owners)
+                docs, found, owners, size, base = [], [], [], 0, 0
+        if docs:
+            yield flush(docs, found, owners)
 
     return run
 
 
-def by_group(pack: Pack, keys: np.ndarray, gs: np.ndarray, kind: int, vals=None, pos=None, length=None) -> None:
-    """Deals answers out to the groups of their documents."""
-    o = np.lexsort((keys, gs))
-    keys, gs = keys[o], gs[o]
-    edge = np.flatnonzero(np.concatenate([[True], gs[1:] != gs[:-1], [True]])) if len(gs) else []
-    take = lambda x, a, b: None if x is None else x[o[a:b]]
-    for a, b in zip(edge[:-1], edge[1:]):
-        table, idx = np.unique(keys[a:b], return_inverse=True)
-        pack.add(int(gs[a]), kind, None, table, None, idx, take(vals, a, b), take(pos, a, b), take(length, a, b))
+def indices(row: dict, n: int) -> np.ndarray:
+    return unplanes(row["idx"], 2 if n < 65536 else 4)
 
 
 def answering(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
-    """Step 1, bucket side: documents of the anchors that two or more documents hold."""
-    ids, keys, gs, code = [], [], [], []
-    known_k, known_g, known_c = [], [], []
-    bucket = U64(key[0].as_py()) << U64(40)
+    """Step 1, bucket side: documents of the anchors that two or more documents hold, dealt to their groups."""
+    asked, known = [], []
     for row in rows.to_pylist():
-        k, g = np.frombuffer(row["keys"], np.int64), np.frombuffer(row["gs"], np.int64)
-        idx = index_of(row, len(k))
-        c = unshort(row["data"])
-        if row["kind"] == ASK:
-            ids.append(np.frombuffer(row["ids"], np.int64)[idx])
-            keys.append(k[idx]), gs.append(g[idx]), code.append(c)
-        else:
-            known_k.append(k[idx]), known_g.append(g[idx]), known_c.append(c | bucket)
-    if code:
-        i, c = np.concatenate(ids), np.concatenate(code)
-        o = np.argsort(c, kind="stable")
-        c = c[o]
-        lo = np.flatnonzero(np.concatenate([[True], c[1:] != c[:-1]]))
-        size = np.diff(np.append(lo, len(c)))
-        many = np.repeat(np.minimum.reduceat(i[o], lo) < np.maximum.reduceat(i[o], lo), size)
-        o = o[many]
-        known_k.append(np.concatenate(keys)[o]), known_g.append(np.concatenate(gs)[o]), known_c.append(c[many] | bucket)
+        ids, gs = unpacked_ids(row["ids"]), unplanes(row["docs"])
+        idx = indices(row, len(ids))
+        (asked if row["kind"] == ASK else known).append((ids[idx], gs[idx], unplanes(row["vals"])))
+    if asked:
+        ids, gs, low = (np.concatenate(x) for x in zip(*asked))
+        o = np.argsort(low, kind="stable")
+        lo = np.flatnonzero(np.concatenate([[True], low[o][1:] != low[o][:-1]]))
+        many = np.minimum.reduceat(ids[o], lo) < np.maximum.reduceat(ids[o], lo) if len(lo) else np.zeros(0, bool)
+        o = o[np.repeat(many, np.diff(np.append(lo, len(o))))]
+        known.append((ids[o], gs[o], low[o]))
     pack = Pack()
-    if known_k:
-        by_group(pack, np.concatenate(known_k), np.concatenate(known_g), ASK, vals=np.concatenate(known_c))
-    return pa.Table.from_batches([pack.batch()])
+    if known:
+        ids, gs, low = (np.concatenate(x) for x in zip(*known))
+        o = np.lexsort((low, ids, gs))
+        ids, gs, low = ids[o], gs[o], low[o]
+        for a, b in cuts(gs):
+            table, idx = np.unique(ids[a:b], return_inverse=True)
+            pack.add(gs[a], ASK, key[0].as_py(), ids=packed_ids(table), idx=planes(idx, 2 if len(table) < 65536 else 4), vals=planes(low[a:b]))
+    return pack.table()
+
+
+def pair_hash(ids: np.ndarray, bucket: np.ndarray | int, low: np.ndarray) -> np.ndarray:
+    code = (np.asarray(bucket).astype(U64) << U64(32)) | low.astype(U64)
+    return mix(mix(ids.view(U64) ^ U64(0x2545F4914F6CDD1D)) ^ code)
 
 
-def pair_hash(keys: np.ndarray, codes: np.ndarray) -> np.ndarray:
-    return mix(mix(keys.view(U64) ^ U64(0x2545F4914F6CDD1D)) ^ codes)
+def in_order(docs: pa.Table) -> pa.Table:
+    """Rows of a group by id and hash of the text: their numbers are then the same in both co-groups."""
+    return docs.sort_by([("doc_id", "ascending"), ("key", "ascending")]).combine_chunks()
 
 
-def sending(unit: Unit, buckets: int, local: bool) -> Callable:
+def sending(unit: Unit, anchor_buckets: int, run_buckets: int, local: bool) -> Callable:
     """Step 2: runs of windows with a repeated anchor, to the bucket of the anchor.
 
     local: runs that a smaller document of the group holds too are decided here.
@@ -231,191 +258,188 @@ def sending(unit: Unit, buckets: int, local: bool) -> Callable:
         pack = Pack()
         wanted = []
         for row in answers.to_pylist():
-            k = np.frombuffer(row["keys"], np.int64)
-            wanted.append(pair_hash(k[index_of(row, len(k))], np.frombuffer(row["vals"], U64)))
+            ids = unpacked_ids(row["ids"])
+            wanted.append(pair_hash(ids[indices(row, len(ids))], row["src"], unplanes(row["vals"])))
         if not wanted or not docs.num_rows:
-            return pa.Table.from_batches([pack.batch()])
+            return pack.table()
         wanted = np.unique(np.concatenate(wanted))
-        group = key[0].as_py()
-        got = []  # per piece: (doc id, row key, code, position, windows, content) and payloads
-        payload, sizes = [], []
-        for rows, block in pieces(docs.combine_chunks().to_batches(), "text", CACHE_BYTES):
+        group = docs.column("g")[0].as_py()
+        got, payload, sizes, base = [], [], [], 0
+        for rows, block in pieces(in_order(docs).to_batches(), "text", CACHE_BYTES):
+            base, before = base + block.n, base
             items, first, words = unit.items(block)
-            start, count, anchor = anchors(unit, items, first)
+            start, count, anchor, rolling = anchors(unit, items, first)
             if not len(start):
                 continue
             text = np.searchsorted(first[1:], start, side="right")
-            keys = numbers(rows.column("key"))[text]
-            code = code_of(anchor, buckets)
-            h = pair_hash(keys, code)
+            ids = numbers(rows.column("doc_id"))[text]
+            h = pair_hash(ids, bucket_of(anchor, anchor_buckets), low_of(anchor))
             hit = wanted[np.minimum(np.searchsorted(wanted, h), len(wanted) - 1)] == h
-            hit &= rows.column("doc_id").is_valid().to_numpy(zero_copy_only=False)[text]
+            hit &= valid(rows.column("doc_id"))[text]
             if not hit.any():
                 continue
-            start, count, text, keys, code = start[hit], count[hit], text[hit], keys[hit], code[hit]
-            content = mix(Rolling(items, BYTE_BASE).slices(start, start + count + unit.width - 1) ^ count.astype(U64))
-            got.append((numbers(rows.column("doc_id"))[text], keys, code, start - first[text], count, content))
-            if words is None:  # the bytes, and the one before (a border where the run begins a text)
+            # a periodic text keeps one anchor for long: cut such runs, so that a segment's length is bounded
+            parts = -(-count[hit] // RUN_WINDOWS)
+            hit = np.repeat(np.flatnonzero(hit), parts)
+            skip = RUN_WINDOWS * ragged(np.zeros(len(parts), np.int64), parts)
+            start, count, text, ids, anchor = start[hit] + skip, np.minimum(count[hit] - skip, RUN_WINDOWS), text[hit], ids[hit], anchor[hit]
+            content = mix(rolling.slices(start, start + count + unit.width - 1) ^ count.astype(U64))
+            got.append((ids, text + before, anchor, start - first[text], count, content))
+            if words is None:
                 length = count + unit.width - 1
                 payload.append(block.buf[ragged(start, length)])
                 sizes.append(length)
             else:
-                w = mix(Rolling(items, BYTE_BASE).windows(unit.width))
-                payload.append(w[ragged(start, count)].view(np.uint8))
+                payload.append(mix(rolling.windows(unit.width))[ragged(start, count)].view(np.uint8))
                 sizes.append(count * 8)
         if not got:
-            return pa.Table.from_batches([pack.batch()])
-        ids, keys, code, pos, count, content = (np.concatenate(x) for x in zip(*got))
+            return pack.table()
+        ids, doc, anchor, pos, count, content = (np.concatenate(x) for x in zip(*got))
         data, sizes = np.concatenate(payload), np.concatenate(sizes)
-        at = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+        at = np.cumsum(sizes) - sizes
         send = np.ones(len(ids), bool)
         if local:
-            o = np.lexsort((ids, content, code))
+            o = np.lexsort((ids, content, anchor))
             new = np.ones(len(o), bool)
-            new[1:] = (code[o][1:] != code[o][:-1]) | (content[o][1:] != content[o][:-1])
+            new[1:] = (anchor[o][1:] != anchor[o][:-1]) | (content[o][1:] != content[o][:-1])
             lo = np.flatnonzero(new)
-            least = np.repeat(ids[o][lo], np.diff(np.append(lo, len(o))))
-            send[o] = ids[o] == least
+            send[o] = ids[o] == np.repeat(ids[o][lo], np.diff(np.append(lo, len(o))))
             gone = ~send
             if gone.any():
-                table, idx = np.unique(keys[gone], return_inverse=True)
-                pack.add(group, SPAN, None, table, np.full(1, group, np.int64), idx, pos=pos[gone], length=count[gone])
+                pack.add(group % run_buckets, SPAN, group, docs=planes(doc[gone]), pos=planes(pos[gone]), length=planes(count[gone]))
+        bucket = bucket_of(anchor, run_buckets)
         o = np.flatnonzero(send)
-        o = o[np.argsort(code[o], kind="stable")]
-        bucket = (code[o] >> U64(40)).astype(np.int64)
-        edge = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1], [True]]))
-        g = np.full(1, group, np.int64)
-        for a, b in zip(edge[:-1], edge[1:]):
+        o = o[np.argsort(bucket[o], kind="stable")]
+        for a, b in cuts(bucket[o]):
             use = o[a:b]
-            table, where, idx = np.unique(keys[use], return_index=True, return_inverse=True)
-            pack.add(int(bucket[a]), RUN, ids[use][where], table, g, idx, vals=code[use], pos=pos[use], length=count[use], data=data[ragged(at[use], sizes[use])].tobytes())
-        return pa.Table.from_batches([pack.batch()])
+            table, where, idx = np.unique(doc[use], return_index=True, return_inverse=True)
+            pack.add(bucket[use[0]], RUN, group, ids=packed_ids(ids[use][where]), docs=planes(table), idx=planes(idx, 2 if len(table) < 65536 else 4), pos=planes(pos[use]), length=planes(count[use], 1), data=data[ragged(at[use], sizes[use])].tobytes())
+        return pack.table()
 
     return run
 
 
-@dataclass
 class Runs:
-    """All runs of one bucket."""
-
-    ids: np.ndarray
-    keys: np.ndarray
-    gs: np.ndarray
-    code: np.ndarray
-    pos: np.ndarray
-    count: np.ndarray
-    data: np.ndarray
-    known: list
-
-    @classmethod
-    def of(cls, rows: pa.Table) -> "Runs":
-        part, data, known = [], [], []
+    """All runs of one bucket: document id, group and number in it, first window, number of windows, payload."""
+
+    def __init__(self, rows: pa.Table, pack: Pack):
+        part, data = [], []
         for row in rows.to_pylist():
-            if row["kind"] == SPAN:
-                known.append(row)
+            if row["kind"] == SPAN:  # decided before; on to its group
+                pack.add(row["src"], SPAN, docs=row["docs"], pos=row["pos"], length=row["len"])
                 continue
-            k = np.frombuffer(row["keys"], np.int64)
-            idx = index_of(row, len(k))
-            g = np.frombuffer(row["gs"], np.int64)
-            part.append((np.frombuffer(row["ids"], np.int64)[idx], k[idx], np.repeat(g, len(idx)), np.frombuffer(row["vals"], U64), np.frombuffer(row["pos"], np.uint32).astype(np.int64), np.frombuffer(row["len"], np.uint32).astype(np.int64)))
+            ids, docs = unpacked_ids(row["ids"]), unplanes(row["docs"])
+            idx = indices(row, len(ids))
+            part.append((ids[idx], np.full(len(idx), row["src"]), docs[idx], unplanes(row["pos"]), unplanes(row["len"], 1)))
             data.append(np.frombuffer(row["data"], np.uint8))
-        if not part:
-            empty = np.empty(0, np.int64)
-            return cls(empty, empty, empty, empty.astype(U64), empty, empty, np.empty(0, np.uint8), known)
-        return cls(*(np.concatenate(x) for x in zip(*part)), np.concatenate(data), known)
-
-
-def pass_on(pack: Pack, known: list) -> None:
-    for row in known:
-        k = np.frombuffer(row["keys"], np.int64)
-        pack.add(int(np.frombuffer(row["gs"], np.int64)[0]), SPAN, None, k, None, index_of(row, len(k)), pos=np.frombuffer(row["pos"], np.uint32), length=np.frombuffer(row["len"], np.uint32))
-
-
-def merged(keys: np.ndarray, gs: np.ndarray, pos: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Joins neighbouring or overlapping ranges of a document."""
-    o = np.lexsort((pos, keys))
-    keys, gs, pos, end = keys[o], gs[o], pos[o], (pos + length)[o]
-    if not len(keys):
-        return keys, gs, pos, end
-    # running maximum of the ends within a document: shift documents apart
-    rank = np.cumsum(np.concatenate([[0], keys[1:] != keys[:-1]]))
-    big = int(end.max()) + 1
-    top = np.maximum.accumulate(end + rank * big) - rank * big
-    new = np.ones(len(keys), bool)
-    new[1:] = (keys[1:] != keys[:-1]) | (pos[1:] > top[:-1])
+        empty = np.empty(0, np.int64)
+        self.ids, self.gs, self.doc, self.pos, self.count = (np.concatenate(x) for x in zip(*part)) if part else (empty,) * 5
+        self.data = np.concatenate(data) if data else np.empty(0, np.uint8)
+
+    def answer(self, pack: Pack, run: np.ndarray, offset: np.ndarray, windows: np.ndarray) -> None:
+        """Window ranges to remove, dealt to the groups of their documents."""
+        o = np.argsort(self.gs[run], kind="stable")
+        run, offset, windows = run[o], offset[o], windows[o]
+        for a, b in cuts(self.gs[run]):
+            pack.add(self.gs[run[a]], SPAN, docs=planes(self.doc[run[a:b]]), pos=planes(self.pos[run[a:b]] + offset[a:b]), length=planes(windows[a:b]))
+
+
+def merged(doc: np.ndarray, pos: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Joins neighbouring or overlapping ranges of a document: (doc, start, end)."""
+    o = np.lexsort((pos, doc))
+    doc, pos, end = doc[o], pos[o], (pos + length)[o]
+    if not len(doc):
+        return doc, pos, end
+    big = int(end.max()) + 1  # shift documents apart, so that one running maximum serves all
+    top = np.maximum.accumulate(end + doc * big) - doc * big
+    new = np.ones(len(doc), bool)
+    new[1:] = (doc[1:] != doc[:-1]) | (pos[1:] > top[:-1])
     lo = np.flatnonzero(new)
-    return keys[lo], gs[lo], pos[lo], top[np.append(lo[1:], len(keys)) - 1] - pos[lo]
+    return doc[lo], pos[lo], top[np.append(lo[1:], len(doc)) - 1]
 
 
 def counting(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
     """Step 3 for words: window hashes are counted; a window loses if a smaller document holds its hash."""
-    runs, pack = Runs.of(rows), Pack()
-    pass_on(pack, runs.known)
+    pack = Pack()
+    runs = Runs(rows, pack)
     if len(runs.ids):
         h = runs.data.view(U64)
         run = np.repeat(np.arange(len(runs.ids)), runs.count)
-        pos = ragged(runs.pos, runs.count)
         o = np.argsort(h, kind="stable")
         lo = np.flatnonzero(np.concatenate([[True], h[o][1:] != h[o][:-1]]))
-        size = np.diff(np.append(lo, len(o)))
         least = np.empty(len(o), np.int64)
-        least[o] = np.repeat(np.minimum.reduceat(runs.ids[run[o]], lo), size)
-        gone = runs.ids[run] > least
-        if gone.any():
-            keys, gs, start, length = merged(runs.keys[run[gone]], runs.gs[run[gone]], pos[gone], np.ones(int(gone.sum()), np.int64))
-            by_group(pack, keys, gs, SPAN, pos=start, length=length)
-    return pa.Table.from_batches([pack.batch()])
-
-
-def segments(runs: Runs, width: int):
-    """Distinct runs of bytes as one padded text; which run has which; suffixes that begin a whole window."""
-    length = runs.count + width - 1
-    at = np.concatenate([[0], np.cumsum(length)[:-1]])
-    content = mix(Rolling(runs.data.astype(U64) + U64(1), BYTE_BASE).slices(at, at + length) ^ length.astype(U64))
-    _, first, same = np.unique(content, return_index=True, return_inverse=True)
-    n = length[first]
-    text = np.concatenate([runs.data[ragged(at[first], n)], np.zeros(8, np.uint8)])
-    base = np.concatenate([[0], np.cumsum(n)[:-1]])
-    windows = n - width + 1
-    start = ragged(base, windows)
-    owner = np.repeat(np.arange(len(first)), windows)
-    before = np.where(start == base[owner], -1, text[start - 1].astype(np.int64))
-    return same, n, text, base, start, owner, before
+        least[o] = np.repeat(np.minimum.reduceat(runs.ids[run[o]], lo), np.diff(np.append(lo, len(o))))
+        runs.answer(pack, *stretches(runs.ids[run] > least, runs.count))
+    return pack.table()
+
+
+def stretches(mask: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Maximal runs of True within consecutive slices of the given lengths: (slice, offset in it, length)."""
+    first, last = mask.copy(), mask.copy()
+    begin = np.concatenate([[0], np.cumsum(lengths)])
+    edge = np.zeros(len(mask) + 1, bool)
+    edge[begin] = True
+    first[1:] &= ~mask[:-1] | edge[1:-1]
+    last[:-1] &= ~mask[1:] | edge[1:-1]
+    lo, hi = np.flatnonzero(first), np.flatnonzero(last) + 1
+    which = np.searchsorted(begin, lo, side="right") - 1
+    return which, lo - begin[which], hi - lo
+
+
+class Segments:
+    """Distinct runs of bytes as one padded text, and the suffixes that begin a whole window."""
+
+    def __init__(self, runs: Runs, width: int):
+        length = runs.count + width - 1
+        at = np.concatenate([[0], np.cumsum(length)[:-1]])
+        content = mix(Rolling(BYTE_VALUES[runs.data], BYTE_BASE).slices(at, at + length) ^ length.astype(U64))
+        _, first, self.same = np.unique(content, return_index=True, return_inverse=True)
+        self.length = length[first]
+        self.text = np.concatenate([runs.data[ragged(at[first], self.length)], np.zeros(8, np.uint8)])
+        self.base = np.concatenate([[0], np.cumsum(self.length)[:-1]])
+        windows = self.length - width + 1
+        self.start = ragged(self.base, windows)
+        self.owner = np.repeat(np.arange(len(first)), windows)
+        self.end = (self.base + self.length)[self.owner]
+        self.prefix = Rolling(BYTE_VALUES[self.text], PAIR_BASE).slices(self.start, self.start + width)
+        self.before = self.text[self.start - 1].astype(np.int16)
+        self.before[np.concatenate([[0], np.cumsum(windows)[:-1]])] = -1
+        # holders of segment s are runs order[lo[s]:lo[s + 1]]
+        self.order = np.argsort(self.same, kind="stable")
+        self.lo = np.concatenate([[0], np.cumsum(np.bincount(self.same))])
+
+    def repeats(self, width: int) -> tuple[np.ndarray, np.ndarray]:
+        return maximal_repeats(self.text, self.start, self.end, self.before, width, self.prefix)
 
 
 def sorting(width: int) -> Callable:
     """Step 3 for bytes: enhanced suffix array over the distinct runs, maximal repeats from its interval tree."""
 
     def run(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
-        runs, pack = Runs.of(rows), Pack()
-        pass_on(pack, runs.known)
+        pack = Pack()
+        runs = Runs(rows, pack)
         if len(runs.ids):
-            same, n, text, base, start, owner, before = segments(runs, width)
-            order_runs = np.argsort(same, kind="stable")
-            lo_runs = np.concatenate([[0], np.cumsum(np.bincount(same))])
-            least = np.minimum.reduceat(runs.ids[order_runs], lo_runs[:-1])
-            order, nodes = maximal_repeats(text, start, base[owner] + n[owner], before, width)
-            # occurrences (segment, offset, length, least document of the repeat)
+            s = Segments(runs, width)
+            least = np.minimum.reduceat(runs.ids[s.order], s.lo[:-1])
+            # the least holder of a segment loses what a repeat shares with a smaller document
+            order, nodes = s.repeats(width)
             size = nodes[:, 1] - nodes[:, 0]
             member = order[ragged(nodes[:, 0], size)]
-            seg, offset = owner[member], start[member] - base[owner[member]]
-            reach = np.repeat(nodes[:, 2], size)
-            low = np.repeat(np.minimum.reduceat(least[seg], np.concatenate([[0], np.cumsum(size)[:-1]])), size) if len(size) else reach
-            # a run held by several documents is itself a repeat
-            whole_runs = np.flatnonzero(np.diff(lo_runs) > 1)
-            seg = np.concatenate([seg, whole_runs])
-            offset = np.concatenate([offset, np.zeros(len(whole_runs), np.int64)])
-            reach = np.concatenate([reach, n[whole_runs]])
-            low = np.concatenate([low, least[whole_runs]])
-            times = np.diff(lo_runs)[seg]
-            each = order_runs[ragged(lo_runs[seg], times)]
-            keep = runs.ids[each] > np.repeat(low, times)
-            if keep.any():
-                each = each[keep]
-                pos = runs.pos[each] + np.repeat(offset, times)[keep]
-                keys, gs, begin, length = merged(runs.keys[each], runs.gs[each], pos, np.repeat(reach, times)[keep])
-                by_group(pack, keys, gs, SPAN, pos=begin, length=length - width + 1)
-        return pa.Table.from_batches([pack.batch()])
+            mine = least[s.owner[member]]
+            low = np.repeat(np.minimum.reduceat(mine, np.concatenate([[0], np.cumsum(size)[:-1]])), size) if len(size) else mine
+            lose = low < mine
+            begin = s.start[member[lose]]
+            mask = covered(begin, begin + np.repeat(nodes[:, 2], size)[lose], len(s.text) - 8)
+            seg, offset, length = stretches(mask, s.length)
+            times = np.diff(s.lo)[seg]
+            each = s.order[ragged(s.lo[seg], times)]
+            first = runs.ids[each] == np.repeat(least[seg], times)
+            each, offset, length = each[first], np.repeat(offset, times)[first], np.repeat(length, times)[first]
+            # every other holder loses all of it
+            rest = np.flatnonzero(runs.ids > least[s.same])
+            each, offset, length = np.concatenate([each, rest]), np.concatenate([offset, np.zeros(len(rest), np.int64)]), np.concatenate([length, s.length[s.same[rest]]])
+            runs.answer(pack, each, offset, length - width + 1)
+        return pack.table()
 
     return run
 
@@ -424,17 +448,16 @@ def grouping(width: int) -> Callable:
     """Maximal repeats of a bucket with all their occurrences."""
 
     def run(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
-        runs = Runs.of(rows)
+        runs = Runs(rows, Pack())
         out: dict[str, list] = {"length": [], "n_docs": [], "occurrences": []}
         if len(runs.ids):
-            same, n, text, base, start, owner, before = segments(runs, width)
-            holders = [np.flatnonzero(same == s) for s in range(len(n))]
-            order, nodes = maximal_repeats(text, start, base[owner] + n[owner], before, width)
-            groups = [(d, [(owner[m], start[m] - base[owner[m]]) for m in order[a:b]]) for a, b, d in nodes.tolist()]
-            inside = {(s, o, d) for d, found in groups for s, o in found}
-            groups += [(int(n[s]), [(s, 0)]) for s, h in enumerate(holders) if len(h) > 1 and (s, 0, int(n[s])) not in inside]
+            s = Segments(runs, width)
+            order, nodes = s.repeats(width)
+            groups = [(d, [(s.owner[m], s.start[m] - s.base[s.owner[m]]) for m in order[a:b]]) for a, b, d in nodes.tolist()]
+            inside = {(x, o, d) for d, found in groups for x, o in found}
+            groups += [(int(s.length[x]), [(x, 0)]) for x in np.flatnonzero(np.diff(s.lo) > 1).tolist() if (x, 0, int(s.length[x])) not in inside]
             for d, found in groups:
-                spots = sorted({(int(runs.ids[r]), int(runs.pos[r] + o)) for s, o in found for r in holders[s]})
+                spots = sorted({(int(runs.ids[r]), int(runs.pos[r] + o)) for x, o in found for r in s.order[s.lo[x] : s.lo[x + 1]]})
                 docs = len({i for i, _ in spots})
                 if docs > 1:
                     out["length"].append(int(d)), out["n_docs"].append(docs)
@@ -444,18 +467,14 @@ def grouping(width: int) -> Callable:
     return run
 
 
-def window_spans(span_rows: pa.Table, keys: np.ndarray, width: int) -> dict[int, tuple[np.ndarray, np.ndarray]]:
-    """Item ranges [start, end) to remove, by row key."""
-    part = []
-    for row in span_rows.to_pylist():
-        k = np.frombuffer(row["keys"], np.int64)
-        part.append((k[index_of(row, len(k))], np.frombuffer(row["pos"], np.uint32).astype(np.int64), np.frombuffer(row["len"], np.uint32).astype(np.int64)))
+def item_spans(rows: pa.Table, width: int) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """Item ranges [start, end) to remove, by number of the document in its group."""
+    part = [(unplanes(r["docs"]), unplanes(r["pos"]), unplanes(r["len"])) for r in rows.to_pylist()]
     if not part:
         return {}
-    k, pos, length = (np.concatenate(x) for x in zip(*part))
-    k, _, pos, length = merged(k, k, pos, length + width - 1)
-    edge = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1], [True]]))
-    return {int(k[a]): (pos[a:b], pos[a:b] + length[a:b]) for a, b in zip(edge[:-1], edge[1:])}
+    doc, pos, windows = (np.concatenate(x) for x in zip(*part))
+    doc, start, end = merged(doc, pos, windows + width - 1)
+    return {int(doc[a]): (start[a:b], end[a:b]) for a, b in cuts(doc)}
 
 
 class Plan:
@@ -464,44 +483,40 @@ class Plan:
     def __init__(self, docs: DataFrame, unit: Unit, id_column: str = "doc_id", text_column: str = "text"):
         self.unit = unit
         size = text_bytes(docs, text_column)
-        self.groups = max(1, math.ceil(size / GROUP_BYTES))
-        text = as_text(docs, text_column)
-        self.docs = docs.select(docs[id_column].cast("long").alias("doc_id"), text.alias("text")).withColumn("key", F.xxhash64("doc_id", "text")).withColumn("g", F.pmod(F.col("key"), F.lit(self.groups)))
+        self.groups, self.anchor_buckets, self.run_buckets = (max(1, math.ceil(size / each)) for each in (GROUP_BYTES, ANCHOR_BYTES, RUN_BYTES))
+        rows = docs.select(docs[id_column].cast("long").alias("doc_id"), as_text(docs, text_column).alias("text")).withColumn("key", F.xxhash64("text"))
+        # rows without an id have nothing to meet: any group will do
+        self.docs = rows.withColumn("g", F.pmod(F.xxhash64("doc_id", F.when(F.col("doc_id").isNull(), F.col("key"))), F.lit(self.groups)))
 
     def runs(self, local: bool) -> DataFrame:
-        asked = self.docs.mapInArrow(asking(self.unit, self.groups), MESSAGE)
+        asked = self.docs.mapInArrow(asking(self.unit, self.anchor_buckets), MESSAGE)
         answers = asked.groupBy("to").applyInArrow(answering, MESSAGE)
-        return self.docs.groupBy("g").cogroup(answers.groupBy("to")).applyInArrow(sending(self.unit, self.groups, local), MESSAGE)
+        return self.docs.groupBy("g").cogroup(answers.groupBy("to")).applyInArrow(sending(self.unit, self.anchor_buckets, self.run_buckets, local), MESSAGE)
 
     def spans(self) -> DataFrame:
         decide = counting if self.unit.name == "word" else sorting(self.unit.width)
         return self.runs(local=True).groupBy("to").applyInArrow(decide, MESSAGE)
 
-    def apply(self, finish: Callable[[Block, pa.RecordBatch, dict], pa.RecordBatch], schema: str) -> DataFrame:
-        """finish(block, rows, spans by key) for pieces of every group."""
+    def apply(self, finish: Callable[[Block, pa.RecordBatch, list], pa.RecordBatch], schema: str) -> DataFrame:
+        """finish(block, rows, spans of each row or None) for pieces of every group."""
         width = self.unit.width
 
-        def run(key: tuple[pa.Scalar, ...], docs: pa.Table, span_rows: pa.Table) -> pa.Table:
-            spans = window_spans(span_rows, None, width)
-            out = [finish(block, rows, spans) for rows, block in pieces(docs.combine_chunks().to_batches(), "text", CACHE_BYTES)]
-            return pa.Table.from_batches(out) if out else finish_empty(finish)
+        def run(key: tuple[pa.Scalar, ...], docs: pa.Table, found: pa.Table) -> pa.Table:
+            spans, out, base = item_spans(found, width), [], 0
+            for rows, block in pieces(in_order(docs).to_batches(), "text", CACHE_BYTES):
+                out.append(finish(block, rows, [spans.get(i) for i in range(base, base + block.n)]))
+                base += block.n
+            if not out:
+                empty = in_order(docs).schema.empty_table().combine_chunks()
+                rows = pa.RecordBatch.from_arrays([pa.array([], f.type) for f in empty.schema], schema=empty.schema)
+                out = [finish(Block.of(rows.column("text")), rows, [])]
+            return pa.Table.from_batches(out)
 
         return self.docs.groupBy("g").cogroup(self.spans().groupBy("to")).applyInArrow(run, schema)
 
 
-def finish_empty(finish: Callable) -> pa.Table:
-    empty = pa.RecordBatch.from_pydict({"doc_id": pa.array([], pa.int64()), "text": pa.array([], pa.string()), "key": pa.array([], pa.int64()), "g": pa.array([], pa.int64())})
-    return pa.Table.from_batches([finish(Block.of(empty.column("text")), empty, {})])
-
-
-def removal_mask(block: Block, rows: pa.RecordBatch, spans: dict, first: np.ndarray) -> np.ndarray:
+def removal_mask(spans: list, first: np.ndarray) -> np.ndarray:
     """Items of a block that fall into removal spans."""
-    keys = rows.column("key").to_pylist()
-    start, end = [], []
-    for i, k in enumerate(keys):
-        if k in spans:
-            a, b = spans[k]
-            start.append(a + first[i])
-            end.append(b + first[i])
+    held = [(s[0] + first[i], s[1] + first[i]) for i, s in enumerate(spans) if s is not None]
     n = int(first[-1])
-    return covered(np.concatenate(start), np.concatenate(end), n) if start else np.zeros(n, bool)
+    return covered(np.concatenate([a for a, _ in held]), np.concatenate([b for _, b in held]), n) if held else np.zeros(n, bool)

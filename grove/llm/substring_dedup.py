@@ -7,11 +7,10 @@ null ids and repeated rows.
 
 from __future__ import annotations
 
-import hashlib
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from grove.llm.common import table
 from grove.llm.repeats import Plan, Unit, removal_mask
@@ -28,17 +27,17 @@ def word_removals(docs: DataFrame, width: int = WIDTH, id_column: str = "doc_id"
     """Per row: doc_id, n_words, n_removed, the removal intervals in words, and the kept words joined by one space."""
     what = unit(width)
 
-    def finish(block: Block, rows: pa.RecordBatch, spans: dict) -> pa.RecordBatch:
+    def finish(block: Block, rows: pa.RecordBatch, spans: list) -> pa.RecordBatch:
         words = block.words()
-        gone = removal_mask(block, rows, spans, words.first)
+        gone = removal_mask(spans, words.first)
         buf = block.buf.tobytes()
-        starts, ends, keys = words.start.tolist(), words.end.tolist(), rows.column("key").to_pylist()
+        starts, ends = words.start.tolist(), words.end.tolist()
         kept, removed, where = [], [], []
         for i in range(block.n):
             a, b = int(words.first[i]), int(words.first[i + 1])
-            if keys[i] in spans:
+            if spans[i] is not None:
                 use = (np.flatnonzero(~gone[a:b]) + a).tolist()
-                s, e = spans[keys[i]]
+                s, e = spans[i]
                 where.append([{"start": x, "end": y} for x, y in zip(s.tolist(), e.tolist())])
             else:
                 use = range(a, b)
@@ -51,8 +50,6 @@ def word_removals(docs: DataFrame, width: int = WIDTH, id_column: str = "doc_id"
 
 
 def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from pyspark.sql import functions as F
-
     return word_removals(table(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_removed", F.sha2(F.encode("kept_text", "UTF-8"), 256).alias("kept_sha256"))
 
 

@@ -12,7 +12,6 @@ from __future__ import annotations
 
 import hashlib
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
@@ -37,15 +36,14 @@ def byte_removals(docs: DataFrame, width: int = WIDTH, id_column: str = "doc_id"
     """Per row: doc_id, key (hash of id and text), n_bytes, n_removed, n_spans, kept bytes and their SHA-256."""
     what = unit(width)
 
-    def finish(block: Block, rows: pa.RecordBatch, spans: dict) -> pa.RecordBatch:
-        buf, keys = block.buf.tobytes(), rows.column("key").to_pylist()
+    def finish(block: Block, rows: pa.RecordBatch, spans: list) -> pa.RecordBatch:
+        buf = block.buf.tobytes()
         at = block.starts.tolist()
         removed, n_spans, kept, sha = [], [], [], []
-        for i, k in enumerate(keys):
+        for i, found in enumerate(spans):
             text = buf[at[i] : at[i + 1]]
-            if k in spans:
-                s, e = spans[k]
-                s, e = s.tolist(), e.tolist()
+            if found is not None:
+                s, e = found[0].tolist(), found[1].tolist()
                 text = b"".join([text[a:b] for a, b in zip([0, *e], [*s, len(text)])])
                 n_spans.append(len(s))
             else:

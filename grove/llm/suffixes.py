@@ -28,54 +28,51 @@ def equal_bytes(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return out
 
 
-def suffix_array(text: np.ndarray, start: np.ndarray, end: np.ndarray, depth: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+STEP = 5  # bytes that each refinement looks at: a group number and 40 bits make one sort key
+
+
+def suffix_array(text: np.ndarray, start: np.ndarray, end: np.ndarray, prefix: np.ndarray | None = None, known: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Orders the suffixes [start, end) and gives the common prefix of each with its predecessor.
 
-    Sorts by 8 bytes at a time and only refines what is still tied, so unrelated
-    suffixes cost one sort.  depth stops the refinement (ties then have a common
-    prefix of at least depth).  text must be padded by 8 bytes.
+    Refines only what is still tied, so unrelated suffixes cost one sort.  With prefix
+    (a 64-bit hash of the first `known` bytes, which every suffix must have) groups of
+    equal prefixes come in hash order and lexicographic order holds within them; the
+    common prefix of different groups is then given as 0.  text must be padded by 8 bytes.
     """
     n = len(start)
-    order = np.argsort(words_at(text, start, end - start), kind="stable")
     lcp = np.zeros(n, np.int64)
-    if n < 2:
-        return order, lcp
-    active = np.ones(n, bool)  # positions in order that may still be tied with a neighbour
-    group = np.zeros(n, np.int64)
-    offset = 0
-    where = np.arange(n)
-    while len(where):
+    if prefix is None:
+        order, label, offset = np.arange(n), np.zeros(n, np.int64), 0
+        where = order.copy()
+    else:
+        order = np.argsort(prefix)
+        split = np.ones(n, bool)
+        split[1:] = prefix[order[1:]] != prefix[order[:-1]]
+        lcp[~split] = known
+        label, offset = np.cumsum(split), known
+        size = np.bincount(label)
+        where = np.flatnonzero(size[label] > 1)
+        label = label[where]
+    while len(where) > 1:
         rows = order[where]
         left = end[rows] - start[rows] - offset
-        key = words_at(text, np.minimum(start[rows] + offset, len(text) - 8), left)
-        if offset:
-            o = np.lexsort((key, group[where]))
-            order[where], key, left = rows[o], key[o], left[o]
-        g = group[where]
+        key = words_at(text, np.minimum(start[rows] + offset, len(text) - 8), np.minimum(left, STEP)) >> U64(64 - 8 * STEP)
+        dense = np.cumsum(np.concatenate([[0], label[1:] != label[:-1]])).astype(U64)
+        o = np.argsort(dense << U64(8 * STEP) | key, kind="stable")
+        rows, key, left, label = rows[o], key[o], left[o], label[o]
+        order[where] = rows
         same = np.zeros(len(where), bool)
-        same[1:] = g[1:] == g[:-1]
+        same[1:] = label[1:] == label[:-1]
+        both = np.minimum(left, STEP)
+        both[1:] = np.minimum(both[1:], both[:-1])
+        at = np.flatnonzero(same)
+        lcp[where[at]] = offset + np.minimum(equal_bytes(key[at] << U64(64 - 8 * STEP), key[at - 1] << U64(64 - 8 * STEP)), np.maximum(both[at], 0))
         tied = same.copy()
         tied[1:] &= key[1:] == key[:-1]
-        parted = np.flatnonzero(same & ~tied)
-        both = np.minimum(left[parted], left[parted - 1])
-        lcp[where[parted]] = offset + np.minimum(equal_bytes(key[parted], key[parted - 1]), both)
-        at = np.flatnonzero(tied)
-        both = np.minimum(left[at], left[at - 1])
-        lcp[where[at]] = offset + np.minimum(8, both)
-        ended = np.zeros(len(where), bool)
-        ended[at] = both < 8  # one of the two ends here
-        split = ~tied
-        label = np.cumsum(split)
-        size = np.bincount(label)
-        keep = (size[label] > 1)
-        # a group whose every member has ended cannot be split further
-        alive = np.bincount(label, weights=(left > 8)) > 0
-        keep &= alive[label]
-        offset += 8
-        if depth is not None and offset >= depth:
-            break
-        group[where] = label
-        where = where[keep]
+        label = np.cumsum(~tied)
+        keep = (np.bincount(label)[label] > 1) & ((np.bincount(label, weights=left > STEP) > 0)[label])
+        offset += STEP
+        where, label = where[keep], label[keep]
     return order, lcp
 
 
@@ -109,23 +106,21 @@ def intervals(lcp: np.ndarray, least: int) -> list[tuple[int, int, int]]:
     return np.concatenate(found)
 
 
-def maximal_repeats(text: np.ndarray, start: np.ndarray, end: np.ndarray, before: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
+def maximal_repeats(text: np.ndarray, start: np.ndarray, end: np.ndarray, before: np.ndarray, least: int, prefix: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Maximal repeats of at least `least` bytes among the suffixes given.
 
     before: symbol to the left of each suffix; a negative one stands for a border
-    and differs from every other.  Returns the suffix order and the intervals
-    (lo, hi, length) whose members have two or more different left symbols; all
-    occurrences of a repeat are order[lo:hi].
+    and differs from every other.  prefix: hashes of the first `least` bytes.  Returns
+    the suffix order and the intervals (lo, hi, length) whose members have two or more
+    different left symbols; all occurrences of a repeat are order[lo:hi].
     """
-    order, lcp = suffix_array(text, start, end)
+    order, lcp = suffix_array(text, start, end, prefix, least)
     nodes = intervals(lcp, least)
     if not len(nodes):
         return order, nodes
     sym = before[order]
     border = np.concatenate([[0], np.cumsum(sym < 0)])
-    change = np.zeros(len(sym) + 1, np.int64)
-    change[1:-1] = sym[1:] != sym[:-1]
-    change = np.cumsum(change)
+    change = np.concatenate([[0], np.cumsum(sym[1:] != sym[:-1])])
     lo, hi = nodes[:, 0], nodes[:, 1]
-    diverse = (border[hi] - border[lo] > 0) | (change[hi - 1] - change[lo] > 0)
+    diverse = (border[hi] > border[lo]) | (change[hi - 1] > change[lo])
     return order, nodes[diverse]
