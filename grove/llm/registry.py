@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from grove.llm import jaccard_join, media, mixing, quality_classifier, quality_rules, substring_dedup, suffix_dedup, token_counts, url_filters
+from grove.llm import jaccard_join, media, mixing, piece_encoding, quality_classifier, quality_rules, substring_dedup, suffix_dedup, token_counts, url_filters
 
 QUERIES = {
     "op1_substring_dedup": substring_dedup.op1_substring_dedup,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_media_columns": media.op3_media_columns,
     "op4_quality_rules": quality_rules.op4_quality_rules,
     "op5_quality_classifier": quality_classifier.op5_quality_classifier,
+    "op6_piece_encoding": piece_encoding.op6_piece_encoding,
     "op7_jaccard_join": jaccard_join.op7_jaccard_join,
     "op8_token_counts": token_counts.op8_token_counts,
     "op9_url_filters": url_filters.op9_url_filters,

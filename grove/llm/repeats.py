@@ -480,16 +480,18 @@ def item_spans(rows: pa.Table, width: int) -> dict[int, tuple[np.ndarray, np.nda
 class Plan:
     """The shared steps for one table of documents."""
 
-    def __init__(self, docs: DataFrame, unit: Unit, id_column: str = "doc_id", text_column: str = "text"):
+    def __init__(self, docs: DataFrame, unit: Unit, id_column: str = "doc_id", text_column: str = "text", carry: bool = False):
+        """carry: take all other columns along as the fields of a struct column `carry`."""
         self.unit = unit
+        others = [docs[c] for c in docs.columns if c != text_column]
         size = text_bytes(docs, text_column)
         self.groups, self.anchor_buckets, self.run_buckets = (max(1, math.ceil(size / each)) for each in (GROUP_BYTES, ANCHOR_BYTES, RUN_BYTES))
-        rows = docs.select(docs[id_column].cast("long").alias("doc_id"), as_text(docs, text_column).alias("text")).withColumn("key", F.xxhash64("text"))
+        rows = docs.select(docs[id_column].cast("long").alias("doc_id"), as_text(docs, text_column).alias("text"), *([F.struct(*others).alias("carry")] if carry else [])).withColumn("key", F.xxhash64("text"))
         # rows without an id have nothing to meet: any group will do
         self.docs = rows.withColumn("g", F.pmod(F.xxhash64("doc_id", F.when(F.col("doc_id").isNull(), F.col("key"))), F.lit(self.groups)))
 
     def runs(self, local: bool) -> DataFrame:
-        asked = self.docs.mapInArrow(asking(self.unit, self.anchor_buckets), MESSAGE)
+        asked = self.docs.select("doc_id", "text", "g").mapInArrow(asking(self.unit, self.anchor_buckets), MESSAGE)
         answers = asked.groupBy("to").applyInArrow(answering, MESSAGE)
         return self.docs.groupBy("g").cogroup(answers.groupBy("to")).applyInArrow(sending(self.unit, self.anchor_buckets, self.run_buckets, local), MESSAGE)
 

@@ -14,6 +14,7 @@ import hashlib
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from grove.llm.common import table
 from grove.llm.repeats import Plan, Unit, grouping, removal_mask
@@ -32,29 +33,45 @@ def repeat_groups(docs: DataFrame, width: int = WIDTH, id_column: str = "doc_id"
     return plan.runs(local=False).groupBy("to").applyInArrow(grouping(width), "length long, n_docs long, occurrences array<struct<doc_id: long, start: long>>")
 
 
+def cut_texts(block: Block, spans: list) -> tuple[list[bytes], list[int]]:
+    """What is left of every text, and how many spans went."""
+    buf, at = block.buf.tobytes(), block.starts.tolist()
+    kept, n_spans = [], []
+    for i, found in enumerate(spans):
+        text = buf[at[i] : at[i + 1]]
+        if found is not None:
+            s, e = found[0].tolist(), found[1].tolist()
+            text = b"".join([text[a:b] for a, b in zip([0, *e], [*s, len(text)])])
+        kept.append(text)
+        n_spans.append(0 if found is None else len(found[0]))
+    return kept, n_spans
+
+
 def byte_removals(docs: DataFrame, width: int = WIDTH, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """Per row: doc_id, key (hash of id and text), n_bytes, n_removed, n_spans, kept bytes and their SHA-256."""
+    """Per row: doc_id, n_bytes, n_removed, n_spans, kept bytes and their SHA-256."""
     what = unit(width)
 
     def finish(block: Block, rows: pa.RecordBatch, spans: list) -> pa.RecordBatch:
-        buf = block.buf.tobytes()
-        at = block.starts.tolist()
-        removed, n_spans, kept, sha = [], [], [], []
-        for i, found in enumerate(spans):
-            text = buf[at[i] : at[i + 1]]
-            if found is not None:
-                s, e = found[0].tolist(), found[1].tolist()
-                text = b"".join([text[a:b] for a, b in zip([0, *e], [*s, len(text)])])
-                n_spans.append(len(s))
-            else:
-                n_spans.append(0)
-            removed.append(at[i + 1] - at[i] - len(text))
-            kept.append(text)
-            sha.append(hashlib.sha256(text).hexdigest())
-        return pa.RecordBatch.from_pydict({"doc_id": rows.column("doc_id"), "key": rows.column("key"), "n_bytes": pa.array(block.lengths, pa.int64()), "n_removed": pa.array(removed, pa.int64()), "n_spans": pa.array(n_spans, pa.int64()), "kept": pa.array(kept, pa.binary()), "kept_sha256": pa.array(sha, pa.string())})
-
-    return Plan(docs, what, id_column, text_column).apply(finish, "doc_id long, key long, n_bytes long, n_removed long, n_spans long, kept binary, kept_sha256 string")
+        kept, n_spans = cut_texts(block, spans)
+        return pa.RecordBatch.from_pydict({"doc_id": rows.column("doc_id"), "n_bytes": pa.array(block.lengths, pa.int64()), "n_removed": pa.array(block.lengths - [len(k) for k in kept], pa.int64()), "n_spans": pa.array(n_spans, pa.int64()), "kept": pa.array(kept, pa.binary()), "kept_sha256": pa.array([hashlib.sha256(k).hexdigest() for k in kept], pa.string())})
+
+    return Plan(docs, what, id_column, text_column).apply(finish, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary, kept_sha256 string")
 
 
 def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return byte_removals(table(spark, sf_dir, "documents")).drop("kept", "key")
+    return byte_removals(table(spark, sf_dir, "documents")).drop("kept")
+
+
+def suffix_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pipeline stage: repeated bytes go from the texts; a character that is cut through goes whole, and n_chars follows."""
+
+    def finish(block: Block, rows: pa.RecordBatch, spans: list) -> pa.RecordBatch:
+        kept, _ = cut_texts(block, spans)
+        return pa.RecordBatch.from_arrays([rows.column("carry"), pa.array([k.decode("utf-8", "ignore") for k in kept], pa.string())], names=["carry", "text"])
+
+    carried = ", ".join(f"`{f.name}`: {f.dataType.simpleString()}" for f in docs.schema if f.name != "text")
+    out = Plan(docs, unit(), carry=True).apply(finish, f"carry struct<{carried}>, text string")
+    columns = {c: F.col("carry").getField(c) for c in docs.columns if c != "text"} | {"text": F.col("text")}
+    if "n_chars" in columns:
+        columns["n_chars"] = F.length("text").cast(docs.schema["n_chars"].dataType)
+    return out.select(*[columns[c].alias(c) for c in docs.columns])
