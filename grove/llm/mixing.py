@@ -115,10 +115,10 @@ STAGE_PERCENT, STAGE_EPOCHS = 90, 1
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents of which the mix takes a token stay, whole.  The document cut by a budget's end stays too."""
-    # every column but the text rides along: the text comes back by a key, as a row may repeat
-    keyed = docs.withColumn("row_key", F.xxhash64("doc_id", as_text(docs)))
-    chosen = taken(stored(supply(keyed, "row_key")), STAGE_PERCENT, STAGE_EPOCHS, SEED).where("take_tokens > 0").select("row_key").distinct()
-    return keyed.join(small(chosen), "row_key", "left_semi").select(*docs.columns)
+    # the choice is made on ids and counts alone; rows come back by a key, as an id may repeat
+    keyed = docs.withColumn("__row_key", F.xxhash64("doc_id", as_text(docs)))
+    chosen = taken(stored(supply(keyed, "__row_key")), STAGE_PERCENT, STAGE_EPOCHS, SEED).where("take_tokens > 0").select("__row_key").distinct()
+    return keyed.join(small(chosen), "__row_key", "left_semi").select(*docs.columns)
 
 
 def _level(name: str, source: str, above: str, parent: list[str], child: str, weight: str) -> str:

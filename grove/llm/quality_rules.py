@@ -134,4 +134,7 @@ def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents that the rules reject go."""
     ratio = log_ratio(docs, trusted_ids(spark, sf_dir))
-    return judged(docs, ratio).where("kept").select(*docs.columns)
+    # other columns ride in a struct, so that none of their names can clash with a count's
+    packed = docs.select("text", F.struct(*[docs[c] for c in docs.columns if c != "text"]).alias("carry"))
+    kept = judged(packed, ratio).where("kept")
+    return kept.select(*[F.col("text") if c == "text" else F.col("carry").getField(c).alias(c) for c in docs.columns])
