@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from grove.llm.common import table
-from grove.llm.repeats import Plan, Unit, grouping, removal_mask
+from grove.llm.repeats import Plan, Unit, grouping
 from grove.llm.textblock import Block
 
 WIDTH, INNER = 50, 24

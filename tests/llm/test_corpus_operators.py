@@ -11,7 +11,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from grove.llm import jaccard_join, media, mixing, piece_encoding, quality_classifier, quality_rules, repeats, substring_dedup, suffix_dedup, suffixes, token_counts, url_filters
+from grove.llm import jaccard_join, media, mixing, piece_encoding, quality_classifier, quality_rules, substring_dedup, suffix_dedup, suffixes, token_counts, url_filters
 from grove.llm.common import table
 from grove.llm.components import least_reachable
 from grove.llm.textblock import Block, pieces, sliding_min
