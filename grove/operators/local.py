@@ -5,9 +5,8 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
-from grove.plans.model import LEAF, SPLIT, Node
+from grove.plans.model import SPLIT, Node
 from grove.plans.schema import ORDERED, GrowParams
 
 ROWS = "tree_id int, node_id long, n long, prediction double, state string, attr int, cut double, cut_bin int, left_codes array<int>, gain double"
@@ -34,10 +33,8 @@ def best_split(codes: list[np.ndarray], raw: list[np.ndarray | None], y: np.ndar
             values, at = np.unique(raw[a][seen], return_inverse=True)
             n, s = np.bincount(at, minlength=len(values)), np.bincount(at, y[seen], minlength=len(values))
             n, s = np.append(n, (~seen).sum()), np.append(s, y[~seen].sum())
-            g = prefix_gain(n, s)
-            if len(g) and not seen.all():
-                pass
-            if len(g) and (k := int(np.argmax(g))) < len(values) and g[k] > (best[0] if best else -np.inf) and k + 1 < len(values):
+            g = prefix_gain(n, s)[: max(0, len(values) - 1)]  # nulls stay on the right: no cut before them
+            if len(g) and g[k := int(np.argmax(g))] > (best[0] if best else -np.inf):
                 with np.errstate(invalid="ignore"):
                     best = (float(g[k]), a, np.nan_to_num(raw[a], nan=np.inf) < values[k + 1], float(values[k + 1]), None, None)
             continue

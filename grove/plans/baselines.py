@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import time
-from itertools import combinations
 
 import numpy as np
 import pandas as pd
@@ -12,9 +11,9 @@ from pyspark.sql import functions as F
 
 from grove.functions.moments import gain
 from grove.functions.sampling import ticket
-from grove.operators.local import best_split, grow_subtree
-from grove.operators.quantize import Prepared, encode, equidepth_cuts, numeric
-from grove.plans.model import Model, Node
+from grove.operators.local import grow_subtree
+from grove.operators.quantize import numeric
+from grove.plans.model import Model
 from grove.plans.schema import ORDERED, GrowParams, TrainSpec
 
 

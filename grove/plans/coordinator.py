@@ -14,7 +14,7 @@ from grove.operators import local, scanpass
 from grove.operators.quantize import Prepared
 from grove.operators.route import node_column, walk_column
 from grove.plans import checkpoint
-from grove.plans.model import LEAF, SPLIT, TODO_LOCAL, TODO_SCAN, Model, Node
+from grove.plans.model import LEAF, SPLIT, Model, Node
 from grove.plans.queues import Queues, classify
 from grove.plans.schema import ORDERED, GrowParams
 

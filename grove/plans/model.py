@@ -7,7 +7,6 @@ import math
 from dataclasses import asdict, dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from grove.plans.schema import AttributeSpec, TrainSpec
 
