@@ -2,11 +2,10 @@
 
 from __future__ import annotations
 
-import json
-
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from grove.plans.model import SPLIT, Model
 
@@ -49,7 +48,10 @@ def register_gain(spark: SparkSession) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION split_gain(n DOUBLE, s DOUBLE, ln DOUBLE, ls DOUBLE) RETURNS DOUBLE RETURN CASE WHEN ln > 0 AND n > ln THEN ls * ls / ln + (s - ls) * (s - ls) / (n - ln) - s * s / n END")
 
 
-@F.udtf(returnType="tree_id int, leaf long, rule string, prediction double, n long")
+PATHS = T.StructType([T.StructField("tree_id", T.IntegerType()), T.StructField("leaf", T.LongType()), T.StructField("rule", T.StringType()), T.StructField("prediction", T.DoubleType()), T.StructField("n", T.LongType())])
+
+
+@F.udtf(returnType=PATHS)
 class TreePaths:
     """tree_paths(model_json): one row for each leaf."""
 
@@ -57,7 +59,7 @@ class TreePaths:
         yield from Model.from_json(text).rules()
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def variance_gain(y: pd.Series, left: pd.Series) -> float:
     """Aggregate: gain of the split that a boolean column describes."""
     y, left = y.astype(float), left.astype(bool)
