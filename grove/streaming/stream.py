@@ -67,10 +67,11 @@ def bounce_state(e: DataFrame) -> DataFrame:
                 bounced += kind == "view"
             open_ = kind == "click"
         state.update((bool(open_), int(clicks), int(bounced)))
-        state.setTimeoutDuration(24 * 3600 * 1000)
+        # a day without events, by the events' own clock, and the user is forgotten
+        state.setTimeoutTimestamp(max(int(rows["ts"].max().timestamp() * 1000), state.getCurrentWatermarkMs()) + 24 * 3600 * 1000)
         yield pd.DataFrame({"user_id": [key[0]], "clicks": [clicks], "bounced": [int(bounced)]})
 
-    return e.select("user_id", "event_id", "ts", "event_type").groupBy("user_id").applyInPandasWithState(update, "user_id long, clicks long, bounced long", "open boolean, clicks long, bounced long", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    return e.select("user_id", "event_id", "ts", "event_type").groupBy("user_id").applyInPandasWithState(update, "user_id long, clicks long, bounced long", "open boolean, clicks long, bounced long", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 def incremental_moments(e: DataFrame, path: str, checkpoint: str) -> DataFrame:
