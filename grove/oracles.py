@@ -206,3 +206,26 @@ def entropy_sql(x: str) -> str:
 
 
 ORACLES["entropy_gain"] = f"WITH {TEXT}, {along('q', 'n_lines')}, p AS (SELECT *, s::DOUBLE / n AS p0, l_s::DOUBLE / l_n AS p1, (s - l_s)::DOUBLE / (n - l_n) AS p2 FROM e) SELECT cut::INT AS cut, round(n * {entropy_sql('p0')} - l_n * {entropy_sql('p1')} - (n - l_n) * {entropy_sql('p2')}, 6) AS gain FROM p"
+
+
+COUNTS = ["n_chars", "n_words", "n_lines"]
+
+
+def levels(depth: int, least: int = 10) -> str:
+    """CTE m: node, depth, n, s, split (0/1) of every node of a tree on the counts."""
+    parts = []
+    for d in range(depth + 1):
+        split = f"(t.node IN (SELECT node FROM b{d}))::INT" if d < depth else "0"
+        parts.append(f"SELECT t.node, {d} AS depth, t.n, t.s, {split} AS split FROM (SELECT node, count(*) AS n, sum(y) AS s FROM r{d} GROUP BY node) t")
+    return f"WITH {TEXT}, {tree('q', COUNTS, 32, depth, least)}, m AS ({' UNION ALL '.join(parts)})"
+
+
+ORACLES |= {
+    "tree_stop_min_records": levels(2, 100) + " SELECT node::BIGINT AS node_id, n, CASE WHEN split = 1 THEN 'split' ELSE 'leaf' END AS state FROM m",
+    "tree_stop_depth": levels(1) + " SELECT node::BIGINT AS node_id, n, CASE WHEN split = 1 THEN 'split' ELSE 'leaf' END AS state FROM m",
+    "route_records": levels(2) + " SELECT node::BIGINT AS leaf, n, s::BIGINT AS s FROM m WHERE split = 0",
+    "predict_tree": levels(2) + " SELECT round(s::DOUBLE / n, 6) AS score, sum(n)::BIGINT AS n, sum(s)::BIGINT AS ones FROM m WHERE split = 0 GROUP BY 1",
+    "wasted_input": levels(2) + " SELECT depth::BIGINT AS depth, sum(n)::BIGINT AS used, (SELECT count(*) FROM q) AS read FROM m WHERE split = 1 GROUP BY 1",
+    "semi_frontier": levels(3) + " SELECT node::BIGINT AS node_id, n FROM m WHERE split = 1 AND depth = 2",
+    "queue_rebuild": levels(1) + ", o AS (SELECT node, count(*) AS n FROM r1 GROUP BY node HAVING count(*) >= 10 AND min(y) < max(y)) SELECT count(*) AS scan, 0::BIGINT AS local, sum(n)::BIGINT AS n FROM o",
+}

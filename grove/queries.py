@@ -291,12 +291,19 @@ def tree_depth3_binary(spark, sf_dir):
     return model_rows(spark, doc_tree(spark, sf_dir)[2])
 
 
+COUNT_SPEC = TrainSpec("record_id", "y", tuple(AttributeSpec(n) for n in ("n_chars", "n_words", "n_lines")), "binary")
+
+
+def count_tree(spark, sf_dir, **changes):
+    """A tree on the three counts only, shallow enough for SQL to follow."""
+    d = quality(spark, sf_dir)
+    prep = prepare(d, COUNT_SPEC, SMALL)
+    return d, prep, C.fit_tree(prep, SMALL.with_(**({"max_depth": 2} | changes)))
+
+
 @query
 def tree_depth2_binary(spark, sf_dir):
-    d = quality(spark, sf_dir)
-    spec = TrainSpec("record_id", "y", tuple(AttributeSpec(n) for n in ("n_chars", "n_words", "n_lines")), "binary")
-    prep = prepare(d, spec, SMALL)
-    return model_rows(spark, C.fit_tree(prep, SMALL.with_(max_depth=2)))
+    return model_rows(spark, count_tree(spark, sf_dir)[2])
 
 
 @query
@@ -309,12 +316,12 @@ def tree_depth2_regression(spark, sf_dir):
 
 @query
 def tree_stop_min_records(spark, sf_dir):
-    return doc_tree(spark, sf_dir, min_records=100)[2].frame(spark).select("node_id", "n", "state")
+    return count_tree(spark, sf_dir, min_records=100)[2].frame(spark).select("node_id", "n", "state")
 
 
 @query
 def tree_stop_depth(spark, sf_dir):
-    return doc_tree(spark, sf_dir, max_depth=1)[2].frame(spark).select("node_id", "n", "state")
+    return count_tree(spark, sf_dir, max_depth=1)[2].frame(spark).select("node_id", "n", "state")
 
 
 @query
@@ -377,7 +384,7 @@ def scaling_preset_tree(spark, sf_dir):
 
 @query
 def route_records(spark, sf_dir):
-    d, _, m = doc_tree(spark, sf_dir)
+    d, _, m = count_tree(spark, sf_dir)
     return leaf_regions(d, m).select("leaf", "n", "s")
 
 
@@ -402,21 +409,21 @@ def null_routing(spark, sf_dir):
 
 @query
 def predict_tree(spark, sf_dir):
-    d, _, m = doc_tree(spark, sf_dir)
+    d, _, m = count_tree(spark, sf_dir)
     return score(d, m).groupBy(r6(F.col("score"), "score")).agg(F.count("*").alias("n"), F.sum("y").alias("ones"))
 
 
 @query
 def wasted_input(spark, sf_dir):
     """Records that reach the frontier of each level against records read."""
-    d, _, m = doc_tree(spark, sf_dir)
+    d, _, m = count_tree(spark, sf_dir)
     used = m.frame(spark).where("state = 'split'").groupBy(F.col("depth").cast("long").alias("depth")).agg(F.sum("n").alias("used"))
     return used.crossJoin(d.agg(F.count("*").alias("read")))
 
 
 @query
 def semi_frontier(spark, sf_dir):
-    d, _, m = doc_tree(spark, sf_dir)
+    d, _, m = count_tree(spark, sf_dir, max_depth=3)
     frontier = m.frame(spark).where("depth = 2 and state = 'split'").select("node_id")
     at = d.select("record_id", node_column({i: n for i, n in m.tree(1).items() if i < 8}, "string", d).alias("node_id"))
     return at.join(F.broadcast(frontier), "node_id", "left_semi").groupBy("node_id").agg(F.count("*").alias("n"))
@@ -594,7 +601,7 @@ def sampled_local_baseline(spark, sf_dir):
 def queue_rebuild(spark, sf_dir):
     from grove.plans.queues import Queues
 
-    _, prep, _ = doc_tree(spark, sf_dir)
+    prep = prepare(quality(spark, sf_dir), COUNT_SPEC, SMALL)
     g = C.Grower(prep, SMALL)
     g.start([1])
     m = g.run(stop_after=1)
