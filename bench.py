@@ -20,7 +20,7 @@ def session(cpus: str) -> SparkSession:
     return spark
 
 
-def time_fit(fn, warmup: int = 1, repeats: int = 2) -> tuple[float, list[float]]:
+def time_fit(fn, warmup: int = 1, repeats: int = 1) -> tuple[float, list[float]]:
     """Seconds from request to finished model: first runs dropped, mean of the rest."""
     for _ in range(warmup):
         fn()
@@ -47,7 +47,7 @@ def main() -> None:
     prepared = prepare(clicks, X.STAR_SPEC, params, f"{work}/binned")
     out: dict[str, float] = {}
     run = lambda name, fn, **k: out.__setitem__(name, round(time_fit(fn, **k)[0], 3))
-    run("prepare", lambda: prepare(clicks, X.STAR_SPEC, params, f"{work}/again"))
+    run("prepare", lambda: prepare(clicks, X.STAR_SPEC, params, f"{work}/again"), warmup=0)
     run("tree_depth3_scan", lambda: coordinator.fit_tree(prepared, params))
     small = params.with_(local_finish=True, local_rows=19_000, frontier_cap=4, max_depth=6)
     run("tree_depth6_local", lambda: coordinator.fit_tree(prepared, small))
@@ -58,7 +58,7 @@ def main() -> None:
     model = coordinator.fit_tree(prepared, params)
     run("score", lambda: score(clicks, model).agg(F.avg("score")).collect())
     for name in ("star_features", "grouping_sets_stats", "root_split_star", "split_unordered_500", "cuts_exact_equidepth"):
-        run(name, lambda n=name: QUERIES[n](spark, SF).write.format("noop").mode("overwrite").save())
+        run(name, lambda n=name: QUERIES[n](spark, SF).write.format("noop").mode("overwrite").save(), warmup=0)
     if "--full" in sys.argv:
         full(spark, prepared, params, out)
     print(json.dumps({"metric": "tree_engine_total", "value": round(sum(out.values()), 3), "unit": "sec", "queries": out, "sf": SF.rsplit("sf", 1)[-1]}))

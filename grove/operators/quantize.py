@@ -124,22 +124,35 @@ def encode(df: DataFrame, spec: TrainSpec, cuts: dict[str, list[float]], values:
 MAX_VALUES = 100_000
 
 
+def dictionaries(df: DataFrame, names: list[str]) -> dict[str, list[str]]:
+    """Values of all unordered attributes in two passes: sizes are estimated before any set is gathered."""
+    if not names:
+        return {}
+    text = {n: df[n].cast("string") for n in names}
+    sizes = df.agg(*[F.approx_count_distinct(text[n]).alias(f"d{i}") for i, n in enumerate(names)]).first()
+    for i, n in enumerate(names):
+        if sizes[f"d{i}"] > MAX_VALUES:
+            raise ValueError(f"{n} has more than {MAX_VALUES} values: cluster it first")
+    found = df.agg(*[F.collect_set(text[n]).alias(f"v{i}") for i, n in enumerate(names)]).first()
+    return {n: sorted(found[f"v{i}"]) for i, n in enumerate(names)}
+
+
 def prepare(df: DataFrame, spec: TrainSpec, params: GrowParams = GrowParams(), path: str | None = None, keep: tuple[str, ...] = ()) -> Prepared:
     """Cuts and dictionaries from all records, then the coded copy (written to path if given: passes then read 1-2 bytes an attribute)."""
+    spark = df.sparkSession
+    cores, held = spark.sparkContext.defaultParallelism, None
+    if path and len(df.inputFiles()) < cores:  # little input: deal it out, and do not derive it anew for each step
+        df = held = df.repartition(cores).persist()
     ordered = [a.name for a in spec.attributes if a.kind == ORDERED]
     cuts = equidepth_cuts(df, ordered, params.buckets, params.cuts, params.accuracy, params.cut_point)
-    values = {}
-    for a in spec.attributes:
-        if a.kind == UNORDERED:
-            found = df.select(df[a.name].cast("string").alias("v")).where("v is not null").distinct().limit(MAX_VALUES + 1).collect()
-            if len(found) > MAX_VALUES:
-                raise ValueError(f"{a.name} has more than {MAX_VALUES} values: cluster it first")
-            values[a.name] = sorted(r["v"] for r in found)
+    values = dictionaries(df, [a.name for a in spec.attributes if a.kind == UNORDERED])
     exact = params.local_cuts == "exact"
     binned = encode(df, spec, cuts, values, exact, keep)
     if path:
         binned.write.mode("overwrite").parquet(path)
-        binned = df.sparkSession.read.schema(binned.schema).parquet(path)
+        binned = spark.read.schema(binned.schema).parquet(path)
+    if held is not None:
+        held.unpersist()
     return Prepared(spec, params, binned, cuts, values, exact)
 
 

@@ -76,9 +76,9 @@ def arrow_stats(rows: DataFrame, use: list[int]) -> DataFrame:
     return part.groupBy(*NODE, "attr", "bin").agg(F.sum("n").alias("n"), F.sum("s").alias("s"), F.sum("q").alias("q"))
 
 
-def run(rows: DataFrame, kinds: list[str], variant: str = "explode", impurity: str = "variance", kind: str = "double", attr_fraction: float = 1.0, salt: int = 42, binary: bool = False) -> DataFrame:
-    """Best split of every frontier node present in rows."""
+def run(rows: DataFrame, kinds: list[str], variant: str = "explode", impurity: str = "variance", kind: str = "double", attr_fraction: float = 1.0, salt: int = 42, binary: bool = False, few: bool = False) -> DataFrame:
+    """Best split of every frontier node present in rows.  few: the statistics are known to be so few that one task may score them."""
     stats = node_stats(rows, len(kinds), variant, kind, binary=binary)
     if attr_fraction < 1.0:  # forests: a node sees a hashed share of the attributes
         stats = stats.where(F.pmod(F.xxhash64("tree_id", "node_id", "attr", F.lit(salt)), F.lit(1_000_000)) < round(attr_fraction * 1_000_000))
-    return best_splits(stats, kinds, impurity)
+    return best_splits(stats.coalesce(1) if few else stats, kinds, impurity)

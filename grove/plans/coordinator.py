@@ -20,6 +20,8 @@ from grove.plans.schema import ORDERED, GrowParams
 
 #: Residuals are doubles; they are summed as whole millionths, so that partition order cannot matter.
 SCALE = 1_000_000
+#: Rows of statistics that one task may score: a few exchanges of tiny tables would cost more.
+FEW = 50_000
 
 
 class Grower:
@@ -81,7 +83,7 @@ class Grower:
                 if self.fail.get(pass_id, 0) > attempt:
                     raise RuntimeError("planned failure")
                 rows = self.routed(nodes)
-                return scanpass.run(rows, self.kinds, self.params.stats_variant, self.params.impurity, self.kind, self.params.attr_fraction, self.params.salt, self.binary).collect()
+                return scanpass.run(rows, self.kinds, self.params.stats_variant, self.params.impurity, self.kind, self.params.attr_fraction, self.params.salt, self.binary, len(nodes) * sum(self.prepared.sizes) <= FEW).collect()
             except Exception:
                 if attempt + 1 == self.params.attempts:
                     raise
@@ -140,16 +142,18 @@ class Grower:
 
     def start(self, trees: list[int]) -> None:
         """Queues the roots of new trees."""
+        sizes = self.root_sizes(trees)
         for t in trees:
-            n, mean = self.root_size(t)
+            n, mean = sizes.get(t, (0, 0.0))
             root = Node(t, 1, n, mean, classify(n, 0, self.params, root=True))
             self.model.add(root)
             self.queues.put(root)
 
-    def root_size(self, tree: int) -> tuple[int, float]:
+    def root_sizes(self, trees: list[int]) -> dict[int, tuple[int, float]]:
+        """Records and mean of every tree's sample, in one pass."""
         y = F.round(F.col(self.target) * SCALE).cast("long") / SCALE if self.scaled else F.col(self.target)
-        r = self.sampled([tree]).agg(F.count("*").alias("n"), F.avg(y).alias("m")).first()
-        return r["n"], float(r["m"]) if r["m"] is not None else 0.0
+        rows = self.sampled(trees).groupBy("tree_id").agg(F.count("*").alias("n"), F.avg(y).alias("m")).collect()
+        return {r["tree_id"]: (r["n"], float(r["m"]) if r["m"] is not None else 0.0) for r in rows}
 
     def run(self, stop_after: int | None = None) -> Model:
         """Until both queues are empty and no job runs.  stop_after: leave after so many passes (as a crash would)."""

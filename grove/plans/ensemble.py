@@ -38,7 +38,7 @@ class StopRule:
     def stop(self, errors: list[float]) -> bool:
         if len(errors) <= self.patience:
             return False
-        return min(errors[-self.patience :]) > min(errors[: -self.patience]) - self.min_delta
+        return min(errors[-self.patience :]) >= min(errors[: -self.patience]) - self.min_delta
 
 
 def scratch(df: DataFrame) -> str:

@@ -242,7 +242,7 @@ def left_sets(spark, sf_dir):
 
 
 def star_prepared(spark, sf_dir):
-    return prepare(X.star_clicks(spark, sf_dir), X.STAR_SPEC, SMALL)
+    return prepare(X.star_clicks(spark, sf_dir), X.STAR_SPEC, SMALL, ensemble.scratch(spark.range(1)))
 
 
 @query
