@@ -229,3 +229,10 @@ ORACLES |= {
     "semi_frontier": levels(3) + " SELECT node::BIGINT AS node_id, n FROM m WHERE split = 1 AND depth = 2",
     "queue_rebuild": levels(1) + ", o AS (SELECT node, count(*) AS n FROM r1 GROUP BY node HAVING count(*) >= 10 AND min(y) < max(y)) SELECT count(*) AS scan, 0::BIGINT AS local, sum(n)::BIGINT AS n FROM o",
 }
+
+STAR_ORDERED = ["l_quantity", "l_extendedprice", "l_discount", "l_tax"]
+STAR_SETS = ["l_linestatus", "l_returnflag", "o_orderpriority", "p_type", "n_name", "part_cluster"]
+ORACLES["grouping_sets_stats"] = f"WITH {STAR}, " + ", ".join(cut_list(f"k{i}_", "star", c, 32) for i, c in enumerate(STAR_ORDERED)) + " " + " UNION ALL ".join(
+    [f"SELECT {i}::BIGINT AS attr, count(DISTINCT (SELECT count(*) FROM k{i}_ WHERE cut <= {c})) AS bins, count(*) AS n, sum(y)::BIGINT AS s FROM star" for i, c in enumerate(STAR_ORDERED)]
+    + [f"SELECT {i + 4}::BIGINT, count(DISTINCT {c}), count(*), sum(y)::BIGINT FROM star" for i, c in enumerate(STAR_SETS)]
+)
