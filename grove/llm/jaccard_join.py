@@ -1,9 +1,9 @@
-"""N-gram Jaccard join by parity sketches: documents whose word-shingle sets overlap by 90 % or more.
+"""N-gram Jaccard join by parity sketches: documents whose word-shingle sets overlap by `percent` or more.
 
 Every shingle of a set is thrown by its hash into one of m + 1 parts, and a part's
 sketch is the XOR of its shingles' hashes.  Two sets that link differ in at most m
 shingles, so one part at least holds none of these and its sketches are equal (the
-pigeonhole principle).  m follows the size: sizes are cut into bands of ratio 10/9, and
+pigeonhole principle).  m follows the size: sizes are cut into bands of ratio 100/percent, and
 a set is sketched for its own band and for the one below, so that linked sets of
 neighbouring bands meet too.  A second sketch, one bit flipped for each shingle, bounds
 the symmetric difference from below by its Hamming distance.
@@ -37,6 +37,8 @@ from grove.llm.repeats import bucket_of, cuts, indices, low_of, numbers, packed_
 from grove.llm.textblock import U64, Block, grams, mix, pieces, whole
 
 SHINGLE, PERCENT = 3, 90
+#: What the pipeline's stage asks for: word shingles of five, four fifths shared.
+STAGE_SHINGLE, STAGE_PERCENT = 5, 80
 CACHE_BYTES, FLUSH_BYTES, BUCKET_BYTES = 300_000, 12_000_000, 6_000_000
 #: Rows of one cell when a key's documents are compared with each other.
 CELL = 1_000
@@ -115,7 +117,7 @@ OUT = "kind int, doc_id long, n long, h1 long, h2 long, bits binary, to long, id
 OUT_SCHEMA = pa.schema([("kind", pa.int32()), *((c, pa.int64()) for c in ("doc_id", "n", "h1", "h2")), ("bits", pa.binary()), ("to", pa.int64()), *((c, pa.binary()) for c in ("ids", "idx", "vals"))])
 
 
-def sketching(buckets: int, percent: int):
+def sketching(buckets: int, percent: int, shingle: int = SHINGLE):
     """Kind 0: one row for each document; kind 1: sketch keys packed by bucket."""
 
     def flush(ids: list, keys: list, owners: list) -> Iterator[pa.RecordBatch]:
@@ -138,7 +140,7 @@ def sketching(buckets: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, keys, owners, size, base, seen = [], [], [], 0, 0, set()
         for rows, block in pieces(batches, "text", CACHE_BYTES):
-            hashes, text = shingles(block)
+            hashes, text = shingles(block, shingle)
             n = np.bincount(text, minlength=block.n)
             c = np.concatenate([[0], np.cumsum(n)])
             one = np.concatenate([[U64(0)], np.cumsum(hashes)])
@@ -228,7 +230,7 @@ def crossing(percent: int):
     return run
 
 
-def verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
+def verified(pairs: DataFrame, texts: DataFrame, percent: int, size: int = SHINGLE) -> DataFrame:
     """The pairs (a, b) whose shingle sets link; texts: doc_id, text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -236,7 +238,7 @@ def verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
             for rows, block in pieces(iter([batch]), "text_a", CACHE_BYTES):
                 sides = []
                 for b in (block, Block.of(rows.column("text_b"))):
-                    h, text = shingles(b)
+                    h, text = shingles(b, size)
                     sides.append((np.bincount(text, minlength=b.n), mix(h ^ mix(text.astype(U64)))))
                 (n_a, a), (n_b, b) = sides
                 shared = np.isin(a, b, assume_unique=True)
@@ -251,18 +253,18 @@ def verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     return pairs.join(right, "b").join(left, "a").select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long").distinct()
 
 
-def linked(docs: DataFrame, percent: int = PERCENT, id_column: str = "doc_id", text_column: str = "text") -> tuple[DataFrame, DataFrame]:
+def linked(docs: DataFrame, percent: int = PERCENT, id_column: str = "doc_id", text_column: str = "text", size: int = SHINGLE) -> tuple[DataFrame, DataFrame]:
     """(documents: doc_id, n_shingles, component_id; verified links a, b that span the components)."""
     texts = docs.select(docs[id_column].cast("long").alias("doc_id"), as_text(docs, text_column).alias("text"))
     buckets = max(1, math.ceil(text_bytes(texts) / BUCKET_BYTES))
-    out = stored(texts.mapInArrow(sketching(buckets, percent), OUT))
+    out = stored(texts.mapInArrow(sketching(buckets, percent, size), OUT))
     sets = out.where("kind = 0").select("doc_id", "n", "h1", "h2", "bits")
     known = sets.where("n > 0 and doc_id is not null")
     same = known.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("a"))
     exact = known.select("doc_id", "n", "h1", "h2").join(same.where("a is not null"), ["n", "h1", "h2"]).where("doc_id <> a").select("a", F.col("doc_id").alias("b"))
     met = stored(out.where("kind = 1").select("to", "ids", "idx", "vals").groupBy("to").applyInArrow(meeting, "key long, doc long, rep long"))
     stars = stored(met.where("doc <> rep").groupBy("doc").agg(F.min("rep").alias("a")).select("a", F.col("doc").alias("b")))
-    links = stored(exact.unionAll(verified(stars, texts, percent)))
+    links = stored(exact.unionAll(verified(stars, texts, percent, size)))
     parts = least_reachable(links)
     # keys that hold more than one component
     labelled = met.select("key", "doc").join(parts.withColumnRenamed("node", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
@@ -272,7 +274,7 @@ def linked(docs: DataFrame, percent: int = PERCENT, id_column: str = "doc_id", t
     own = open_.join(info, "doc").withColumn("own", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
     cells = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("key", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "doc", "component", "n", "bits", F.when(F.col("own") <= F.col("other"), 0).otherwise(1).alias("side"))
     cross = stored(cells.groupBy("key", "x", "y").applyInArrow(crossing(percent), "a long, b long").distinct())
-    late = verified(cross, texts, percent)
+    late = verified(cross, texts, percent, size)
     links = stored(links.unionAll(late))
     final = least_reachable(links)
     degree = links.select("a", "b").distinct().select(F.explode(F.array("a", "b")).alias("doc_id")).groupBy("doc_id").agg(F.count("*").alias("n_links"))
@@ -286,6 +288,6 @@ def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each component the document with the least id stays."""
-    drop = linked(docs)[0].where("doc_id <> component_id").select("doc_id").distinct()
+    """Pipeline stage: of each component, by five-word shingles, the document with the least id stays."""
+    drop = linked(docs, percent=STAGE_PERCENT, size=STAGE_SHINGLE)[0].where("doc_id <> component_id").select("doc_id").distinct()
     return docs.join(small(drop), "doc_id", "left_anti").select(*docs.columns)

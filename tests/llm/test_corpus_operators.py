@@ -497,3 +497,46 @@ def test_pipeline_stages_by_brute_force(spark):
     linked = lambda a, b: sets[a] and 100 * len(sets[a] & sets[b]) >= 90 * len(sets[a] | sets[b])
     assert not any(linked(a, b) for a in left for b in left if a < b)
     assert all(any(linked(a, b) for b in sets if b != a) for a in sets if a not in left)
+
+
+def shingle_sets_of(rows, size: int) -> dict[int, frozenset]:
+    lower = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+    words = {i: WORD.findall((text or "").translate(lower)) for i, text, *_ in rows}
+    return {i: frozenset(tuple(w[k : k + size]) for k in range(max(1, len(w) - size + 1))) if w else frozenset() for i, w in words.items()}
+
+
+def test_near_duplicate_stage_takes_five_word_shingles(spark):
+    rng = random.Random(3)
+    rows = []
+    for base in range(6):  # copies with scattered substitutions: 0.77 to 0.97 by five words
+        words = [f"b{base}w{rng.randrange(10**6)}" for _ in range(300)]
+        rows.append((100 * base, " ".join(words)))
+        for k, edits in enumerate((1, 5, 6, 7, 9), 1):
+            other = words[:]
+            for e in range(edits):
+                other[11 + (280 // edits) * e] = f"edit{base}_{k}_{e}"
+            rows.append((100 * base + k * (10 if base % 2 else 1), " ".join(other)))
+    rows += [(900, "a b c"), (901, "A B C"), (902, "a b d"), (903, ""), (904, None)]
+    sets = shingle_sets_of(rows, 5)
+    near = lambda a, b: bool(sets[a]) and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])
+    least = {i: i for i in sets}
+    for _ in sets:
+        least = {i: min(least[j] for j in sets if j == i or near(i, j)) for i in sets}
+    kept = jaccard_join.near_duplicate_stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), SF)
+    assert {r["doc_id"] for r in kept.collect()} == {i for i in sets if least[i] == i}
+    assert near(0, 3)
+    three = shingle_sets_of(rows, 3)
+    assert 100 * len(three[0] & three[3]) < 90 * len(three[0] | three[3])  # the old rule kept this copy
+
+
+def test_near_duplicate_stage_by_brute_force_of_five_words(spark):
+    import corpus_pipeline
+    from grove.llm.common import stored
+
+    sf = "/root/testdata/sf0.001"
+    ok = stored(corpus_pipeline.STAGES[0][1](spark, table(spark, sf, "documents"), sf))
+    sets = shingle_sets_of([(r["doc_id"], r["text"]) for r in ok.collect()], 5)
+    left = {r["doc_id"] for r in corpus_pipeline.STAGES[1][1](spark, ok, sf).collect()}
+    near = lambda a, b: sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])
+    assert not any(near(a, b) for a in left for b in left if a < b)
+    assert all(any(near(a, b) for b in sets if b != a) for a in sets if a not in left)
