@@ -14,6 +14,9 @@ the symmetric difference from below by its Hamming distance.
 3. Keys that still hold several components give their cross pairs; the Hamming bound
    discards most, the rest are verified.  So every pair that shares a key is verified,
    or bounded away, or joined already: no link between different components is lost.
+4. Every link lies inside a component.  Documents of equal sets form a class; the classes
+   of a component are compared each with each, in cells of bounded size, which gives every
+   link between different texts and the number of links of each document.
 
 Verification compares whole shingle sets (64-bit hashes) of whole texts.
 
@@ -42,6 +45,10 @@ STAGE_SHINGLE, STAGE_PERCENT = 5, 80
 CACHE_BYTES, FLUSH_BYTES, BUCKET_BYTES = 300_000, 12_000_000, 6_000_000
 #: Rows of one cell when a key's documents are compared with each other.
 CELL = 1_000
+#: Shingles of one block of a component, and of one bucket of small components.
+CELL_SHINGLES = 400_000
+#: Numbers of one matrix when texts are compared.
+MATRIX = 4_000_000
 
 
 def band_edges(percent: int, top: int = 1 << 33) -> np.ndarray:
@@ -253,8 +260,106 @@ def verified(pairs: DataFrame, texts: DataFrame, percent: int, size: int = SHING
     return pairs.join(right, "b").join(left, "a").select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long").distinct()
 
 
-def linked(docs: DataFrame, percent: int = PERCENT, id_column: str = "doc_id", text_column: str = "text", size: int = SHINGLE) -> tuple[DataFrame, DataFrame]:
-    """(documents: doc_id, n_shingles, component_id; verified links a, b that span the components)."""
+def shared(code_a: np.ndarray, text_a: np.ndarray, n_a: int, code_b: np.ndarray, text_b: np.ndarray, n_b: int) -> np.ndarray:
+    """Shingles that every text of a has in common with every text of b; codes are 0, 1, ..."""
+    top = int(max(code_a.max(initial=-1), code_b.max(initial=-1))) + 1
+    # a shingle on one side only is in no intersection
+    both = (np.bincount(code_a, minlength=top) > 0) & (np.bincount(code_b, minlength=top) > 0)
+    rank = np.cumsum(both) - 1
+    out, width, top = np.zeros((n_a, n_b)), max(1, MATRIX // max(n_a, n_b, 1)), int(both.sum())
+    sides = []
+    for code, text in ((code_a, text_a), (code_b, text_b)):
+        code, text = rank[code[both[code]]], text[both[code]]
+        o = np.argsort(code, kind="stable")
+        sides.append((code[o], text[o]))
+    for lo in range(0, top, width):
+        w = min(width, top - lo)
+        x = []
+        for (code, text), n in zip(sides, (n_a, n_b)):
+            a, b = np.searchsorted(code, [lo, lo + w])
+            m = np.zeros((n, w), np.float32)
+            m[text[a:b], code[a:b] - lo] = 1
+            x.append(m)
+        out += x[0] @ x[1].T
+    return out.astype(np.int64)
+
+
+def class_links(percent: int, size: int, pairs: bool):
+    """One cell: all links between classes of a component, as pairs a, b or as each class's number of linked documents.
+
+    A class may have several texts (a doc_id that repeats); it links if one of them does.
+    """
+
+    def run(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
+        rows = rows.sort_by([("component", "ascending"), ("side", "ascending"), ("class", "ascending")]).combine_chunks()
+        comp, side, name, members = (rows.column(c).to_numpy() for c in ("component", "side", "class", "members"))
+        halves = key[1].as_py() != key[2].as_py()
+        block = Block.of(rows.column("text").combine_chunks())
+        h, text = shingles(block, size)
+        count = np.bincount(text, minlength=block.n)
+        base = np.concatenate([[0], np.cumsum(count)])
+        first, second = [], []
+        starts = np.flatnonzero(np.concatenate([[True], comp[1:] != comp[:-1]]))
+        for lo, hi in zip(starts, np.append(starts[1:], len(comp))):
+            mid = lo + int((side[lo:hi] == 0).sum()) if halves else lo
+            if halves and mid in (lo, hi):
+                continue
+            code = np.unique(h[base[lo] : base[hi]], return_inverse=True)[1]
+            spans = ((lo, mid), (mid, hi)) if halves else ((lo, hi), (lo, hi))
+            (a, na), (b, nb) = ((slice(base[x] - base[lo], base[y] - base[lo]), (x, y)) for x, y in spans)
+            both = shared(code[a], text[base[na[0]] : base[na[1]]] - na[0], na[1] - na[0], code[b], text[base[nb[0]] : base[nb[1]]] - nb[0], nb[1] - nb[0])
+            link = (both > 0) & (100 * both >= percent * (count[slice(*na), None] + count[None, slice(*nb)] - both))
+            at = [x + np.flatnonzero(np.concatenate([[True], name[x + 1 : y] != name[x : y - 1]])) for x, y in (na, nb)]
+            link = np.logical_or.reduceat(np.logical_or.reduceat(link, at[0] - na[0], axis=0), at[1] - nb[0], axis=1)
+            if not halves:
+                np.fill_diagonal(link, False)
+            if pairs:
+                i, j = np.nonzero(link if halves else np.triu(link))
+                x, y = name[at[0]][i], name[at[1]][j]
+                first.append(np.minimum(x, y))
+                second.append(np.maximum(x, y))
+            else:
+                first.append(name[at[0]])
+                second.append(link @ members[at[1]])
+                if halves:
+                    first.append(name[at[1]])
+                    second.append(link.T @ members[at[0]])
+        x, y = (np.concatenate(c) if c else np.empty(0, np.int64) for c in (first, second))
+        return pa.table({"a": pa.array(x, pa.int64()), "b": pa.array(y, pa.int64())})
+
+    return run
+
+
+def classes(sets: DataFrame, components: DataFrame) -> DataFrame:
+    """doc_id, class (least document of the same set), members, n, component; a document of several sets is a class alone."""
+    known = sets.where("n > 0 and doc_id is not null").select("doc_id", "n", "h1", "h2").distinct()
+    own = known.groupBy("doc_id").agg(F.count("*").alias("sets"), F.sum("n").alias("n"), F.min("h1").alias("h1"), F.min("h2").alias("h2"))
+    plain = own.where("sets = 1").select("doc_id", "n", "h1", "h2")
+    alike = plain.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("class"), F.count("*").alias("members"))
+    several = own.where("sets > 1").select("doc_id", F.col("doc_id").alias("class"), F.lit(1).cast("long").alias("members"), "n")
+    named = plain.join(alike, ["n", "h1", "h2"]).select("doc_id", "class", "members", "n").unionAll(several)
+    return named.join(components.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+
+
+def compared(named: DataFrame, texts: DataFrame) -> DataFrame:
+    """The texts of classes that share their component with another class, dealt to cells (home, x, y)."""
+    reps = named.where("doc_id = class").select("class", "members", "n", "component")
+    groups = reps.groupBy("component").agg(F.count("*").alias("size"), F.sum("n").alias("shingles")).where("size > 1")
+    groups = groups.withColumn("blocks", F.ceil(F.greatest(F.col("size") / CELL, F.col("shingles") / CELL_SHINGLES)).cast("int"))
+    many = stored(reps.join(groups, "component").select("class", "members", "component", "blocks", "n"))
+    buckets = max(1, math.ceil((many.where("blocks = 1").agg(F.sum("n")).first()[0] or 0) / CELL_SHINGLES))
+    alone = F.col("blocks") == 1
+    own = F.pmod(F.xxhash64("class"), F.col("blocks")).cast("int")
+    dealt = many.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    home = F.when(alone, F.pmod(F.xxhash64("component"), F.lit(buckets))).otherwise(F.col("component")).alias("home")
+    x, y = (F.when(alone, -1).otherwise(f("own", "other")).alias(c) for c, f in (("x", F.least), ("y", F.greatest)))
+    cells = dealt.select("class", "members", "component", home, x, y, F.when(F.col("own") <= F.col("other"), 0).otherwise(1).alias("side"))
+    held = texts.join(small(many.select(F.col("class").alias("doc_id"))), "doc_id", "left_semi").withColumnRenamed("doc_id", "class")
+    return held.join(cells, "class").select("home", "x", "y", "component", "side", "class", "members", "text")
+
+
+def joined(docs: DataFrame, percent: int, id_column: str, text_column: str, size: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(texts: doc_id, text; sets: doc_id, n, h1, h2 and bits of every row; components: node, component of all linked documents)."""
     texts = docs.select(docs[id_column].cast("long").alias("doc_id"), as_text(docs, text_column).alias("text"))
     buckets = max(1, math.ceil(text_bytes(texts) / BUCKET_BYTES))
     out = stored(texts.mapInArrow(sketching(buckets, percent, size), OUT))
@@ -275,19 +380,28 @@ def linked(docs: DataFrame, percent: int = PERCENT, id_column: str = "doc_id", t
     cells = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("key", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "doc", "component", "n", "bits", F.when(F.col("own") <= F.col("other"), 0).otherwise(1).alias("side"))
     cross = stored(cells.groupBy("key", "x", "y").applyInArrow(crossing(percent), "a long, b long").distinct())
     late = verified(cross, texts, percent, size)
-    links = stored(links.unionAll(late))
-    final = least_reachable(links)
-    degree = links.select("a", "b").distinct().select(F.explode(F.array("a", "b")).alias("doc_id")).groupBy("doc_id").agg(F.count("*").alias("n_links"))
-    found = sets.join(final.withColumnRenamed("node", "doc_id"), "doc_id", "left").join(degree, "doc_id", "left")
-    return found.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links")), links
+    return texts, sets, least_reachable(stored(links.unionAll(late)))
+
+
+def linked(docs: DataFrame, percent: int = PERCENT, id_column: str = "doc_id", text_column: str = "text", size: int = SHINGLE) -> tuple[DataFrame, DataFrame]:
+    """(documents: doc_id, n_shingles, component_id, n_links; links a, b: all between classes, and of each copy to its class)."""
+    texts, sets, components = joined(docs, percent, id_column, text_column, size)
+    named = stored(classes(sets, components))
+    cells = compared(named, texts).groupBy("home", "x", "y")
+    counts = cells.applyInArrow(class_links(percent, size, False), "a long, b long").groupBy(F.col("a").alias("class")).agg(F.sum("b").alias("others"))
+    degree = named.join(counts, "class", "left").select("doc_id", "component", (F.col("members") - 1 + F.coalesce("others", F.lit(0))).alias("n_links"))
+    found = sets.join(degree, "doc_id", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+    copies = named.where("doc_id <> class").select(F.col("class").alias("a"), F.col("doc_id").alias("b"))
+    return found, cells.applyInArrow(class_links(percent, size, True), "a long, b long").unionAll(copies)
 
 
 def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per document: doc_id, n_shingles, component_id, and n_links, its verified links (those that make the components)."""
+    """Per document: doc_id, n_shingles, component_id, and n_links, the number of all documents that it links with."""
     return linked(table(spark, sf_dir, "documents"))[0]
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: of each component, by five-word shingles, the document with the least id stays."""
-    drop = linked(docs, percent=STAGE_PERCENT, size=STAGE_SHINGLE)[0].where("doc_id <> component_id").select("doc_id").distinct()
+    components = joined(docs, STAGE_PERCENT, "doc_id", "text", STAGE_SHINGLE)[2]
+    drop = components.where("node <> component").select(F.col("node").alias("doc_id"))
     return docs.join(small(drop), "doc_id", "left_anti").select(*docs.columns)

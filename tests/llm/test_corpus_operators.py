@@ -540,3 +540,27 @@ def test_near_duplicate_stage_by_brute_force_of_five_words(spark):
     near = lambda a, b: sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])
     assert not any(near(a, b) for a in left for b in left if a < b)
     assert all(any(near(a, b) for b in sets if b != a) for a in sets if a not in left)
+
+
+@pytest.mark.parametrize("cell", [jaccard_join.CELL, 3])
+def test_all_links_are_counted(spark, docs, rows, monkeypatch, cell):
+    monkeypatch.setattr(jaccard_join, "CELL", cell)
+    rng = random.Random(12)
+    more = []
+    for base in range(3):  # near copies, all pairs link or not by chance; each may come several times
+        words = [f"v{base}_{k}" for k in range(160)]
+        for step in range(12):
+            other = words[:]
+            for e in range(rng.randrange(4)):
+                other[rng.randrange(160)] = f"e{base}_{step}_{e}"
+            more += [(2000 + 100 * base + 5 * step + c, " ".join(other)) for c in range(rng.randrange(1, 4))]
+    every = [(r[0], r[1]) for r in rows] + more
+    sets = shingle_sets_of(every, 3)
+    near = {i: {j for j in sets if j != i and sets[i] & sets[j] and 100 * len(sets[i] & sets[j]) >= 90 * len(sets[i] | sets[j])} for i in sets}
+    found, links = jaccard_join.linked(docs.select("doc_id", "text").unionAll(spark.createDataFrame(more, "doc_id long, text string")))
+    assert {i: r["n_links"] for i, r in by_id(found).items()} == {i: len(near[i]) for i in sets}
+    least = {i: min(j for j in sets if j == i or (sets[j] and sets[j] == sets[i])) for i in sets}
+    want = {(i, j) for i in sets for j in near[i] if i < j and (least[i], least[j]) == (i, j)} | {(least[i], i) for i in sets if least[i] != i}
+    got = [tuple(r) for r in links.collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+    assert max(len(n) for n in near.values()) > 5
