@@ -27,6 +27,12 @@ from grove.llm.textblock import pieces
 RANKS = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 #: How the vocabulary's tokenizer cuts text before merging (fixed value).
 PATTERN = r"""'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
+#: Word totals of the query, over every row of documents.
+WORDS_SQL = r"""
+SELECT coalesce(source, '') AS source, coalesce(lang, '') AS lang, 'words-1' AS version, count(*) AS n_docs,
+       sum(len(regexp_extract_all(coalesce(text, ''), '[^ \t\n\x0B\f\r]+'))) AS n_tokens
+FROM documents GROUP BY ALL
+"""
 WORDS, BYTE_PAIRS = "words-1", "byte-bpe-50k"
 KEYS = ("source", "lang", "version")
 
@@ -104,15 +110,16 @@ class Rollup:
 
 
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All documents arrive with a word count and a byte-pair estimate; exact copies are deleted; estimates are revised; a batch is replayed."""
+    """All documents arrive with a word count and a byte-pair estimate; exact copies are deleted and inserted again; estimates are revised; a batch is replayed.  Totals cover all documents."""
     counts = stored(counted(table(spark, sf_dir, "documents")).withColumn("n_guess", F.ceil(F.col("n_bytes") / 4).cast("long")))
     first = counts.groupBy("digest").agg(F.min("doc_id").alias("least"))
     marked = stored(counts.join(first, "digest").withColumn("copy", F.coalesce(F.col("doc_id") > F.col("least"), F.lit(False))).drop("digest", "least"))
-    copies, others = marked.where("copy"), marked.where("not copy")
+    copies = marked.where("copy")
     ledger = Rollup(spark, scratch(spark))
     ledger.commit("0-arrive", inserts(marked, WORDS, "n_words").unionByName(inserts(marked, BYTE_PAIRS, "n_guess")))
     gone = deletes(copies, WORDS, "n_words").unionByName(deletes(copies, BYTE_PAIRS, "n_guess"))
     ledger.commit("1-copies", gone)
-    ledger.commit("2-revise", revisions(others, BYTE_PAIRS, "n_guess", "n_pairs"))
+    ledger.commit("2-return", inserts(copies, WORDS, "n_words").unionByName(inserts(copies, BYTE_PAIRS, "n_guess")))
+    ledger.commit("3-revise", revisions(marked, BYTE_PAIRS, "n_guess", "n_pairs"))
     ledger.commit("1-copies", gone)
     return ledger.totals()

@@ -564,3 +564,26 @@ def test_all_links_are_counted(spark, docs, rows, monkeypatch, cell):
     got = [tuple(r) for r in links.collect()]
     assert len(got) == len(set(got)) and set(got) == want
     assert max(len(n) for n in near.values()) > 5
+
+
+def test_rollup_covers_every_document(spark, tmp_path):
+    import duckdb
+
+    base = table(spark, SF, "documents").select("doc_id", "text", "lang", "source")
+    odd = spark.createDataFrame([(10**6 + i, t, None, None) for i, t in enumerate([None, "", "", "one two", "one two", None])], base.schema)
+    base.unionAll(odd).write.parquet(f"{tmp_path}/documents.parquet")
+    docs = table(spark, str(tmp_path), "documents").collect()
+    encode = token_counts.byte_pair_encoder(token_counts.RANKS).encode_ordinary
+    want = collections.defaultdict(lambda: [0, 0])
+    for r in docs:
+        text = r["text"] or ""
+        for version, n in (("words-1", len(WORD.findall(text))), ("byte-bpe-50k", len(encode(text)))):
+            cell = want[r["source"] or "", r["lang"] or "", version]
+            cell[0] += 1
+            cell[1] += n
+    got = {(r["source"], r["lang"], r["version"]): [r["n_docs"], r["n_tokens"]] for r in token_counts.op8_token_counts(spark, str(tmp_path)).collect()}
+    assert got == dict(want)
+    with duckdb.connect() as con:
+        con.execute(f"CREATE VIEW documents AS SELECT * FROM read_parquet('{tmp_path}/documents.parquet/*.parquet')")
+        words = {r[:3]: list(r[3:]) for r in con.execute(token_counts.WORDS_SQL).fetchall()}
+    assert words == {k: v for k, v in got.items() if k[2] == "words-1"}
