@@ -375,7 +375,8 @@ def joined(docs: DataFrame, percent: int, id_column: str, text_column: str, size
     labelled = met.select("key", "doc").join(parts.withColumnRenamed("node", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
     split = labelled.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).where("lo <> hi").select("key", F.ceil(F.col("size") / CELL).cast("int").alias("blocks"))
     open_ = stored(labelled.join(split, "key"))
-    info = sets.groupBy("doc_id").agg(F.first("n").alias("n"), F.first("bits").alias("bits")).withColumnRenamed("doc_id", "doc")
+    # of a doc_id that repeats, every different text is compared
+    info = sets.groupBy("doc_id", "h1", "h2").agg(F.first("n").alias("n"), F.first("bits").alias("bits")).drop("h1", "h2").withColumnRenamed("doc_id", "doc")
     own = open_.join(info, "doc").withColumn("own", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
     cells = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("key", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "doc", "component", "n", "bits", F.when(F.col("own") <= F.col("other"), 0).otherwise(1).alias("side"))
     cross = stored(cells.groupBy("key", "x", "y").applyInArrow(crossing(percent), "a long, b long").distinct())

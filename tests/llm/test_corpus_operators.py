@@ -587,3 +587,21 @@ def test_rollup_covers_every_document(spark, tmp_path):
         con.execute(f"CREATE VIEW documents AS SELECT * FROM read_parquet('{tmp_path}/documents.parquet/*.parquet')")
         words = {r[:3]: list(r[3:]) for r in con.execute(token_counts.WORDS_SQL).fetchall()}
     assert words == {k: v for k, v in got.items() if k[2] == "words-1"}
+
+
+def test_all_texts_of_a_repeated_id_link(spark):
+    rng = random.Random(8)
+    rows, near = [], collections.defaultdict(set)
+    for k in range(4):  # one id with three texts of very different length, each near to another document's
+        owner = 50 + k
+        for part, n in enumerate((60, 200, 700)):
+            words = [f"r{k}_{part}_{rng.randrange(10**6)}" for _ in range(n)]
+            other = 10 * k + part
+            rows += [(other, " ".join(words)), (owner, " ".join(words[:-1] + ["end"]))]
+            near[owner].add(other)
+            near[other].add(owner)
+    rng.shuffle(rows)
+    found, links = jaccard_join.linked(spark.createDataFrame(rows, "doc_id long, text string").repartition(3))
+    for r in found.collect():
+        assert (r["component_id"], r["n_links"]) == (10 * (r["doc_id"] - 50) if r["doc_id"] >= 50 else r["doc_id"] // 10 * 10, len(near[r["doc_id"]])), r
+    assert {tuple(r) for r in links.collect()} == {(i, j) for i in near for j in near[i] if i < j}
