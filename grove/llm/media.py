@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from grove.llm.common import as_text, table
+from grove.llm.common import as_text, small, stored, table
 
 UNIT, RATE = 64, 8000
 MEDIA_TAGS = {"img": "image", "audio": "audio", "video": "video", "source": "source"}
@@ -155,6 +155,13 @@ def stored_media(payloads: DataFrame) -> DataFrame:
     return payloads.select("digest", "n_bytes", "payload").mapInArrow(run, "digest string, n_bytes long, media binary")
 
 
+def distinct_payloads(payloads: DataFrame) -> DataFrame:
+    """One row for each digest; only payloads that come several times are shuffled."""
+    several = small(payloads.groupBy("digest").count().where("count > 1").select("digest"))
+    once = payloads.join(several, "digest", "left_anti").select("digest", "n_bytes", "payload")
+    return once.unionAll(payloads.join(several, "digest", "left_semi").select("digest", "n_bytes", "payload").dropDuplicates(["digest"]))
+
+
 def read_back(store: DataFrame) -> DataFrame:
     """Features of stored media, all computed from the stored bytes."""
 
@@ -189,5 +196,5 @@ def op3_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     # zeros that end a text look like padding: the digest that names a payload covers its length too
     keyed = base.withColumn("digest", F.sha2(F.concat(F.col("payload"), F.encode(F.concat(F.lit(":"), F.col("n_bytes").cast("string")), "UTF-8")), 256))
     html = keyed.select("doc_id", F.concat(F.lit("<article><p>Document "), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit('</p><figure><img src="sha256:'), F.col("digest"), F.lit('"><figcaption>'), F.col("n_bytes").cast("string"), F.lit(" bytes of text</figcaption></figure></article>")).alias("html"))
-    found = resolved(sequences(html, "doc_id"), read_back(stored_media(keyed)), "doc_id")
+    found = resolved(sequences(html, "doc_id"), read_back(stored(stored_media(distinct_payloads(keyed)))), "doc_id")
     return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "position", "caption")

@@ -605,3 +605,18 @@ def test_all_texts_of_a_repeated_id_link(spark):
     for r in found.collect():
         assert (r["component_id"], r["n_links"]) == (10 * (r["doc_id"] - 50) if r["doc_id"] >= 50 else r["doc_id"] // 10 * 10, len(near[r["doc_id"]])), r
     assert {tuple(r) for r in links.collect()} == {(i, j) for i in near for j in near[i] if i < j}
+
+
+def test_media_store_is_written_once_a_digest(spark, monkeypatch):
+    written = []
+    keep = media.stored if hasattr(media, "stored") else None
+    monkeypatch.setattr(media, "stored", lambda frame: written.append(keep(frame)) or written[-1], raising=False)
+    got = media.op3_media_columns(spark, SF).collect()
+    docs = table(spark, SF, "documents").collect()
+    assert len(written) == 1 and len(got) == len(docs)
+    digests = [r["digest"] for r in written[0].select("digest").collect()]
+    assert len(digests) == len(set(digests)) == len({r["text"] for r in docs}) < len(docs)
+    text = {r["doc_id"]: r["text"].encode() for r in docs}
+    for r in got:
+        raw = text[r["doc_id"]]
+        assert r["payload_sha256"] == hashlib.sha256(raw + bytes(-len(raw) % 64 or (0 if raw else 64))).hexdigest()
