@@ -1,7 +1,7 @@
-"""Quality classifier: hashed token n-grams, logistic regression trained by follow-the-regularised-leader.
+"""Quality classifier: hashed word n-grams, logistic regression trained by follow-the-regularised-leader.
 
-Features are token unigrams and bigrams hashed to 2**BITS buckets, each worth its count
-over the square root of the text's number of n-grams.  Weights are learned in one
+Features are the word n-grams of one to GRAMS words (lower-cased A-Z), hashed to 2**BITS
+buckets; a bucket hit c times weighs 1 + ln c, and a text's weights have unit length.  Weights are learned in one
 executor task from at most MAX_TRAIN labelled documents (a documented bound; the rows
 are those of least hash, so the choice is the same on each run).  Scoring is a sparse
 dot product over every whole text.
@@ -21,15 +21,13 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from grove.llm.common import as_text, table
-from grove.llm.textblock import pieces, token_grams
+from grove.llm.textblock import U64, Block, grams, pieces, whole
 
-BITS = 18
-#: Distances at which a repeated bigram is a feature by itself.
-ECHOES = 16
+BITS, GRAMS = 18, 3
 #: Most labelled documents that the fit reads.
 MAX_TRAIN = 6_000
 EPOCHS = 3
-ALPHA, BETA, L1, L2 = 0.5, 1.0, 0.02, 0.05
+ALPHA, BETA, L1, L2 = 8.0, 1.0, 0.001, 0.001
 CACHE_BYTES = 300_000
 
 
@@ -57,16 +55,28 @@ def follow_leader(examples: list[tuple[np.ndarray, np.ndarray, int]], bits: int
     return weights(np.arange((1 << bits) + 1))
 
 
+def features(block: Block, bits: int = BITS, size: int = GRAMS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(text, bucket, weight) of every bucket that a text hits, texts in order."""
+    words = block.words()
+    h = words.hashes(lower=True)
+    buckets, texts = [h], [words.text]
+    for n in range(2, size + 1):
+        at = np.flatnonzero(whole(words.first, len(h), n))
+        buckets.append(grams(h, n)[at])
+        texts.append(words.text[at])
+    key = (np.concatenate(texts).astype(U64) << U64(bits)) | (np.concatenate(buckets) >> U64(64 - bits))
+    key, count = np.unique(key, return_counts=True)
+    text, x = (key >> U64(bits)).astype(np.int64), 1 + np.log(count)
+    length = np.sqrt(np.bincount(text, weights=x * x, minlength=block.n))
+    return text, (key & U64((1 << bits) - 1)).astype(np.int64), x / length[text]
+
+
 def featurised(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for rows, block in pieces(batches, "text", CACHE_BYTES):
-        bucket, text = token_grams(block, BITS, ECHOES)
-        order = np.argsort(text, kind="stable")
-        cut = np.searchsorted(text[order], np.arange(block.n + 1))
-        at, x = [], []
-        for a, b in zip(cut[:-1], cut[1:]):
-            u, c = np.unique(bucket[order[a:b]], return_counts=True)
-            at.append(u.astype(np.int32).tobytes())
-            x.append((c / np.sqrt(max(b - a, 1))).astype(np.float32).tobytes())
+        text, bucket, weight = features(block)
+        cut = np.searchsorted(text, np.arange(block.n + 1)).tolist()
+        at = [bucket[a:b].astype(np.int32).tobytes() for a, b in zip(cut[:-1], cut[1:])]
+        x = [weight[a:b].astype(np.float32).tobytes() for a, b in zip(cut[:-1], cut[1:])]
         yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("y"), pa.array(at, pa.binary()), pa.array(x, pa.binary())], names=["doc_id", "y", "at", "x"])
 
 
@@ -96,9 +106,8 @@ def scored(docs: DataFrame, weights: np.ndarray) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows, block in pieces(batches, "text", CACHE_BYTES):
-            bucket, text = token_grams(block, BITS, ECHOES)
-            n = np.bincount(text, minlength=block.n)
-            dot = np.bincount(text, weights=table_[bucket], minlength=block.n) / np.sqrt(np.maximum(n, 1))
+            text, bucket, weight = features(block)
+            dot = np.bincount(text, weights=table_[bucket] * weight, minlength=block.n)
             score = 1 / (1 + np.exp(-np.clip(dot + intercept, -35, 35)))
             yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=["doc_id", "score", "predicted"])
 

@@ -225,22 +225,9 @@ def class_tokens(block: Block) -> tuple[np.ndarray, np.ndarray]:
     return hashes, np.searchsorted(start, block.starts)
 
 
-def token_grams(block: Block, bits: int, echoes: int = 0) -> tuple[np.ndarray, np.ndarray]:
-    """Buckets of all token unigrams and bigrams, text by text, with the text of each.
-
-    echoes: also one bucket for each distance d up to it, hit where a bigram equals the
-    one d tokens before it (an n-gram known by its pattern, whatever its words).
-    """
+def token_grams(block: Block, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """Buckets of all token unigrams and bigrams, with the text of each."""
     h, first = class_tokens(block)
     text = np.repeat(np.arange(block.n), np.diff(first))
-    pair = grams(h, 2)
     ok = whole(first, len(h), 2)
-    parts, texts = [h, pair[ok]], [text, text[:-1][ok] if len(text) else text]
-    free = np.ones(len(ok), bool)
-    for d in range(1, echoes + 1):
-        same = ok[d:] & ok[: len(ok) - d] & (pair[d:] == pair[: len(pair) - d]) & (text[d:-1] == text[: len(ok) - d]) & free[d:]
-        at = np.flatnonzero(same) + d
-        free[at] = False
-        parts.append(np.full(len(at), mix(np.array([d], U64))[0], U64))
-        texts.append(text[at])
-    return (np.concatenate(parts) >> U64(64 - bits)).astype(np.int64), np.concatenate(texts)
+    return (np.concatenate([h, grams(h, 2)[ok]]) >> U64(64 - bits)).astype(np.int64), np.concatenate([text, text[:-1][ok] if len(text) else text])
