@@ -6,11 +6,18 @@ piece).  No piece continues from a non-space into a space, so every such place i
 boundary of any path: texts fall apart into short segments, and each distinct segment of
 a block is solved once, all of them together, column by column.
 
+Of several best paths one is meant: seen from the end, each piece is the longest that
+lies on a best path.  Scores are multiples of 2**-16, so their sums are exact and equal
+sums are equal in whatever order they are added.
+
 A document above CHUNK_BYTES is cut at fixed byte positions.  A state at a cut says how
 far the piece that straddles it reaches beyond; a chunk yields the max-plus matrix of
 best scores from every entry state to every exit state.  Such matrices combine
-associatively, so an up-and-down scan over a document's chunks gives the states at all
-its cuts; then each chunk is traced by itself between known states.
+associatively, so a scan over a document's chunks gives the best score of every state at
+all its cuts.  With these each chunk tells, for every exit state, the entry state of the
+path that is meant; chaining these from the document's end gives the states at all cuts,
+and each chunk is traced by itself between known states.  So tokens do not depend on the
+chunk size, nor on whether a document is cut at all.
 
 The vocabulary file given here was made for merging by ranks; its pieces and scores are
 read as they are and used as a unigram lattice, which is what a max-plus scan computes.
@@ -24,6 +31,7 @@ library, so such a text alone does not round-trip; repeated rows are encoded ali
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from functools import cache
 
@@ -40,6 +48,8 @@ CHUNK_BYTES, BLOCK_BYTES = 65_536, 1_000_000
 #: Segments longer than this are solved one by one.
 SHORT = 48
 UNKNOWN_PENALTY = 10.0
+#: Scores are multiples of its inverse.
+EXACT = 1 << 16
 MARK = "▁".encode()
 NONE = -(1 << 30)
 
@@ -71,8 +81,8 @@ class Vocabulary:
             ids.append(i)
             scores.append(model.get_score(i))
         self.score = np.full(n, -np.inf)
-        self.score[ids] = scores
-        self.unknown = min(scores) - UNKNOWN_PENALTY
+        self.score[ids] = np.round(np.array(scores) * EXACT) / EXACT
+        self.unknown = float(np.floor(min(scores) - UNKNOWN_PENALTY))
         self.longest = max(map(len, words))
         buf = np.frombuffer(b"".join(words), np.uint8)
         end = np.cumsum([len(w) for w in words])
@@ -253,6 +263,28 @@ class Lattice:
                 best[e, e] = 0.0  # a path that enters here
         return best
 
+    def origins(self, scores: np.ndarray, end: int, limit: int) -> np.ndarray:
+        """Where the path that is meant to each place 0..limit has entered, for pieces that begin before `end`; -1: no path.
+
+        scores: best scores of the entry places.  Of equal scores the piece that begins first
+        wins, and one that straddles the cut before begins earlier than any.
+        """
+        size = min(limit, end + self.words.longest)
+        steps: list[list[tuple[int, float]]] = [[] for _ in range(size + 1)]
+        for l in range(min(size, max(self.words.longest, 4)), 0, -1):  # long pieces first: earlier starts first
+            places = np.arange(0, min(end, size - l + 1))
+            ids, score = self.edges(places, l)
+            for i in np.flatnonzero(ids != -1).tolist():
+                steps[i + l].append((i, float(score[i])))
+        best, origin = [-np.inf] * (size + 1), [-1] * (size + 1)
+        for e in range(size + 1):
+            if e < len(scores) and scores[e] > -np.inf:
+                best[e], origin[e] = float(scores[e]), e
+            for s, score in steps[e]:
+                if best[s] + score > best[e]:
+                    best[e], origin[e] = best[s] + score, origin[s]
+        return np.array(origin)
+
 
 class Solved:
     """Ids of segments solved before, by hash: common words recur from block to block.  Emptied when full."""
@@ -352,25 +384,41 @@ def combine(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return (a[:, :, None] + b[None, :, :]).max(axis=1)
 
 
-def boundary_states(matrices: list[np.ndarray]) -> list[int]:
-    """States at all cuts of the best path that enters the first chunk at 0 and leaves the last at 0, by a tree of products."""
-    states = {0: 0, len(matrices): 0}
+def entry_scores(matrices: list[np.ndarray]) -> list[np.ndarray]:
+    """Best score of every state at the start of each chunk, for paths from state 0 of the first: products by halves, then vectors downwards.
+
+    Only differences within a vector matter, so each is moved to a maximum of 0.
+    """
+    held: dict[tuple[int, int], np.ndarray] = {}
 
     def product(lo: int, hi: int) -> np.ndarray:
+        if hi - lo == 1:
+            return matrices[lo]
         if (lo, hi) not in held:
             mid = (lo + hi) // 2
-            held[lo, hi] = matrices[lo] if hi - lo == 1 else combine(product(lo, mid), product(mid, hi))
+            held[lo, hi] = combine(product(lo, mid), product(mid, hi))
         return held[lo, hi]
 
-    held: dict[tuple[int, int], np.ndarray] = {}
+    first = np.full(len(matrices[0]), -np.inf)
+    first[0] = 0.0
+    out = {0: first}
     todo = [(0, len(matrices))]
-    while todo:  # downwards: the state in the middle, given those at both ends
+    while todo:
         lo, hi = todo.pop()
         if hi - lo > 1:
             mid = (lo + hi) // 2
-            states[mid] = int((product(lo, mid)[states[lo]] + product(mid, hi)[:, states[hi]]).argmax())
+            v = (out[lo][:, None] + product(lo, mid)).max(axis=0)
+            out[mid] = v - v.max()
             todo += [(lo, mid), (mid, hi)]
-    return [states[i] for i in range(len(matrices) + 1)]
+    return [out[i] for i in range(len(matrices))]
+
+
+def chained(entries: list[np.ndarray]) -> list[int]:
+    """States at all cuts: 0 at the end, and before each chunk the entry that its exit state names."""
+    states = [0]
+    for entry in reversed(entries):
+        states.append(int(entry[states[-1]]))
+    return states[::-1]
 
 
 def chunk_matrix(words: Vocabulary, buf: np.ndarray, size: int, states: int) -> np.ndarray:
@@ -395,8 +443,25 @@ def chunk_matrix(words: Vocabulary, buf: np.ndarray, size: int, states: int) ->
     return matrix
 
 
+def chunk_entries(words: Vocabulary, buf: np.ndarray, size: int, scores: np.ndarray) -> np.ndarray:
+    """For every exit state of a chunk the entry state of the path that is meant, given the best scores of all entry states."""
+    states = len(scores)
+    space = buf == 32
+    forced = np.flatnonzero(space[1:] & ~space[:-1]) + 1
+    forced = forced[(forced >= states) & (forced <= size)]
+    lattice = Lattice(words, buf)
+    if len(forced):  # every path passes there
+        return np.full(states, lattice.origins(scores, int(forced[0]), int(forced[0]))[-1], np.int16)
+    found = lattice.origins(scores, size, len(buf))[size:][:states]
+    return np.concatenate([found, np.full(states - len(found), -1)]).astype(np.int16)
+
+
+def packed(a: np.ndarray) -> bytes:
+    return zlib.compress(np.ascontiguousarray(a).tobytes(), 1)
+
+
 def encoded(docs: DataFrame, path: str = MODEL, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
-    """Per row: doc_id, n_tokens, ids, round_trip.  path: the model file, installed on every executor."""
+    """Per row: doc_id, n_tokens, ids, round_trip.  path: the model file, installed on every executor; chunk_bytes: longer than any piece."""
     kind = docs.schema["doc_id"].dataType.simpleString()
     rows = docs.select("doc_id", as_text(docs).alias("text"))
     schema = f"doc_id {kind}, n_tokens long, ids array<int>, round_trip boolean"
@@ -411,6 +476,8 @@ def encoded(docs: DataFrame, path: str = MODEL, chunk_bytes: int = CHUNK_BYTES)
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         reach = vocabulary(path).longest
+        if chunk_bytes <= reach:
+            raise ValueError(f"chunk_bytes must be above {reach}")
         for batch in batches:
             for part, block in pieces(iter([batch]), "text", 1):
                 data = marked(block, True)[0].tobytes()
@@ -422,13 +489,25 @@ def encoded(docs: DataFrame, path: str = MODEL, chunk_bytes: int = CHUNK_BYTES)
         words = vocabulary(path)
         states = max(words.longest, 4)
         for batch in batches:
-            out = [chunk_matrix(words, np.frombuffer(d, np.uint8), s, states).astype(np.float64).tobytes() for d, s in zip(batch.column("data").to_pylist(), batch.column("size").to_pylist())]
+            out = [packed(chunk_matrix(words, np.frombuffer(d, np.uint8), s, states)) for d, s in zip(batch.column("data").to_pylist(), batch.column("size").to_pylist())]
             yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("chunk"), pa.array(out, pa.binary())], names=["row", "chunk", "matrix"])
 
+    # one task scans a document: its matrices are packed (a few hundred bytes for each 64 KB of text with spaces)
     def scan(key: tuple[pa.Scalar, ...], part: pa.Table) -> pa.Table:
         part = part.sort_by("chunk")
         side = max(vocabulary(path).longest, 4)
-        found = boundary_states([np.frombuffer(m, np.float64).reshape(side, side) for m in part.column("matrix").to_pylist()])
+        found = entry_scores([np.frombuffer(zlib.decompress(m), np.float64).reshape(side, side) for m in part.column("matrix").to_pylist()])
+        return pa.table({"row": part.column("row"), "chunk": part.column("chunk"), "scores": pa.array([packed(v) for v in found], pa.binary())})
+
+    def entering(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words = vocabulary(path)
+        for batch in batches:
+            out = [chunk_entries(words, np.frombuffer(d, np.uint8), s, np.frombuffer(zlib.decompress(v), np.float64)).tobytes() for d, s, v in zip(*(batch.column(c).to_pylist() for c in ("data", "size", "scores")))]
+            yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("chunk"), pa.array(out, pa.binary())], names=["row", "chunk", "entries"])
+
+    def chain(key: tuple[pa.Scalar, ...], part: pa.Table) -> pa.Table:
+        part = part.sort_by("chunk")
+        found = chained([np.frombuffer(m, np.int16) for m in part.column("entries").to_pylist()])
         return pa.table({"row": part.column("row"), "chunk": part.column("chunk"), "enter": pa.array(found[:-1], pa.int32()), "leave": pa.array(found[1:], pa.int32())})
 
     def trace(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -446,16 +525,19 @@ def encoded(docs: DataFrame, path: str = MODEL, chunk_bytes: int = CHUNK_BYTES)
                 ids = part.column("ids")
                 counts = np.diff(ids.offsets.to_numpy()).astype(np.int64)
                 flat = ids.values.to_numpy()[ids.offsets[0].as_py() : ids.offsets[-1].as_py()].astype(np.int64)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(counts), ids, pa.array(round_trips(words, block, flat, counts))], names=["doc_id", "n_tokens", "ids", "round_trip"])
-
-    # rows of giant documents are known by id and text: repeated rows are solved once and joined back
-    giant = rows.where(F.octet_length("text") > chunk_bytes).withColumn("row", F.sha2(F.encode("text", "UTF-8"), 256))
-    chunks = giant.dropDuplicates(["row"]).mapInArrow(split, "row string, chunk int, data binary, size int").repartition("row", "chunk")
-    states = chunks.mapInArrow(matrices, "row string, chunk int, matrix binary").groupBy("row").applyInArrow(scan, "row string, chunk int, enter int, leave int")
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(counts), ids, pa.array(round_trips(words, block, flat, counts)), part.column("copies")], names=["doc_id", "n_tokens", "ids", "round_trip", "copies"])
+
+    # a giant document is known by id and text: rows that repeat one are solved once and counted
+    name = F.sha2(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.encode("text", "UTF-8")), 256)
+    giant = rows.where(F.octet_length("text") > chunk_bytes).withColumn("row", name).groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.first("text").alias("text"), F.count("*").alias("copies"))
+    chunks = giant.select("row", "text").mapInArrow(split, "row string, chunk int, data binary, size int").repartition("row", "chunk")
+    scores = chunks.mapInArrow(matrices, "row string, chunk int, matrix binary").groupBy("row").applyInArrow(scan, "row string, chunk int, scores binary")
+    entries = chunks.join(scores, ["row", "chunk"]).mapInArrow(entering, "row string, chunk int, entries binary")
+    states = entries.groupBy("row").applyInArrow(chain, "row string, chunk int, enter int, leave int")
     parts = chunks.join(states, ["row", "chunk"]).mapInArrow(trace, "row string, chunk int, part array<int>")
     whole = parts.groupBy("row").agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("chunk", "part"))), lambda x: x["part"])).alias("ids"))
-    joined = giant.join(whole, "row").select("doc_id", "text", "ids").mapInArrow(check, schema)
-    return plain.unionByName(joined)
+    joined = giant.join(whole, "row").select("doc_id", "text", "ids", "copies").mapInArrow(check, f"{schema}, copies long")
+    return plain.unionByName(joined.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).drop("copies", "copy"))
 
 
 def op6_piece_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
