@@ -49,6 +49,24 @@ def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
+#: Ways that a key is split where a join on it is too large to broadcast.
+SALTS = 256
+
+
+def looked_up(rows: DataFrame, found: DataFrame, keys: list[str], by: list[str], how: str = "inner", most: int | None = None) -> DataFrame:
+    """rows joined with at most one row of `found` a key, whatever share of the rows a key has.
+
+    found is broadcast if a count proves it small (at most `most` rows); else rows are salted by the columns
+    `by` and found is repeated for every salt, so that a hot key fills many tasks.
+    """
+    near = small(found) if most is None else small(found, most)
+    if near is not found:
+        return rows.join(near, keys, how)
+    salted = rows.withColumn("__salt", F.pmod(F.xxhash64(*by), F.lit(SALTS)).cast("int"))
+    each = found.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return salted.join(each, [*keys, "__salt"], how).drop("__salt")
+
+
 def text_bytes(docs: DataFrame, column: str = "text") -> int:
     """Bytes of all texts: sizes groups and buckets so that tasks stay alike at every scale."""
     return int(docs.agg(F.sum(F.octet_length(column)).alias("b")).first()["b"] or 0)

@@ -3,8 +3,8 @@
 Every change of a document is a signed row: an insert adds its count, a delete takes
 back what was added, a revision takes the old count back and adds the new one.  A batch
 is summed to one row for each total it touches and committed by one rename under its
-batch id; a batch id that is there already is left alone, so a retried or replayed
-batch changes nothing.  Totals are the sums of all committed batches, hence the same
+batch id, which fails if that id is there already; so of two writers of a batch one
+commits, and a retried or replayed batch changes nothing.  Totals are the sums of all committed batches, hence the same
 in whatever order they arrive.
 
 Defined results: null sources and languages count under ''; a null text has no tokens; a
@@ -18,10 +18,11 @@ from collections.abc import Iterator
 from functools import cache
 
 import pyarrow as pa
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from grove.llm.common import as_text, scratch, stored, table
+from grove.llm.common import as_text, looked_up, scratch, stored, table
 from grove.llm.textblock import pieces
 
 RANKS = "/opt/tokenizers/byte_bpe_50k.tiktoken"
@@ -95,13 +96,26 @@ class Rollup:
             return False
         staged = f"{self.path}/_staged-{scratch(self.spark).rsplit('-', 1)[-1]}"
         changes.groupBy(*KEYS).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens")).write.parquet(staged)
-        target = self._at(f"{self.path}/batch={batch}")
-        # a rename into an existing folder would nest: look once more, then rename
-        done = not self._files.exists(target) and self._files.rename(self._at(staged), target)
+        done = self._moved(self._at(staged), self._at(f"{self.path}/batch={batch}"))
         if not done:
             self._files.delete(self._at(staged), True)
         return done
 
+    def _moved(self, source, target) -> bool:
+        """A rename that never overwrites nor nests: the file system itself refuses an existing target."""
+        jvm, gateway = self.spark._jvm, self.spark.sparkContext._gateway
+        kind = getattr(jvm.org.apache.hadoop.fs, "Options$Rename")
+        options = gateway.new_array(kind, 1)
+        options[0] = kind.NONE
+        files = jvm.org.apache.hadoop.fs.FileContext.getFileContext(self._at(self.path).toUri(), self.spark._jsc.hadoopConfiguration())
+        try:
+            files.rename(source, target, options)
+        except Py4JJavaError as error:
+            if "FileAlreadyExistsException" in error.java_exception.getClass().getName():
+                return False
+            raise
+        return True
+
     def totals(self) -> DataFrame:
         schema = "source string, lang string, version string, n_docs long, n_tokens long"
         paths = [f"{self.path}/batch={b}" for b in self.batches()]
@@ -112,8 +126,9 @@ class Rollup:
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents arrive with a word count and a byte-pair estimate; exact copies are deleted and inserted again; estimates are revised; a batch is replayed.  Totals cover all documents."""
     counts = stored(counted(table(spark, sf_dir, "documents")).withColumn("n_guess", F.ceil(F.col("n_bytes") / 4).cast("long")))
-    first = counts.groupBy("digest").agg(F.min("doc_id").alias("least"))
-    marked = stored(counts.join(first, "digest").withColumn("copy", F.coalesce(F.col("doc_id") > F.col("least"), F.lit(False))).drop("digest", "least"))
+    # only digests that several rows share are looked up, so that a text of a third of all rows fills no single task
+    several = stored(counts.groupBy("digest").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows")).where("rows > 1").drop("rows"))
+    marked = stored(looked_up(counts, several, ["digest"], ["doc_id"], "left", 250_000).withColumn("copy", F.coalesce(F.col("doc_id") > F.col("least"), F.lit(False))).drop("digest", "least"))
     copies = marked.where("copy")
     ledger = Rollup(spark, scratch(spark))
     ledger.commit("0-arrive", inserts(marked, WORDS, "n_words").unionByName(inserts(marked, BYTE_PAIRS, "n_guess")))
