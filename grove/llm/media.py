@@ -198,3 +198,28 @@ def op3_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     html = keyed.select("doc_id", F.concat(F.lit("<article><p>Document "), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit('</p><figure><img src="sha256:'), F.col("digest"), F.lit('"><figcaption>'), F.col("n_bytes").cast("string"), F.lit(" bytes of text</figcaption></figure></article>")).alias("html"))
     found = resolved(sequences(html, "doc_id"), read_back(stored(stored_media(distinct_payloads(keyed)))), "doc_id")
     return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "position", "caption")
+
+
+def _little(value: str, size: int) -> str:
+    """Hexadecimal digits of a number, its lowest byte first."""
+    return "printf('" + "%02x" * size + "', " + ", ".join(f"(({value}) >> {8 * k}) & 255" for k in range(size)) + ")"
+
+
+#: One byte of a CRC-32 register (reversed polynomial, a fixed value) for every start; the register over 64 bytes; a WAV header.
+ORACLE_SQL = f"""
+WITH crc AS (SELECT list(list_reduce(list_prepend(v, range(8)), lambda c, k: CASE WHEN c & 1 = 1 THEN xor(3988292384, c >> 1) ELSE c >> 1 END) ORDER BY v) AS step FROM (SELECT unnest(range(256)) AS v)),
+d AS (SELECT row_number() OVER () AS r, doc_id, octet_length(encode(coalesce(text, ''))) AS n, hex(encode(coalesce(text, ''))) AS h FROM documents),
+p AS MATERIALIZED (SELECT r, doc_id, n, greatest({UNIT}, ((n + {UNIT - 1}) // {UNIT}) * {UNIT}) AS m, unhex(h || repeat('00', (greatest({UNIT}, ((n + {UNIT - 1}) // {UNIT}) * {UNIT}) - n)::INT)) AS b FROM d),
+byte AS (SELECT r, i, ('0x' || hex(b[i:i]))::BIGINT AS v FROM p, LATERAL (SELECT unnest(range(1, m + 1)) AS i)),
+tail AS (SELECT r, list(v ORDER BY i) AS t FROM byte JOIN p USING (r) WHERE i > m - {UNIT} GROUP BY r),
+step AS (SELECT r, v, (v >= 128) <> lag(v >= 128) OVER (PARTITION BY r ORDER BY i) AS crossed FROM byte),
+stat AS (SELECT r, sum(v) AS total, sum(v * v) AS square, count(*) FILTER (crossed) AS crossings, count(DISTINCT v) AS kinds FROM step GROUP BY r),
+often AS (SELECT r, arg_min(v, (-k, v)) AS mode FROM (SELECT r, v, count(*) AS k FROM byte GROUP BY r, v) GROUP BY r),
+w AS (SELECT p.*, '52494646' || {_little("36 + m", 4)} || '57415645666d7420' || {_little("16", 4)} || {_little("1", 2)} || {_little("1", 2)} || {_little(str(RATE), 4)} || {_little(str(RATE), 4)} || {_little("1", 2)} || {_little("8", 2)} || '64617461' || {_little("m", 4)} AS head FROM p)
+SELECT doc_id, n::BIGINT AS n_bytes, m::BIGINT AS payload_bytes, sha256(b) AS payload_sha256,
+       xor(4294967295, list_reduce(list_prepend(4294967295, t), lambda c, v: xor(step[xor(c & 255, v) + 1], c >> 8)))::BIGINT AS tail_crc32,
+       (m + 44)::BIGINT AS media_bytes, sha256(unhex(head || hex(b))) AS media_sha256,
+       'n=' || m || ';sum=' || total || ';sumsq=' || square || ';crossings=' || crossings || ';mode=' || mode || ';distinct=' || kinds AS feature,
+       1 AS position, n || ' bytes of text' AS caption
+FROM w JOIN tail USING (r) JOIN stat USING (r) JOIN often USING (r), crc
+"""

@@ -62,6 +62,22 @@ def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_removals(table(spark, sf_dir, "documents")).drop("kept")
 
 
+ORACLE_SQL = f"""
+WITH d AS (SELECT doc_id, encode(coalesce(text, '')) AS b, octet_length(encode(coalesce(text, ''))) AS n FROM documents),
+win AS (SELECT doc_id, i, md5(b[i:i + {WIDTH - 1}]) AS h FROM d, LATERAL (SELECT unnest(range(1, n - {WIDTH - 2})) AS i)),
+first AS (SELECT h, min(doc_id) AS m FROM win GROUP BY h),
+hit AS (SELECT win.doc_id, win.i FROM win JOIN first USING (h) WHERE win.doc_id > first.m),
+edge AS (SELECT doc_id, i, i - lag(i) OVER (PARTITION BY doc_id ORDER BY i) AS step FROM hit),
+run AS (SELECT doc_id, i, sum(CASE WHEN step <= {WIDTH} THEN 0 ELSE 1 END) OVER (PARTITION BY doc_id ORDER BY i) AS r FROM edge),
+span AS (SELECT doc_id, min(i) AS lo, max(i) + {WIDTH - 1} AS hi FROM run GROUP BY doc_id, r),
+gap AS (SELECT doc_id, lo, hi, coalesce(lag(hi) OVER (PARTITION BY doc_id ORDER BY lo), 0) AS before FROM span),
+cut AS (SELECT doc_id, count(*) AS spans, sum(hi - lo + 1) AS removed, string_agg(hex(b[before + 1:lo - 1]), '' ORDER BY lo) || any_value(hex(b[last + 1:n])) AS kept
+  FROM gap JOIN d USING (doc_id) JOIN (SELECT doc_id, max(hi) AS last FROM span GROUP BY doc_id) USING (doc_id) GROUP BY doc_id)
+SELECT doc_id, n::BIGINT AS n_bytes, coalesce(removed, 0)::BIGINT AS n_removed, coalesce(spans, 0)::BIGINT AS n_spans, sha256(CASE WHEN kept IS NULL THEN b ELSE unhex(kept) END) AS kept_sha256
+FROM d LEFT JOIN cut USING (doc_id)
+"""
+
+
 def suffix_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: repeated bytes go from the texts; a character that is cut through goes whole, and n_chars follows."""
 
