@@ -6,12 +6,16 @@ Both deduplicators (words by rolling hashes, bytes by suffix arrays) share one p
    of their hashes is the window's anchor.  Equal windows have equal anchors, and
    neighbouring windows mostly share one, so only about one position in (width-k)/2
    is asked about.  Anchors go to buckets by value; a bucket answers which of its
-   anchors occur in two documents or more.
+   anchors occur in two documents or more.  An anchor that two documents of one batch
+   hold is known to repeat: its holders' groups are told at once, past the bucket, which
+   gets two entries a batch however many documents hold the anchor.
 2. *Runs.*  Documents (dealt out in groups of bounded bytes) get their answers by a
    co-group; a maximal run of windows with one repeated anchor is sent, with all its
    window hashes or bytes, to the bucket of that anchor.  Runs that are the same as a
    run of a smaller document in the group are decided there and not sent, so a passage
    held by a third of all documents costs one run for each group, not for each document.
+   Above FAN_IN groups, the runs of a bucket meet in parts of FAN_IN groups first, where
+   all but the least holder of a content are decided in the same way.
 3. *Verdicts.*  A bucket compares all windows of its runs exactly and answers with the
    window ranges that a smaller document also holds.
 4. *Spans.*  A second co-group over the same exchange of documents (reused) merges the
@@ -33,6 +37,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -46,6 +51,8 @@ GROUP_BYTES, ANCHOR_BYTES, RUN_BYTES = 5_000_000, 10_000_000, 2_500_000
 FLUSH_BYTES = 12_000_000
 CACHE_BYTES = 300_000
 RUN_WINDOWS = 64
+#: Groups whose runs meet in one part of a bucket.
+FAN_IN = 4_096
 
 #: to: bucket or group that reads it; src: group or bucket that sent it; the rest packed arrays.
 MESSAGE = "to long, kind int, src long, ids binary, docs binary, idx binary, vals binary, pos binary, len binary, data binary"
@@ -154,8 +161,9 @@ def valid(column: pa.Array) -> np.ndarray:
 def asking(unit: Unit, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     """Step 1, map side: the anchors of whole texts, packed by bucket.
 
-    An anchor that two documents of the batch hold is known to repeat: all its holders
-    are sent along as such, and only its least and greatest document are asked about.
+    An anchor that two documents of the batch hold is known to repeat: all its holders go
+    to their groups as such (numbered from `buckets` up), and only its least and greatest
+    document are asked about.
     """
 
     def flush(docs: list, found: list, owners: list) -> pa.RecordBatch:
@@ -181,12 +189,17 @@ def asking(unit: Unit, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Ite
         ask[lo] = True
         ask[hi] = True
         bucket = bucket_of(anchor, buckets)
-        for kind, use in ((ASK, ask), (KNOWN, known)):
-            at = np.flatnonzero(use)
-            for a, b in cuts(bucket[at]):
-                part = at[a:b]
-                docs_here, idx = np.unique(owner[part], return_inverse=True)
-                pack.add(bucket[part[0]], kind, ids=packed_ids(ids[docs_here]), docs=planes(gs[docs_here]), idx=planes(idx, 2 if len(docs_here) < 65536 else 4), vals=planes(low_of(anchor[part])))
+        at = np.flatnonzero(ask)
+        for a, b in cuts(bucket[at]):
+            part = at[a:b]
+            docs_here, idx = np.unique(owner[part], return_inverse=True)
+            pack.add(bucket[part[0]], ASK, ids=packed_ids(ids[docs_here]), docs=planes(gs[docs_here]), idx=planes(idx, 2 if len(docs_here) < 65536 else 4), vals=planes(low_of(anchor[part])))
+        at = np.flatnonzero(known)
+        at = at[np.argsort(gs[owner[at]], kind="stable")]
+        for a, b in cuts(gs[owner[at]]):
+            part = at[a:b]
+            docs_here, idx = np.unique(owner[part], return_inverse=True)
+            pack.add(buckets + gs[owner[part[0]]], KNOWN, ids=packed_ids(ids[docs_here]), idx=planes(idx, 2 if len(docs_here) < 65536 else 4), vals=planes(low_of(anchor[part])), data=planes(bucket[part]))
         return pack.batch()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -213,29 +226,34 @@ def indices(row: dict, n: int) -> np.ndarray:
     return unplanes(row["idx"], 2 if n < 65536 else 4)
 
 
-def answering(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
+def answering(buckets: int) -> Callable[[tuple[pa.Scalar, ...], pa.Table], pa.Table]:
     """Step 1, bucket side: documents of the anchors that two or more documents hold, dealt to their groups."""
-    asked, known = [], []
-    for row in rows.to_pylist():
-        ids, gs = unpacked_ids(row["ids"]), unplanes(row["docs"])
-        idx = indices(row, len(ids))
-        (asked if row["kind"] == ASK else known).append((ids[idx], gs[idx], unplanes(row["vals"])))
-    if asked:
+
+    def run(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
+        pack, to = Pack(), key[0].as_py()
+        if to >= buckets:  # what a group is told past the buckets
+            for row in rows.select(["ids", "idx", "vals", "data"]).to_pylist():
+                pack.add(to - buckets, KNOWN, **row)
+            return pack.table()
+        asked = []
+        for row in rows.select(["ids", "docs", "idx", "vals"]).to_pylist():
+            ids = unpacked_ids(row["ids"])
+            idx = indices(row, len(ids))
+            asked.append((ids[idx], unplanes(row["docs"])[idx], unplanes(row["vals"])))
         ids, gs, low = (np.concatenate(x) for x in zip(*asked))
         o = np.argsort(low, kind="stable")
         lo = np.flatnonzero(np.concatenate([[True], low[o][1:] != low[o][:-1]]))
         many = np.minimum.reduceat(ids[o], lo) < np.maximum.reduceat(ids[o], lo) if len(lo) else np.zeros(0, bool)
         o = o[np.repeat(many, np.diff(np.append(lo, len(o))))]
-        known.append((ids[o], gs[o], low[o]))
-    pack = Pack()
-    if known:
-        ids, gs, low = (np.concatenate(x) for x in zip(*known))
+        ids, gs, low = ids[o], gs[o], low[o]
         o = np.lexsort((low, ids, gs))
         ids, gs, low = ids[o], gs[o], low[o]
         for a, b in cuts(gs):
             table, idx = np.unique(ids[a:b], return_inverse=True)
-            pack.add(gs[a], ASK, key[0].as_py(), ids=packed_ids(table), idx=planes(idx, 2 if len(table) < 65536 else 4), vals=planes(low[a:b]))
-    return pack.table()
+            pack.add(gs[a], ASK, to, ids=packed_ids(table), idx=planes(idx, 2 if len(table) < 65536 else 4), vals=planes(low[a:b]))
+        return pack.table()
+
+    return run
 
 
 def pair_hash(ids: np.ndarray, bucket: np.ndarray | int, low: np.ndarray) -> np.ndarray:
@@ -259,7 +277,8 @@ def sending(unit: Unit, anchor_buckets: int, run_buckets: int, local: bool) -> C
         wanted = []
         for row in answers.to_pylist():
             ids = unpacked_ids(row["ids"])
-            wanted.append(pair_hash(ids[indices(row, len(ids))], row["src"], unplanes(row["vals"])))
+            bucket = unplanes(row["data"]) if row["kind"] == KNOWN else row["src"]
+            wanted.append(pair_hash(ids[indices(row, len(ids))], bucket, unplanes(row["vals"])))
         if not wanted or not docs.num_rows:
             return pack.table()
         wanted = np.unique(np.concatenate(wanted))
@@ -344,6 +363,42 @@ class Runs:
             pack.add(self.gs[run[a]], SPAN, docs=planes(self.doc[run[a:b]]), pos=planes(self.pos[run[a:b]] + offset[a:b]), length=planes(windows[a:b]))
 
 
+def combining(unit: Unit) -> Callable:
+    """Between steps 2 and 3: of the runs of a part of a bucket with one content only the least holder's goes on."""
+
+    def run(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
+        pack = Pack()
+        to = key[0].as_py()
+        spans = rows.filter(pc.equal(rows.column("kind"), SPAN))
+        for row in spans.to_pylist():  # decided before: passed on as they are
+            pack.add(to, SPAN, row["src"], docs=row["docs"], pos=row["pos"], length=row["len"])
+        runs = Runs(rows.filter(pc.equal(rows.column("kind"), RUN)), pack)
+        if not len(runs.ids):
+            return pack.table()
+        sizes = runs.count * 8 if unit.name == "word" else runs.count + unit.width - 1
+        at = np.cumsum(sizes) - sizes
+        content = mix(Rolling(BYTE_VALUES[runs.data], BYTE_BASE).slices(at, at + sizes) ^ sizes.astype(U64))
+        o = np.lexsort((runs.ids, content))
+        lo = np.flatnonzero(np.concatenate([[True], content[o][1:] != content[o][:-1]]))
+        least = np.empty(len(o), np.int64)
+        least[o] = np.repeat(runs.ids[o][lo], np.diff(np.append(lo, len(o))))
+        gone = runs.ids > least
+        for mask, kind in ((gone, SPAN), (~gone, RUN)):
+            use = np.flatnonzero(mask)
+            use = use[np.argsort(runs.gs[use], kind="stable")]
+            for a, b in cuts(runs.gs[use]):
+                part = use[a:b]
+                group = runs.gs[part[0]]
+                if kind == SPAN:
+                    pack.add(to, SPAN, group, docs=planes(runs.doc[part]), pos=planes(runs.pos[part]), length=planes(runs.count[part]))
+                    continue
+                names, where, idx = np.unique(runs.doc[part], return_index=True, return_inverse=True)
+                pack.add(to, RUN, group, ids=packed_ids(runs.ids[part][where]), docs=planes(names), idx=planes(idx, 2 if len(names) < 65536 else 4), pos=planes(runs.pos[part]), length=planes(runs.count[part], 1), data=runs.data[ragged(at[part], sizes[part])].tobytes())
+        return pack.table()
+
+    return run
+
+
 def merged(doc: np.ndarray, pos: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Joins neighbouring or overlapping ranges of a document: (doc, start, end)."""
     o = np.lexsort((pos, doc))
@@ -492,8 +547,11 @@ class Plan:
 
     def runs(self, local: bool) -> DataFrame:
         asked = self.docs.select("doc_id", "text", "g").mapInArrow(asking(self.unit, self.anchor_buckets), MESSAGE)
-        answers = asked.groupBy("to").applyInArrow(answering, MESSAGE)
-        return self.docs.groupBy("g").cogroup(answers.groupBy("to")).applyInArrow(sending(self.unit, self.anchor_buckets, self.run_buckets, local), MESSAGE)
+        answers = asked.groupBy("to").applyInArrow(answering(self.anchor_buckets), MESSAGE)
+        sent = self.docs.groupBy("g").cogroup(answers.groupBy("to")).applyInArrow(sending(self.unit, self.anchor_buckets, self.run_buckets, local), MESSAGE)
+        if local and self.groups > FAN_IN:
+            sent = sent.groupBy("to", F.floor(F.col("src") / FAN_IN)).applyInArrow(combining(self.unit), MESSAGE)
+        return sent
 
     def spans(self) -> DataFrame:
         decide = counting if self.unit.name == "word" else sorting(self.unit.width)
