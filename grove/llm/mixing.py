@@ -8,8 +8,9 @@ As capacities are sums over subtrees, a shortage reaches an ancestor's other chi
 only when all siblings are full.  A leaf reads whole epochs, then a prefix of one more
 epoch in the order of a seeded hash, cut to the exact token.
 
-The prefix needs no sort of a whole leaf: token sums of 4096 hash ranges find the one
-range where the budget ends, and only its documents are ordered.
+The prefix needs no sort of a whole leaf: token sums of 64 hash ranges find the one range
+where the budget ends, those of 64 ranges inside it a narrower one, and so on, as many
+times as the number of documents asks for; only the documents of the last are ordered.
 
 Defined results: null languages and sources are '' ; a null or empty text has no tokens
 and is never taken; repeated rows are taken each by itself; an empty table gives no rows.
@@ -25,7 +26,9 @@ from grove.llm.common import WORD, as_text, small, stored, table
 DOMAIN_WEIGHTS = {"d0": 4, "d1": 3, "d2": 2, "d3": 1}
 LANG_WEIGHTS = {"en": 4, "de": 2, "fr": 2, "es": 2}
 BUDGET_PERCENT, MAX_EPOCHS, SEED = 60, 2, 17
-RANGE_BITS = 12
+#: Bits of one narrowing step, and documents that the last range holds on average, at most.
+STEP_BITS, LAST_ROWS = 6, 256
+HASH_BITS = 60
 LEVELS = ("domain", "lang", "source")
 
 
@@ -86,23 +89,41 @@ def mixed(docs: DataFrame, percent: int = BUDGET_PERCENT, epochs: int = MAX_EPOC
     return taken(stored(supply(docs)), percent, epochs, seed)
 
 
+def steps_for(rows: int) -> int:
+    """Narrowing steps after which a range holds LAST_ROWS documents or fewer, on average."""
+    steps = 1
+    while rows > LAST_ROWS << (STEP_BITS * steps) and STEP_BITS * (steps + 1) <= HASH_BITS:
+        steps += 1
+    return steps
+
+
 def taken(rows: DataFrame, percent: int, epochs: int, seed: int) -> DataFrame:
+    """rows: doc_id, LEVELS, n_tokens and any others; adds full_epochs, partial_tokens and take_tokens to each."""
     leaf = list(LEVELS)
-    extra = [c for c in rows.columns if c not in {"doc_id", *LEVELS, "n_tokens"}]
-    tokens = rows.groupBy(*leaf).agg(F.sum("n_tokens").alias("tokens"))
-    plan = stored(leaf_budgets(tokens, percent, epochs).withColumn("full_epochs", F.when(F.col("tokens") > 0, F.expr("budget div tokens")).otherwise(F.lit(0)).cast("long")).withColumn("rest", F.col("budget") - F.col("full_epochs") * F.col("tokens")))
-    marked = rows.join(small(plan.select(*leaf, "full_epochs", "rest")), leaf).withColumn("h", epoch_hash(F.col("full_epochs"), seed)).withColumn("range", F.shiftright("h", 60 - RANGE_BITS))
-    ranges = marked.groupBy(*leaf, "range", "rest").agg(F.sum("n_tokens").alias("held"))
-    up_to = Window.partitionBy(*leaf).orderBy("range")
-    ends = ranges.withColumn("passed", F.sum("held").over(up_to) - F.col("held")).where((F.col("passed") < F.col("rest")) & (F.col("passed") + F.col("held") >= F.col("rest"))).select(*leaf, F.col("range").alias("last"), "passed")
-    placed = marked.join(small(ends), leaf, "left")
+    columns = rows.columns
+    totals = stored(rows.groupBy(*leaf).agg(F.sum("n_tokens").alias("tokens"), F.count("*").alias("docs")))
+    steps = steps_for(totals.agg(F.max("docs")).first()[0] or 0)
+    plan = leaf_budgets(totals.select(*leaf, "tokens"), percent, epochs).withColumn("full_epochs", F.when(F.col("tokens") > 0, F.expr("budget div tokens")).otherwise(F.lit(0)).cast("long")).withColumn("rest", F.col("budget") - F.col("full_epochs") * F.col("tokens"))
+    # the range where a leaf's budget ends: all its documents at first; `passed` tokens lie before it
+    ends = stored(plan.select(*leaf, "full_epochs", "rest", F.lit(0).cast("long").alias("last"), F.lit(0).cast("long").alias("passed")))
+    light = rows.select("doc_id", *leaf, "n_tokens")
+    for step in range(1, steps + 1):
+        bits = HASH_BITS - STEP_BITS * step
+        marked = light.join(small(ends), leaf).withColumn("range", F.shiftright(epoch_hash(F.col("full_epochs"), seed), bits)).where(F.shiftright("range", STEP_BITS) == F.col("last"))
+        ranges = marked.groupBy(*leaf, "full_epochs", "rest", "passed", "range").agg(F.sum("n_tokens").alias("held"))
+        up_to = Window.partitionBy(*leaf).orderBy("range")
+        until = ranges.withColumn("passed", F.col("passed") + F.sum("held").over(up_to) - F.col("held"))
+        # a leaf without rest ends before its first range: -1 keeps it out of every later one
+        found = until.where((F.col("passed") < F.col("rest")) & (F.col("passed") + F.col("held") >= F.col("rest"))).select(*leaf, F.col("range").alias("new_last"), F.col("passed").alias("new_passed"))
+        ends = stored(ends.join(found, leaf, "left").select(*leaf, "full_epochs", "rest", F.coalesce("new_last", F.lit(-1).cast("long")).alias("last"), F.coalesce("new_passed", "passed").alias("passed")))
+    placed = rows.join(small(ends), leaf).withColumn("h", epoch_hash(F.col("full_epochs"), seed)).withColumn("range", F.shiftright("h", HASH_BITS - STEP_BITS * steps))
     inside = F.col("range") == F.col("last")
     # only the documents of the last range are ordered; all others stay with their own row
     within = Window.partitionBy(*leaf).orderBy("h", "doc_id", "n_tokens").rowsBetween(Window.unboundedPreceding, -1)
     at_end = placed.where(inside).withColumn("seen", F.col("passed") + F.coalesce(F.sum("n_tokens").over(within), F.lit(0))).withColumn("partial_tokens", F.greatest(F.lit(0), F.least(F.col("n_tokens"), F.col("rest") - F.col("seen"))).cast("long"))
-    others = placed.where(~F.coalesce(inside, F.lit(False))).withColumn("partial_tokens", F.when(F.col("range") < F.col("last"), F.col("n_tokens")).otherwise(F.lit(0)).cast("long"))
-    columns = ["doc_id", *leaf, "n_tokens", *extra, "full_epochs", "partial_tokens"]
-    return at_end.select(*columns).unionAll(others.select(*columns)).withColumn("take_tokens", F.col("full_epochs") * F.col("n_tokens") + F.col("partial_tokens"))
+    others = placed.where(~inside).withColumn("partial_tokens", F.when(F.col("range") < F.col("last"), F.col("n_tokens")).otherwise(F.lit(0)).cast("long"))
+    out = [*columns, "full_epochs", "partial_tokens"]
+    return at_end.select(*out).unionAll(others.select(*out)).withColumn("take_tokens", F.col("full_epochs") * F.col("n_tokens") + F.col("partial_tokens"))
 
 
 def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -115,10 +136,10 @@ STAGE_PERCENT, STAGE_EPOCHS = 90, 1
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents of which the mix takes a token stay, whole.  The document cut by a budget's end stays too."""
-    # the choice is made on ids and counts alone; rows come back by a key, as an id may repeat
-    keyed = docs.withColumn("__row_key", F.xxhash64("doc_id", as_text(docs)))
-    chosen = taken(stored(supply(keyed, "__row_key")), STAGE_PERCENT, STAGE_EPOCHS, SEED).where("take_tokens > 0").select("__row_key").distinct()
-    return keyed.join(small(chosen), "__row_key", "left_semi").select(*docs.columns)
+    # each row's own columns ride along in a struct, so equal rows are chosen one by one and no name can clash
+    carried = docs.select("doc_id", "lang", "source", "text", F.struct(*[docs[c] for c in docs.columns]).alias("carry"))
+    kept = taken(stored(supply(carried, "carry")), STAGE_PERCENT, STAGE_EPOCHS, SEED).where("take_tokens > 0")
+    return kept.select(*[F.col("carry").getField(c).alias(c) for c in docs.columns])
 
 
 def _level(name: str, source: str, above: str, parent: list[str], child: str, weight: str) -> str:
