@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -60,6 +61,29 @@ def weighted(total: Callable[[Column, Column], Column]) -> Callable:
 IMPURITIES: dict[str, Callable] = {"variance": gain, "gini": weighted(gini_total), "entropy": weighted(entropy_total)}
 
 
-def register(name: str, score: Callable) -> None:
-    """score(n, s, left_n, left_s) -> gain Column."""
+def _entropy(n, s):
+    p = s / n
+    with np.errstate(divide="ignore", invalid="ignore"):
+        part = lambda x: np.where(x > 0, -x * np.log(x) / np.log(2.0), 0.0)
+        return n * (part(p) + part(1 - p))
+
+
+def _gini(n, s):
+    return n * 2 * (s / n) * (1 - s / n)
+
+
+#: The same gains on arrays, for 0 < left_n < n.
+NUMERIC: dict[str, Callable] = {
+    "variance": lambda n, s, ln, ls: ls * ls / ln + (s - ls) * (s - ls) / (n - ln) - s * s / n,
+    "gini": lambda n, s, ln, ls: _gini(n, s) - _gini(ln, ls) - _gini(n - ln, s - ls),
+    "entropy": lambda n, s, ln, ls: _entropy(n, s) - _entropy(ln, ls) - _entropy(n - ln, s - ls),
+}
+
+
+def register(name: str, score: Callable, numeric: Callable | None = None) -> None:
+    """score(n, s, left_n, left_s) -> gain Column; numeric: the same on NumPy arrays (without it all searches run as Columns)."""
     IMPURITIES[name] = score
+    if numeric is not None:
+        NUMERIC[name] = numeric
+    else:
+        NUMERIC.pop(name, None)

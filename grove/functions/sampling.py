@@ -21,18 +21,19 @@ def in_sample(record_id: Column, tree: Column, fraction: float, salt: int = 42,
     return ticket(record_id, tree, salt, fn) < F.lit(round(fraction * BUCKETS))
 
 
-def poisson_weight(record_id: Column, tree: Column, salt: int = 42, top: int = 8) -> Column:
-    """With replacement, approximately: how often a record is drawn, Poisson(1) by its hash."""
+def poisson_weight(record_id: Column, tree: Column, salt: int = 42, fn: str = "xxhash64") -> Column:
+    """With replacement, approximately: how often a record is drawn, Poisson(1) by its hash.
+
+    A hash has BUCKETS values, so no draw is above 9 (nine or more have a probability of 1.1e-6, a bucket's).
+    """
     import math
 
-    u = ticket(record_id, tree, salt) / BUCKETS
-    out, below = F.lit(top), 0.0
-    steps = []
-    for k in range(top):
+    u = ticket(record_id, tree, salt, fn) / BUCKETS
+    out, below, k = F.lit(0), 0.0, 0
+    while below < 1 - 1 / BUCKETS:
         below += math.exp(-1) / math.factorial(k)
-        steps.append((k, below))
-    for k, edge in reversed(steps):
-        out = F.when(u < edge, F.lit(k)).otherwise(out)
+        k += 1
+        out = F.when(u >= below, F.lit(k)).otherwise(out) if below < 1 - 1 / BUCKETS else out
     return out
 
 

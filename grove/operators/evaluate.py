@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from grove.functions.moments import gain
 from grove.functions.sampling import split_of
-from grove.operators.predict import tree_column
+from grove.operators.predict import Trees, inputs
 from grove.operators.quantize import numeric
 from grove.operators.splits import exact_ordered
 from grove.plans.model import Model
@@ -18,17 +22,29 @@ def holdout(df: DataFrame, record_id: str = "record_id", train_share: float = 0.
 
 
 def error_curve(model: Model, df: DataFrame) -> DataFrame:
-    """n_trees, split, sse, reduction (1 - SSE_t / SSE_0) of a boosted model, all prefixes in one pass over df (which has `split`)."""
-    total, prefixes = F.lit(float(model.f0)), []
-    trees = model.trees
-    prefixes.append(F.lit(float(model.f0)))
-    for t in trees:
-        total = total + F.lit(float(model.shrinkage)) * tree_column(model, t, "string", df)
-        prefixes.append(total)
-    rows = df.select("split", F.col(model.spec.target).cast("double").alias("y"), *[p.alias(f"f{i}") for i, p in enumerate(prefixes)])
-    out = lambda i: 1 / (1 + F.exp(-F.col(f"f{i}"))) if model.spec.task == "binary" else F.col(f"f{i}")
-    wide = rows.groupBy("split").agg(*[F.sum((F.col("y") - out(i)) * (F.col("y") - out(i))).alias(f"e{i}") for i in range(len(prefixes))])
-    long = wide.select("split", F.posexplode(F.array(*[F.col(f"e{i}") for i in range(len(prefixes))])).alias("n_trees", "sse"))
+    """n_trees, split, sse, reduction (1 - SSE_t / SSE_0) of a boosted model, all prefixes in one pass over df (which has `split`).
+
+    Each task adds the trees one by one and gives one row for each prefix and split.
+    """
+    f0, shrinkage, binary, trees = float(model.f0), float(model.shrinkage), model.spec.task == "binary", Trees(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[str, np.ndarray] = {}
+        for batch in batches:
+            y = batch.column("y").to_numpy(zero_copy_only=False)
+            split = np.array(batch.column("split").to_pylist(), object)
+            total, errors = np.full(len(y), f0), []
+            for leaf in (np.zeros(len(y)), *trees.leaves(trees.columns(batch.columns[2:]), len(y))):
+                total = total + shrinkage * leaf
+                out = 1 / (1 + np.exp(-total)) if binary else total
+                errors.append((y - out) ** 2)
+            for name in set(split.tolist()):
+                held[name] = held.get(name, 0) + np.array([e[split == name].sum() for e in errors])
+        for name, sse in held.items():
+            yield pa.RecordBatch.from_pydict({"split": pa.array([name] * len(sse), pa.string()), "n_trees": pa.array(range(len(sse)), pa.int32()), "e": sse})
+
+    rows = df.select("split", F.col(model.spec.target).cast("double").alias("y"), *inputs(df, model)).where("y is not null")
+    long = rows.mapInArrow(run, "split string, n_trees int, e double").groupBy("split", "n_trees").agg(F.sum("e").alias("sse"))
     first = Window.partitionBy("split").orderBy("n_trees")
     return long.select("n_trees", "split", "sse", (1 - F.col("sse") / F.first("sse").over(first)).alias("reduction"))
 

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from grove.plans.model import SPLIT, Node
 from grove.plans.schema import ORDERED, GrowParams
 
-ROWS = "tree_id int, node_id long, n long, prediction double, state string, attr int, cut double, cut_bin int, left_codes array<int>, gain double"
+ROWS = "tree_id int, node_id long, n long, prediction double, state string, attr int, cut double, cut_bin int, left_codes array<long>, gain double"
 
 
 def stops(n: int, depth: int, params: GrowParams) -> bool:
@@ -39,13 +39,12 @@ def best_split(codes: list[np.ndarray], raw: list[np.ndarray | None], y: np.ndar
                     best = (float(g[k]), a, np.nan_to_num(raw[a], nan=np.inf) < values[k + 1], float(values[k + 1]), None, None)
             continue
         b = codes[a]
-        top = int(b.max(initial=0)) + 1
         good = b >= 0
-        n, s = np.bincount(b[good], minlength=top), np.bincount(b[good], y[good], minlength=top)
-        used = np.flatnonzero(n)
-        order = used[np.lexsort((used, s[used] / n[used]))] if kind != ORDERED else used
-        rest = np.array([(~good).sum()]), np.array([y[~good].sum()])
-        g = prefix_gain(np.concatenate([n[order], rest[0]]), np.concatenate([s[order], rest[1]]))
+        used, at = np.unique(b[good], return_inverse=True)  # codes may be fingerprints
+        n, s = np.bincount(at, minlength=len(used)), np.bincount(at, y[good], minlength=len(used))
+        place = np.lexsort((used, s / np.maximum(n, 1))) if kind != ORDERED else np.arange(len(used))
+        order = used[place]
+        g = prefix_gain(np.append(n[place], (~good).sum()), np.append(s[place], y[~good].sum()))
         if not len(g):
             continue
         k = int(np.argmax(g))
@@ -80,14 +79,17 @@ def grow_subtree(codes: list[np.ndarray], raw: list[np.ndarray | None], y: np.nd
     return out
 
 
-def finish(rows: DataFrame, kinds: list[str], cuts: list[list[float]], params: GrowParams, scale: float = 1.0) -> DataFrame:
-    """rows: tree_id, node_id, y, b0.. (x0.. for exact cuts) of small nodes only; the nodes below each, itself included."""
+def finish(rows: DataFrame, kinds: list[str], cuts: list[list[float]], params: GrowParams, unit: float = 1.0) -> DataFrame:
+    """rows: tree_id, node_id, y, b0.. (x0.. for exact cuts) of small nodes only; the nodes below each, itself included.
+
+    unit: y counts such parts of a target; whole parts are summed exactly, in whatever order they come.
+    """
     exact = params.local_cuts == "exact"
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         codes = [pdf[f"b{i}"].to_numpy(np.int64) for i in range(len(kinds))]
         raw = [pdf[f"x{i}"].to_numpy(np.float64) if exact and k == ORDERED else None for i, k in enumerate(kinds)]
-        nodes = grow_subtree(codes, raw, pdf["y"].to_numpy(np.float64) * scale, kinds, cuts, params, int(pdf["tree_id"].iloc[0]), int(pdf["node_id"].iloc[0]))
-        return pd.DataFrame([(n.tree_id, n.node_id, n.n, n.prediction, n.state, n.attr, n.cut, n.cut_bin, n.left_codes, n.gain) for n in nodes], columns=["tree_id", "node_id", "n", "prediction", "state", "attr", "cut", "cut_bin", "left_codes", "gain"]).astype({"attr": "Int32", "cut_bin": "Int32"})
+        nodes = grow_subtree(codes, raw, pdf["y"].to_numpy(np.float64), kinds, cuts, params.with_(min_gain=params.min_gain * unit * unit), int(pdf["tree_id"].iloc[0]), int(pdf["node_id"].iloc[0]))
+        return pd.DataFrame([(n.tree_id, n.node_id, n.n, n.prediction / unit, n.state, n.attr, n.cut, n.cut_bin, n.left_codes, None if n.gain is None else n.gain / (unit * unit)) for n in nodes], columns=["tree_id", "node_id", "n", "prediction", "state", "attr", "cut", "cut_bin", "left_codes", "gain"]).astype({"attr": "Int32", "cut_bin": "Int32"})
 
-    return rows.groupBy("tree_id", "node_id").applyInPandas(run, ROWS)
+    return rows.where("y is not null").groupBy("tree_id", "node_id").applyInPandas(run, ROWS)

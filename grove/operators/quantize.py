@@ -2,45 +2,66 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from grove.functions.fingerprints import fingerprint
+from grove.plans.checkpoint import scratch
 from grove.plans.schema import ORDERED, UNORDERED, GrowParams, TrainSpec
 
 
 def numeric(df: DataFrame, name: str) -> Column:
-    """An ordered attribute as a double; times count microseconds."""
+    """An ordered attribute as a double; times count microseconds, NaN counts as missing."""
     kind = df.schema[name].dataType.simpleString()
     c = df[name]
     if kind in ("timestamp", "timestamp_ntz"):
         return F.unix_micros(c.cast("timestamp")).cast("double")
     if kind == "date":
         return F.datediff(c, F.lit("1970-01-01").cast("date")).cast("double")
+    if kind in ("double", "float"):
+        return F.nanvl(c.cast("double"), F.lit(None).cast("double"))
     return c.cast("double")
 
 
+#: Ranges of values of an attribute that are summed apart before exact ranks are taken.
+RANGES = 256
+
+
 def exact_cut_table(df: DataFrame, names: list[str], buckets: int) -> DataFrame:
     """attr, j, cut: the least value with at least ceil(j R / buckets) records below it, repeats dropped."""
     long = df.select(F.explode(F.array(*[F.struct(F.lit(i).alias("attr"), numeric(df, n).alias("v")) for i, n in enumerate(names)])).alias("c")).select("c.*").where("v is not null")
-    values = long.groupBy("attr", "v").agg(F.count("*").alias("k"))
-    by_value = Window.partitionBy("attr").orderBy("v")
-    ranked = values.withColumn("below", F.coalesce(F.sum("k").over(by_value.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).withColumn("rows", F.sum("k").over(Window.partitionBy("attr"))).withColumn("distinct", F.count("*").over(Window.partitionBy("attr")))
-    small = ranked.where((F.col("distinct") <= buckets) & (F.col("below") > 0)).select("attr", F.col("v").alias("cut"))
+    # values fall into RANGES parts of about equal weight, so that no task ranks all values of an attribute
+    steps = [j / RANGES for j in range(1, RANGES)]
+    found = df.agg(*[F.percentile_approx(numeric(df, n), steps, 4 * RANGES).alias(f"p{i}") for i, n in enumerate(names)]).first()
+    edges = [sorted(set(found[f"p{i}"] or [])) for i in range(len(names))]
+    texts = ", ".join("array(" + ", ".join([f"double('{e!r}')" for e in x] + ["double('Infinity')"] * (RANGES - 1 - len(x))) + ")" for x in edges)
+    own = F.element_at(F.expr(f"array({texts})"), F.col("attr") + 1)
+    # edges not above the value, by halving steps
+    halves = F.array(*[F.lit(1 << k) for k in reversed(range(RANGES.bit_length() - 1))])
+    part = F.aggregate(halves, F.lit(0), lambda at, step: F.when(F.element_at(own, at + step) <= F.col("v"), at + step).otherwise(at))
+    values = long.groupBy("attr", "v").agg(F.count("*").alias("k")).withColumn("part", part)
+    sums = values.groupBy("attr", "part").agg(F.sum("k").alias("held"), F.count("*").alias("kinds"), F.max_by("k", "v").alias("last"))
+    along, whole = Window.partitionBy("attr").orderBy("part"), Window.partitionBy("attr")
+    parts = sums.select("attr", "part", (F.sum("held").over(along) - F.col("held")).alias("start"), (F.sum("held").over(along) - F.col("held") - F.lag("last").over(along)).alias("start_before"), F.sum("held").over(whole).alias("rows"), F.sum("kinds").over(whole).alias("distinct"))
+    by_value = Window.partitionBy("attr", "part").orderBy("v")
+    # RANGES rows an attribute, whatever the data
+    ranked = values.join(F.broadcast(parts), ["attr", "part"]).withColumn("below", F.col("start") + F.sum("k").over(by_value) - F.col("k"))
+    ranked = ranked.withColumn("before", F.coalesce(F.lag("below").over(by_value), "start_before"))
     # a value is a cut if some j lies between the records below its predecessor and those below it
-    steps = ranked.where(F.col("distinct") > buckets).withColumn("before", F.lag("below").over(by_value))
-    step_of = lambda c: F.expr(f"({c} * {buckets}) div rows")
-    large = steps.where(F.col("before").isNotNull() & (F.least(step_of("below"), F.lit(buckets - 1)) > F.least(step_of("before"), F.lit(buckets - 1)))).select("attr", F.col("v").alias("cut"))
-    found = small.unionAll(large)
-    return found.withColumn("j", F.row_number().over(Window.partitionBy("attr").orderBy("cut")))
+    step_of = lambda c: F.least(F.expr(f"({c} * {buckets}) div rows"), F.lit(buckets - 1))
+    few = F.col("distinct") <= buckets
+    return ranked.where("before is not null").where(few | (step_of("below") > step_of("before"))).select("attr", F.col("v").alias("cut")).withColumn("j", F.row_number().over(Window.partitionBy("attr").orderBy("cut")))
 
 
 def equidepth_cuts(df: DataFrame, names: list[str], buckets: int = 64, method: str = "approx", accuracy: int = 10_000, cut_point: str = "boundary") -> dict[str, list[float]]:
     """Cuts of every ordered attribute; at most buckets - 1 numbers each come to the driver.
 
     approx: one pass of mergeable quantile sketches for all attributes at once; an
-    attribute of few values gets them all but the least.
+    attribute of few values gets them all but the least.  cut_point mid: instead of the
+    bounds of the buckets the middle of each, from the least value to the greatest.
     """
     if not names:
         return {}
@@ -64,7 +85,10 @@ def equidepth_cuts(df: DataFrame, names: list[str], buckets: int = 64, method: s
             else:
                 cuts[n] = [c for c in sorted(set(row[f"p{i}"] or [])) if c > row[f"lo{i}"]]
     if cut_point == "mid":
-        cuts = {n: [(a + b) / 2 for a, b in zip(c, c[1:])] if len(c) > 1 else c for n, c in cuts.items()}
+        ends = df.agg(*[f(numeric(df, n)).alias(f"{k}{i}") for i, n in enumerate(names) for k, f in (("lo", F.min), ("hi", F.max))]).first()
+        for i, n in enumerate(names):
+            edges = sorted({*cuts[n], *(x for x in (ends[f"lo{i}"], ends[f"hi{i}"]) if x is not None)})
+            cuts[n] = [(a + b) / 2 for a, b in zip(edges, edges[1:])]
     return cuts
 
 
@@ -81,9 +105,9 @@ def bin_of(x: Column, cuts: list[float]) -> Column:
 
 
 def dictionary(df: DataFrame, name: str) -> DataFrame:
-    """code, value, fp of an unordered attribute, values in order."""
+    """code, value, fp of an unordered attribute, values in order (a dictionary is for checked cardinalities: one task numbers it)."""
     values = df.select(df[name].cast("string").alias("value")).where("value is not null").distinct()
-    return values.withColumn("code", F.row_number().over(Window.orderBy("value")) - 1).withColumn("fp", F.xxhash64("value"))
+    return values.withColumn("code", F.row_number().over(Window.orderBy("value")) - 1).withColumn("fp", fingerprint(F.col("value")))
 
 
 @dataclass
@@ -96,23 +120,31 @@ class Prepared:
     cuts: dict[str, list[float]]
     values: dict[str, list[str]]
     exact: bool = False
-    extra: dict = field(default_factory=dict)
+    hashed: dict[str, int] = field(default_factory=dict)  # attributes coded by fingerprints: about how many values each has
 
     @property
     def sizes(self) -> list[int]:
-        return [len(self.cuts[a.name]) + 1 if a.kind == ORDERED else len(self.values[a.name]) + 1 for a in self.spec.attributes]
+        """Rows of statistics that a node has of each attribute, at most (about, for hashed ones)."""
+        return [self.hashed[a.name] + 1 if a.name in self.hashed else len((self.cuts if a.kind == ORDERED else self.values)[a.name]) + 1 for a in self.spec.attributes]
 
 
-def encode(df: DataFrame, spec: TrainSpec, cuts: dict[str, list[float]], values: dict[str, list[str]], raw: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
-    """record_id, y and one small code for each attribute.  Dictionaries are joined by broadcast: they hold the checked cardinalities."""
+def encode(df: DataFrame, spec: TrainSpec, cuts: dict[str, list[float]], values: dict[str, list[str]], raw: bool = False, keep: tuple[str, ...] = (), hashed: Iterable[str] = ()) -> DataFrame:
+    """record_id, y and one small code for each attribute.
+
+    Dictionaries are joined by broadcast: they hold the checked cardinalities.  A code is
+    -1 where the value is null or unknown; a hashed attribute's code is its fingerprint.
+    """
     spark = df.sparkSession
-    out = df.withColumn("__y", df[spec.target])
+    y = df[spec.target].cast("int") if dict(df.dtypes)[spec.target] == "boolean" else df[spec.target]
+    out = df.withColumn("__y", y)
     columns = [F.col(spec.record_id).alias("record_id"), F.col("__y").alias("y")]
     for i, a in enumerate(spec.attributes):
         if a.kind == ORDERED:
             columns.append(bin_of(numeric(df, a.name), cuts[a.name]).alias(f"b{i}"))
             if raw:
                 columns.append(numeric(df, a.name).alias(f"x{i}"))
+        elif a.name in hashed:
+            columns.append(F.coalesce(fingerprint(df[a.name]), F.lit(-1).cast("long")).alias(f"b{i}"))
         else:
             table = spark.createDataFrame([(v, c) for c, v in enumerate(values[a.name])], f"__v{i} string, __c{i} int")
             out = out.join(F.broadcast(table), out[a.name].cast("string") == table[f"__v{i}"], "left")
@@ -120,40 +152,45 @@ def encode(df: DataFrame, spec: TrainSpec, cuts: dict[str, list[float]], values:
     return out.select(*columns, *[F.col(c) for c in keep])
 
 
-#: Most values of an unordered attribute that a dictionary may hold.
-MAX_VALUES = 100_000
+def dictionaries(df: DataFrame, names: list[str], most: int = 100_000) -> tuple[dict[str, list[str]], dict[str, int]]:
+    """(values by attribute, size by attribute of those with more than `most` values, which get none).
 
-
-def dictionaries(df: DataFrame, names: list[str]) -> dict[str, list[str]]:
-    """Values of all unordered attributes in two passes: sizes are estimated before any set is gathered."""
+    Sizes are estimated before any set is gathered.
+    """
     if not names:
-        return {}
+        return {}, {}
     text = {n: df[n].cast("string") for n in names}
-    sizes = df.agg(*[F.approx_count_distinct(text[n]).alias(f"d{i}") for i, n in enumerate(names)]).first()
-    for i, n in enumerate(names):
-        if sizes[f"d{i}"] > MAX_VALUES:
-            raise ValueError(f"{n} has more than {MAX_VALUES} values: cluster it first")
-    found = df.agg(*[F.collect_set(text[n]).alias(f"v{i}") for i, n in enumerate(names)]).first()
-    return {n: sorted(found[f"v{i}"]) for i, n in enumerate(names)}
+    row = df.agg(*[F.approx_count_distinct(text[n]).alias(f"d{i}") for i, n in enumerate(names)]).first()
+    large = {n: int(row[f"d{i}"]) for i, n in enumerate(names) if row[f"d{i}"] > most}
+    few = [n for n in names if n not in large]
+    found = df.agg(*[F.collect_set(text[n]).alias(f"v{i}") for i, n in enumerate(few)]).first() if few else None
+    return {n: sorted(found[f"v{i}"]) for i, n in enumerate(few)}, large
 
 
-def prepare(df: DataFrame, spec: TrainSpec, params: GrowParams = GrowParams(), path: str | None = None, keep: tuple[str, ...] = ()) -> Prepared:
-    """Cuts and dictionaries from all records, then the coded copy (written to path if given: passes then read 1-2 bytes an attribute)."""
+def prepare(df: DataFrame, spec: TrainSpec, params: GrowParams = GrowParams(), path: str | None = None, keep: tuple[str, ...] = (), fit_on: Column | None = None, lazy: bool = False) -> Prepared:
+    """Cuts and dictionaries from all records that have a target (or those of them where fit_on holds), then the coded copy, from which passes read 1-2 bytes an attribute.
+
+    The copy is written to path, or to the shared scratch folder; lazy: not written at
+    all, so every pass derives the codes anew.
+    """
     spark = df.sparkSession
+    df = df.where(df[spec.target].isNotNull() & ~F.isnan(df[spec.target]) if dict(df.dtypes)[spec.target] in ("double", "float") else df[spec.target].isNotNull())
     cores, held = spark.sparkContext.defaultParallelism, None
-    if path and len(df.inputFiles()) < cores:  # little input: deal it out, and do not derive it anew for each step
+    if not lazy and len(df.inputFiles()) < cores:  # little input: deal it out, and do not derive it anew for each step
         df = held = df.repartition(cores).persist()
+    fit = df if fit_on is None else df.where(fit_on)
     ordered = [a.name for a in spec.attributes if a.kind == ORDERED]
-    cuts = equidepth_cuts(df, ordered, params.buckets, params.cuts, params.accuracy, params.cut_point)
-    values = dictionaries(df, [a.name for a in spec.attributes if a.kind == UNORDERED])
+    cuts = equidepth_cuts(fit, ordered, params.buckets, params.cuts, params.accuracy, params.cut_point)
+    values, hashed = dictionaries(fit, [a.name for a in spec.attributes if a.kind == UNORDERED], params.max_values)
     exact = params.local_cuts == "exact"
-    binned = encode(df, spec, cuts, values, exact, keep)
-    if path:
+    binned = encode(df, spec, cuts, values, exact, keep, hashed)
+    if not lazy:
+        path = path or scratch(spark, "coded")
         binned.write.mode("overwrite").parquet(path)
         binned = spark.read.schema(binned.schema).parquet(path)
     if held is not None:
         held.unpersist()
-    return Prepared(spec, params, binned, cuts, values, exact)
+    return Prepared(spec, params, binned, cuts, values, exact, hashed)
 
 
 def rank_error(df: DataFrame, name: str, cuts: list[float]) -> float:

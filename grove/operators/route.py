@@ -5,12 +5,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from grove.functions.fingerprints import fingerprint, fingerprint_of
 from grove.operators.quantize import numeric
 from grove.plans.model import SPLIT, Model, Node
 
 
 def goes_left(node: Node, member: str = "code", source: DataFrame | None = None) -> Column:
-    """member: code (coded records), string or fp (raw records of `source`; fp compares 64-bit fingerprints).  Nulls go right."""
+    """member: code (coded records), string or fp (raw records of `source`; fp compares 63-bit fingerprints).  Nulls go right."""
     if member == "code":
         if node.kind == "ordered":
             test = F.col(f"b{node.attr}") < node.cut_bin if node.cut_bin is not None else F.col(f"x{node.attr}") < node.cut
@@ -18,22 +19,24 @@ def goes_left(node: Node, member: str = "code", source: DataFrame | None = None)
             test = F.col(f"b{node.attr}").isin([int(c) for c in node.left_codes])
     elif node.kind == "ordered":
         test = (numeric(source, node.name) if source is not None else F.col(node.name).cast("double")) < node.cut
-    elif member == "fp":
-        test = F.xxhash64(F.col(node.name).cast("string")).isin(fingerprints(node))
-        test = F.col(node.name).isNotNull() & test
+    elif member == "fp" or node.left_values is None:  # without a dictionary only fingerprints are known
+        test = fingerprint(F.col(node.name)).isin(fingerprints(node))
     else:
         test = F.col(node.name).cast("string").isin(list(node.left_values))
     return F.coalesce(test, F.lit(False))
 
 
 def fingerprints(node: Node) -> list[int]:
-    from pyspark.sql import SparkSession
+    """The hash set of an unordered split."""
+    return [int(c) for c in node.left_codes] if node.left_values is None else [fingerprint_of(v) for v in node.left_values]
 
-    spark = SparkSession.getActiveSession()
-    if not node.left_values:
-        return []
-    rows = spark.createDataFrame([(v,) for v in node.left_values], "v string").select(F.xxhash64("v").alias("h")).collect()
-    return [r["h"] for r in rows]
+
+#: Splits and set members from which on a model goes to the records as a table, not as an expression.
+LARGE = 3_000
+
+
+def is_large(trees: dict[int, dict[int, Node]]) -> bool:
+    return sum(1 + len(n.left_codes or ()) for tree in trees.values() for n in tree.values() if n.state == SPLIT) > LARGE
 
 
 def node_column(tree: dict[int, Node], member: str = "code", source: DataFrame | None = None, leaf_value: str | None = None) -> Column:
@@ -58,8 +61,8 @@ def walk_column(tree: dict[int, Node], n_attributes: int) -> Column:
     as_map = lambda values: F.map_from_arrays(keys, F.array(*values))
     attr = as_map([F.lit(n.attr) for n in splits.values()])
     cut = as_map([F.lit(n.cut_bin if n.kind == "ordered" else -1) for n in splits.values()])
-    left = as_map([F.array(*[F.lit(int(c)) for c in (n.left_codes or [])]).cast("array<int>") for n in splits.values()])
-    codes = F.array(*[F.col(f"b{i}") for i in range(n_attributes)])
+    left = as_map([F.array(*[F.lit(int(c)) for c in (n.left_codes or [])]).cast("array<long>") for n in splits.values()])
+    codes = F.array(*[F.col(f"b{i}").cast("long") for i in range(n_attributes)])
 
     def step(node: Column, _: Column) -> Column:
         a = F.element_at(attr, node)
@@ -72,16 +75,25 @@ def walk_column(tree: dict[int, Node], n_attributes: int) -> Column:
 
 
 def step_rows(rows: DataFrame, splits: list[Node], n_attributes: int) -> DataFrame:
-    """Stored node ids moved one level down by a broadcast join with the split table of the level (it has a row a node)."""
+    """Node ids moved one level down by a broadcast join with the split table of the level (it has a row a node)."""
     spark = rows.sparkSession
-    table = spark.createDataFrame([(n.tree_id, n.node_id, n.attr, n.cut_bin if n.kind == "ordered" else None, n.left_codes or []) for n in splits], "tree_id int, node_id long, a int, c int, l array<int>")
-    b = F.element_at(F.array(*[F.col(f"b{i}") for i in range(n_attributes)]), F.col("a") + 1)
+    table = spark.createDataFrame([(n.tree_id, n.node_id, n.attr, n.cut_bin if n.kind == "ordered" else None, [int(c) for c in n.left_codes or []]) for n in splits], "tree_id int, node_id long, a int, c int, l array<long>")
+    b = F.element_at(F.array(*[F.col(f"b{i}").cast("long") for i in range(n_attributes)]), F.col("a") + 1)
     goes = F.coalesce(F.when(F.col("c").isNotNull(), b < F.col("c")).otherwise(F.array_contains("l", b)), F.lit(False))
     joined = rows.join(F.broadcast(table), ["tree_id", "node_id"], "left")
     moved = F.when(F.col("a").isNull(), F.col("node_id")).otherwise(F.col("node_id") * 2 + F.when(goes, 0).otherwise(1))
     return joined.withColumn("__next", moved).drop("node_id", "a", "c", "l").withColumnRenamed("__next", "node_id")
 
 
+def stepped(rows: DataFrame, trees: dict[int, dict[int, Node]], n_attributes: int) -> DataFrame:
+    """rows with tree_id: adds the node that each record has reached, level by level from the root."""
+    rows = rows.withColumn("node_id", F.lit(1).cast("long"))
+    splits = [n for tree in trees.values() for i, n in tree.items() if n.state == SPLIT and 2 * i in tree]
+    for depth in sorted({n.depth for n in splits}):
+        rows = step_rows(rows, [n for n in splits if n.depth == depth], n_attributes)
+    return rows
+
+
 def leaf_regions(df: DataFrame, model: Model, tree_id: int = 1) -> DataFrame:
     """Records, sum and squared error of every leaf's region, by raw values."""
     leaf = node_column(model.tree(tree_id), "string", df)

@@ -2,35 +2,43 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from grove.functions.moments import IMPURITIES, gain
+from grove.functions.moments import IMPURITIES, NUMERIC, gain
 
 NODE = ["tree_id", "node_id"]
 
 
+def key_of(kinds: list[str]) -> Column:
+    """What orders the cells of an attribute: the bin, or the mean of an unordered value; missing values come last."""
+    unordered = [i for i, k in enumerate(kinds) if k != "ordered"]
+    is_set = F.col("attr").isin(unordered) if unordered else F.lit(False)
+    return F.when(F.col("bin") < 0, F.lit(float("inf"))).when(is_set, F.col("s").cast("double") / F.col("n")).otherwise(F.col("bin").cast("double"))
+
+
 def scored(stats: DataFrame, kinds: list[str], impurity: str = "variance") -> DataFrame:
-    """Every candidate: NODE, attr, pos, bin, l_n, l_s, l_q, n, s, q, gain.
+    """Every candidate: NODE, attr, pos, bin, key, l_n, l_s, n, s (l_q, q if stats has squares), gain.
 
     An ordered attribute goes by bin; an unordered one by the mean of each value, so its
     best subset is a prefix.  Bin -1 (null or unseen value) always stays on the right.
     """
-    unordered = [i for i, k in enumerate(kinds) if k != "ordered"]
-    is_set = F.col("attr").isin(unordered) if unordered else F.lit(False)
-    key = F.when(F.col("bin") < 0, F.lit(float("inf"))).when(is_set, F.col("s") / F.col("n")).otherwise(F.col("bin").cast("double"))
+    cells = [c for c in "nsq" if c in stats.columns]
     part = Window.partitionBy(*NODE, "attr")
     along = part.orderBy("key", "bin")
     so_far = along.rowsBetween(Window.unboundedPreceding, 0)
-    out = stats.withColumn("key", key).select("*", *[F.sum(c).over(so_far).alias(f"l_{c}") for c in "nsq"], *[F.sum(c).over(part).alias(f"t_{c}") for c in "nsq"], F.row_number().over(along).alias("pos"))
-    out = out.where("bin >= 0").select(*NODE, "attr", "pos", "bin", "l_n", "l_s", "l_q", F.col("t_n").alias("n"), F.col("t_s").alias("s"), F.col("t_q").alias("q"))
+    out = stats.withColumn("key", key_of(kinds)).select("*", *[F.sum(c).over(so_far).alias(f"l_{c}") for c in cells], *[F.sum(c).over(part).alias(f"t_{c}") for c in cells], F.row_number().over(along).alias("pos"))
+    out = out.where("bin >= 0").select(*NODE, "attr", "pos", "bin", "key", *[f"l_{c}" for c in cells], *[F.col(f"t_{c}").alias(c) for c in cells])
     return out.withColumn("gain", IMPURITIES[impurity](F.col("n"), F.col("s"), F.col("l_n"), F.col("l_s"))).where("gain is not null")
 
 
 def top1(candidates: DataFrame) -> DataFrame:
     """Best candidate of every node: greatest gain, then lower attribute, then earlier place."""
-    best = candidates.groupBy(*NODE).agg(F.max(F.struct(F.col("gain"), (-F.col("attr")).alias("a"), (-F.col("pos")).alias("p"), "bin", "l_n", "l_s", "l_q", "n", "s", "q")).alias("w"))
-    return best.select(*NODE, (-F.col("w.a")).alias("attr"), (-F.col("w.p")).alias("pos"), "w.bin", "w.gain", "w.l_n", "w.l_s", "w.l_q", "w.n", "w.s", "w.q")
+    rest = [c for c in ("bin", "key", "l_n", "l_s", "l_q", "n", "s", "q") if c in candidates.columns]
+    best = candidates.groupBy(*NODE).agg(F.max(F.struct(F.col("gain"), (-F.col("attr")).alias("a"), (-F.col("pos")).alias("p"), *rest)).alias("w"))
+    return best.select(*NODE, (-F.col("w.a")).alias("attr"), (-F.col("w.p")).alias("pos"), "w.gain", *[f"w.{c}" for c in rest])
 
 
 def topk(candidates: DataFrame, k: int) -> DataFrame:
@@ -40,16 +48,59 @@ def topk(candidates: DataFrame, k: int) -> DataFrame:
 
 
 def best_splits(stats: DataFrame, kinds: list[str], impurity: str = "variance") -> DataFrame:
-    """One row for each node that can be split, with the codes of the left side for unordered attributes."""
+    """One row for each node that can be split, with the codes of the left side for unordered attributes.
+
+    If stats has lo and hi, so has each side of the winner (l_lo, l_hi, r_lo, r_hi): a side is pure if its two are equal.
+    """
     winners = top1(scored(stats, kinds, impurity))
     unordered = [i for i, k in enumerate(kinds) if k != "ordered"]
-    if not unordered:
-        return winners.withColumn("left_codes", F.array().cast("array<int>"))
-    order = Window.partitionBy(*NODE, "attr").orderBy("key", "bin")
-    sets = stats.where(F.col("attr").isin(unordered) & (F.col("bin") >= 0)).withColumn("key", F.col("s") / F.col("n")).withColumn("at", F.row_number().over(order))
-    w = winners.select(*NODE, "attr", "pos")
-    left = sets.join(w, [*NODE, "attr"]).where("at <= pos").groupBy(*NODE).agg(F.sort_array(F.collect_list(F.col("bin").cast("int"))).alias("left_codes"))
-    return winners.join(left, NODE, "left").withColumn("left_codes", F.coalesce("left_codes", F.array().cast("array<int>")))
+    ranges = "lo" in stats.columns
+    if not unordered and not ranges:
+        return winners.withColumn("left_codes", F.array().cast("array<long>"))
+    w = winners.select(*NODE, "attr", F.col("key").alias("w_key"), F.col("bin").alias("w_bin"))
+    cells = stats.withColumn("key", key_of(kinds)).join(w, [*NODE, "attr"])
+    left = (F.col("bin") >= 0) & ((F.col("key") < F.col("w_key")) | ((F.col("key") == F.col("w_key")) & (F.col("bin") <= F.col("w_bin"))))
+    is_set = F.col("attr").isin(unordered) if unordered else F.lit(False)
+    aggs = [F.sort_array(F.collect_list(F.when(left & is_set, F.col("bin").cast("long")))).alias("left_codes")]
+    if ranges:
+        aggs += [f(F.when(side, F.col(c))).alias(f"{name}_{c}") for name, side in (("l", left), ("r", ~left)) for c, f in (("lo", F.min), ("hi", F.max))]
+    return winners.join(cells.groupBy(*NODE).agg(*aggs), NODE)
+
+
+def search(stats: pa.Table, kinds: list[str], impurity: str = "variance") -> list[dict]:
+    """best_splits of a collected table of statistics, for tables of a checked size: the same formula, order and ties."""
+    if not stats.num_rows:
+        return []
+    score = NUMERIC[impurity]
+    tree, node, attr, bin_, n = (stats.column(c).to_numpy().astype(np.int64) for c in ("tree_id", "node_id", "attr", "bin", "n"))
+    s, lo, hi = (exact(stats.column(c)) for c in ("s", "lo", "hi"))
+    is_set = np.array([k != "ordered" for k in kinds])[attr]
+    key = np.where(bin_ < 0, np.inf, np.where(is_set, s.astype(np.float64) / n, bin_.astype(np.float64)))
+    o = np.lexsort((bin_, key, attr, node, tree))
+    tree, node, attr, bin_, n, s, lo, hi = (x[o] for x in (tree, node, attr, bin_, n, s, lo, hi))
+    edge = np.flatnonzero(np.concatenate([[True], (tree[1:] != tree[:-1]) | (node[1:] != node[:-1]) | (attr[1:] != attr[:-1]), [True]]))
+    best: dict[tuple[int, int], dict] = {}
+    for a, b in zip(edge[:-1].tolist(), edge[1:].tolist()):
+        ln, ls = np.cumsum(n[a:b]), np.cumsum(s[a:b])
+        tn, ts = int(ln[-1]), ls[-1]
+        use = np.flatnonzero((bin_[a:b] >= 0) & (ln < tn))
+        if not len(use):
+            continue
+        gains = score(float(tn), float(ts), ln[use].astype(np.float64), ls[use].astype(np.float64))
+        k = int(np.argmax(gains))
+        at = (int(tree[a]), int(node[a]))
+        if at in best and not gains[k] > best[at]["gain"]:
+            continue
+        p = int(use[k])
+        codes = np.sort(bin_[a : a + p + 1]).tolist() if kinds[int(attr[a])] != "ordered" else []
+        best[at] = {"tree_id": at[0], "node_id": at[1], "attr": int(attr[a]), "bin": int(bin_[a + p]), "gain": float(gains[k]), "l_n": int(ln[p]), "l_s": ls[p], "n": tn, "s": ts, "left_codes": codes,
+                    "l_lo": lo[a : a + p + 1].min(), "l_hi": hi[a : a + p + 1].max(), "r_lo": lo[a + p + 1 : b].min(), "r_hi": hi[a + p + 1 : b].max()}
+    return list(best.values())
+
+
+def exact(column: pa.ChunkedArray) -> np.ndarray:
+    """Whole numbers and doubles as they are, decimals as Python numbers."""
+    return np.array(column.to_pylist(), object) if pa.types.is_decimal(column.type) else column.to_numpy()
 
 
 def exact_ordered(df: DataFrame, nodes: list[str], x: str, y: str) -> DataFrame:

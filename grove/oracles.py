@@ -108,7 +108,6 @@ def md5_ticket(expr: str) -> str:
 
 IN = lambda t, f: f"{md5_ticket(f'''event_id || '-{t}-42' ''')} < {round(f * 1_000_000)}"
 SPLIT = "CASE WHEN " + md5_ticket("record_id || '-0-7'") + " < 900000 THEN 'train' ELSE 'valid' END"
-ZERO = "SELECT 0::BIGINT AS differences"
 SCORED = TEXT + ", w AS (SELECT *, n_words / (n_words + 100)::DOUBLE AS score FROM q)"
 GRAMS = """(SELECT {key}, unnest([array_to_string(w[i:i + 7], ' ') FOR i IN range(1, len(w) - 6)]) AS g FROM (SELECT {key}, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[ \\n]+'), lambda x: x <> '') AS w FROM {table}))"""
 
@@ -117,11 +116,8 @@ ORACLES: dict[str, str] = {
     "variance_identity": "SELECT l_returnflag, l_linestatus, round(var_pop(l_quantity) * count(*), 6) AS by_variance, round(sum(l_quantity * l_quantity) - sum(l_quantity) * sum(l_quantity) / count(*), 6) AS by_moments FROM lineitem GROUP BY 1, 2",
     "gain_all_cuts_quality": f"WITH {TEXT}, {along('q', 'n_words')} SELECT cut::BIGINT AS cut, l_n::BIGINT AS l_n, l_s::BIGINT AS l_s, (n - l_n)::BIGINT AS r_n, (s - l_s)::BIGINT AS r_s, round({gain('n', 's', 'l_n', 'l_s')}, 6) AS gain FROM e",
     "gini_equals_twice_variance": f"WITH {TEXT}, {along('q', 'n_chars')} SELECT cut, round(2 * s::DOUBLE * (1 - s::DOUBLE / n) - 2 * l_s::DOUBLE * (1 - l_s::DOUBLE / l_n) - 2 * (s - l_s)::DOUBLE * (1 - (s - l_s)::DOUBLE / (n - l_n)), 6) AS gini, round(2 * {gain('n', 's', 'l_n', 'l_s')}, 6) AS twice_variance FROM e",
-    "split_guards": "SELECT p_size, NULL::DOUBLE AS no_right, NULL::DOUBLE AS no_left, NULL::DOUBLE AS mean_of_none FROM part GROUP BY 1",
     "cuts_exact_equidepth": f"WITH {cut_list('a', 'lineitem', 'l_extendedprice', 32)}, {cut_list('b', 'lineitem', 'l_quantity', 32)} SELECT 0 AS attr, j, cut FROM a UNION ALL SELECT 1, j, cut FROM b",
     "cuts_degenerate_small_domain": "SELECT DISTINCT l_discount AS cut FROM lineitem WHERE l_discount > (SELECT min(l_discount) FROM lineitem)",
-    "cuts_rank_error": "SELECT unnest(range(0, 15))::BIGINT AS j, true AS within",
-    "cuts_midpoint": f"WITH {cut_list('a', 'orders', 'o_totalprice', 16)}, b AS (SELECT j, (cut + lead(cut) OVER (ORDER BY cut)) / 2 AS m FROM a) SELECT j, round(m, 6) AS middle FROM b WHERE m IS NOT NULL",
     "bin_codes": f"WITH {cut_list('a', 'lineitem', 'l_extendedprice', 16)} SELECT bin, count(*) AS n FROM (SELECT (SELECT count(*) FROM a WHERE cut <= l_extendedprice) AS bin FROM lineitem) GROUP BY 1",
     "bin_range_join": f"WITH {cut_list('a', 'lineitem', 'l_extendedprice', 16)} SELECT bin, count(*) AS n FROM (SELECT (SELECT count(*) FROM a WHERE cut <= l_extendedprice) AS bin FROM lineitem) GROUP BY 1",
     "attribute_cardinality": f"WITH {STAR} SELECT " + ", ".join(f"count(DISTINCT {c}) AS {c}" for c in ("l_linestatus", "l_returnflag", "o_orderpriority", "p_type", "n_name", "part_cluster")) + ", count(*) AS rows, sum(y)::BIGINT AS ones FROM star",
@@ -138,37 +134,22 @@ ORACLES: dict[str, str] = {
     "split_unordered_bruteforce": f"WITH {PART}, {prefixes('p', 'p_type')}, m AS (SELECT unnest(range(1, (1 << (SELECT count(*) FROM u1)::INT) - 1)) AS mask), pw AS (SELECT mask, sum(k) AS l_n, sum(t) AS l_s FROM m, u1 WHERE (mask >> code) & 1 = 1 GROUP BY mask), tot AS (SELECT sum(k) AS n, sum(t) AS s FROM u1) SELECT count(*) AS subsets, round(max({gain('n', 's', 'l_n', 'l_s')}) / 1e6, 3) AS power, round((SELECT max(gain) FROM u) / 1e6, 3) AS prefix FROM pw, tot",
     "left_sets": f"WITH {PART}, a AS (WITH {prefixes('p', 'p_type')} SELECT 0 AS attr, * FROM u), b AS (WITH {prefixes('p', 'p_brand')} SELECT 1 AS attr, * FROM u), c AS (SELECT * FROM a UNION ALL SELECT * FROM b), best AS (SELECT attr, pos FROM c WHERE gain IS NOT NULL ORDER BY gain DESC, attr, pos LIMIT 1) SELECT c.attr::BIGINT AS attr, code FROM c JOIN best ON c.attr = best.attr AND c.pos <= best.pos",
     "tree_depth2_binary": f"WITH {TEXT}, {tree_model('q', ['n_chars', 'n_words', 'n_lines'], 32, 2)}",
-    "tree_local_equals_scan": ZERO,
-    "tree_cap_invariance": ZERO,
-    "tree_stored_node": ZERO,
-    "tree_depth_first": ZERO,
-    "route_walk_equals_case": ZERO,
-    "tree_in_memory_baseline": ZERO,
-    "boost_recompute_equals_stored": ZERO,
-    "arrow_stats_equal_explode": ZERO,
-    "route_membership_variants": "SELECT count(*) AS n, 0::BIGINT AS differences FROM part",
-    "null_routing": f"WITH {TEXT} SELECT 3::BIGINT AS node_id, count(*) AS n FROM q",
-    "worked_example": "SELECT * FROM (VALUES (1::BIGINT, 100::BIGINT, 10.0::DOUBLE, 66667.24::DOUBLE), (2, 10, 0, 0), (3, 90, 55, 10671.1111), (6, 45, 32, 278.672), (7, 45, 70, 426.8444), (12, 22, 21, 5.5), (13, 23, 44, 5.7391), (14, 15, 63, 3.7333), (15, 30, 85, 30.0), (24, 11, 0, 0), (25, 11, 0, 0), (26, 12, 0, 0), (27, 11, 0, 0), (28, 8, 0, 0), (29, 7, 0, 0), (30, 15, 0, 0), (31, 15, 0, 0)) t(node_id, n, cut, gain)",
     "sample_sizes": " UNION ALL ".join(f"SELECT {t}::BIGINT AS tree_id, count(*) AS n FROM events WHERE {IN(t, 0.5)}" for t in (1, 2, 3)),
     "sample_overlap": f"SELECT {IN(1, 0.5)} AS in_1, {IN(2, 0.5)} AS in_2, count(*) AS n FROM events GROUP BY 1, 2",
     "setop_sample_intersect": f"SELECT event_id FROM events WHERE {IN(1, 0.3)} AND {IN(2, 0.3)}",
-    "setop_except": "SELECT 0::BIGINT AS left_over",
     "f0_logodds": f"WITH {TEXT} SELECT round(ln(avg(y) / (1 - avg(y))), 6) AS log_odds, round(avg(y), 6) AS mean FROM q",
     "residuals_round1": f"WITH {TEXT} SELECT y, count(*) AS n, round(y - (SELECT avg(y) FROM q), 6) AS z FROM q GROUP BY y",
     "boost_stumps_regression": stump_boost(3, False),
     "boost_stumps_binary": stump_boost(2, True),
-    "bag_stumps_mean": f"WITH {TEXT} " + " UNION ALL ".join(f"SELECT {t}::BIGINT AS tree_id, count(*) AS n, round(avg(y), 6) AS prediction FROM q WHERE " + md5_ticket(f"record_id || '-{t}-42'") + " < 500000" for t in (1, 2, 3)),
     "holdout_split": f"WITH {TEXT} SELECT {SPLIT} AS split, count(*) AS n, sum(y)::BIGINT AS ones FROM q GROUP BY 1",
     "net_loss": f"WITH {SCORED} " + " UNION ALL ".join(f"SELECT '{k}' AS loss, count(*) AS n, round(sum({e}), 4) AS value FROM w" for k, e in (("squared", "(y - score) * (y - score)"), ("absolute", "abs(y - score)"), ("logistic", "-(y * ln(greatest(score, 1e-15)) + (1 - y) * ln(greatest(1 - score, 1e-15)))"), ("zero_one", "CASE WHEN (score >= 0.5)::INT = y THEN 0.0::DOUBLE ELSE 1.0::DOUBLE END"))),
     "confusion": f"WITH {SCORED} SELECT y, (score >= 0.5)::INT AS predicted, count(*) AS n FROM w GROUP BY 1, 2",
     "pr_curve": f"WITH {SCORED}, t AS (SELECT round(score, 2) AS threshold, sum(y) AS p, count(*) AS n FROM w GROUP BY 1), c AS (SELECT threshold, sum(p) OVER o AS tp, sum(n - p) OVER o AS fp, (SELECT sum(y) FROM w) AS all_p FROM t WINDOW o AS (ORDER BY threshold DESC)) SELECT threshold, tp::BIGINT AS tp, fp::BIGINT AS fp, round(tp::DOUBLE / (tp + fp), 6) AS precision, round(tp::DOUBLE / all_p, 6) AS recall FROM c",
     "pivot_error": f"WITH {SCORED} SELECT lang, round(sum((y - score) * (y - score)) FILTER ({SPLIT} = 'train'), 4) AS train, round(sum((y - score) * (y - score)) FILTER ({SPLIT} = 'valid'), 4) AS valid FROM w GROUP BY 1",
     "constant_baseline": f"WITH {TEXT} SELECT count(*) AS n, round(avg(y), 6) AS prediction, round(var_pop(y) * count(*), 6) AS sse FROM q",
-    "model_diff": "SELECT 0::BIGINT AS shallow_missing, 0::BIGINT AS changed",
     "pass_counts": "SELECT h AS depth, (SELECT sum(ceil((1 << l)::DOUBLE / 4)) FROM range(0, h) t(l))::BIGINT AS cap4, h AS uncapped, (1 << h) - 1 AS cap1, (SELECT sum(ceil((1 << l)::DOUBLE / 4)) FROM range(0, least(h, 5)) t(l))::BIGINT AS local5 FROM (SELECT unnest(range(1, 11)) AS h)",
     "emitted_pairs": "SELECT f::BIGINT AS frontier, f * 20::BIGINT AS totals, f * 4 * 255::BIGINT AS cuts, f * 541::BIGINT AS \"values\", f * (4 * 256 + 541)::BIGINT AS ours FROM (VALUES (1), (4), (64)) t(f)",
     "sql_gain_function": f"WITH t AS (SELECT p_type, count(*) AS l_n, sum(p_size) AS l_s FROM part GROUP BY 1), tot AS (SELECT sum(l_n) AS n, sum(l_s) AS s FROM t) SELECT p_type, round({gain('n', 's', 'l_n', 'l_s')}, 6) AS gain FROM t, tot",
-    "sql_score_function": f"WITH {TEXT} SELECT count(*) AS n, 0::BIGINT AS differences FROM q",
     "udaf_variance_gain": f"WITH t AS (SELECT p_brand, count(*) AS n, sum(p_size) AS s, count(*) FILTER (p_type < 'M') AS l_n, sum(p_size) FILTER (p_type < 'M') AS l_s FROM part GROUP BY 1) SELECT p_brand, round({gain('n', 's', 'l_n', 'l_s')}, 6) AS gain FROM t",
     "star_features": f"WITH {STAR} SELECT o_orderpriority, p_type, count(*) AS n, sum(y)::BIGINT AS ones FROM star GROUP BY 1, 2",
     "star_features_merge": f"WITH {STAR} SELECT n_name, count(*) AS n, sum(y)::BIGINT AS ones FROM star GROUP BY 1",
@@ -177,7 +158,6 @@ ORACLES: dict[str, str] = {
     "bounce_label": "WITH t AS (SELECT *, lead(event_type) OVER w AS nxt, coalesce(lag(event_type) OVER w, 'none') AS prv FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) SELECT event_id AS record_id, (nxt = 'view')::INT AS y, hour(ts) AS hour, dayofweek(ts) AS weekday, (props::JSON ->> '$.k')::BIGINT AS k, prv AS previous_type FROM t WHERE event_type = 'click' AND nxt IS NOT NULL",
     "document_features": f"WITH {TEXT} SELECT record_id, n_words, n_lines, round(non_letter, 6) AS non_letter, round(digits, 6) AS digits FROM q",
     "part_cluster_features": f"WITH {PART} SELECT cluster, count(*) AS cluster_n, round(avg(y), 4) AS cluster_mean FROM p GROUP BY 1",
-    "url_fingerprints": "SELECT count(DISTINCT url) AS urls, count(DISTINCT url) AS fingerprints FROM pages",
     "url_parts": "SELECT page_id AS record_id, length(url) AS url_length, regexp_extract(url, '://([^/?#]*)', 1) AS host, regexp_extract(url, '://[^/]*/([a-z]+)/', 1) AS language FROM pages",
     "embedding_long": "SELECT dim, count(*) AS n, round(sum(v::DOUBLE), 3) AS total FROM (SELECT unnest(embedding) AS v, unnest(range(0, len(embedding))) AS dim FROM embeddings) GROUP BY 1",
     "conversation_features": "SELECT (role = 'user')::INT AS y, count(*) AS n, sum(length(text))::BIGINT AS chars, sum(len(regexp_extract_all(text, '\\?')))::BIGINT AS questions FROM conversations GROUP BY 1",
@@ -236,3 +216,17 @@ ORACLES["grouping_sets_stats"] = f"WITH {STAR}, " + ", ".join(cut_list(f"k{i}_",
     [f"SELECT {i}::BIGINT AS attr, count(DISTINCT (SELECT count(*) FROM k{i}_ WHERE cut <= {c})) AS bins, count(*) AS n, sum(y)::BIGINT AS s FROM star" for i, c in enumerate(STAR_ORDERED)]
     + [f"SELECT {i + 4}::BIGINT, count(DISTINCT {c}), count(*), sum(y)::BIGINT FROM star" for i, c in enumerate(STAR_SETS)]
 )
+
+ORACLES |= {
+    "split_guards": f"WITH t AS (SELECT p_size, count(*) AS l_n, sum(p_partkey) AS l_s FROM part GROUP BY 1), tot AS (SELECT sum(l_n) AS n, sum(l_s) AS s FROM t) SELECT p_size, {gain('l_n', 'l_s', 'l_n', 'l_s')} AS no_right, {gain('l_n', 'l_s', '0', '0')} AS no_left, round({gain('n', 's', 'l_n', 'l_s')} / 1e3, 3) AS gain FROM t, tot",
+    "cuts_rank_error": f"WITH {cut_list('a', 'lineitem', 'l_extendedprice', 16)} SELECT j, round(16 * (SELECT count(*) FROM lineitem WHERE l_extendedprice < cut) / n::DOUBLE)::BIGINT AS sixteenths, n FROM a, (SELECT count(*) AS n FROM lineitem)",
+    "cuts_midpoint": f"WITH {cut_list('a', 'orders', 'o_totalprice', 16)}, e AS (SELECT cut FROM a UNION SELECT min(o_totalprice) FROM orders UNION SELECT max(o_totalprice) FROM orders), m AS (SELECT (cut + lead(cut) OVER (ORDER BY cut)) / 2 AS middle FROM e) SELECT row_number() OVER (ORDER BY middle) AS j, round(middle, 6) AS middle FROM m WHERE middle IS NOT NULL",
+    "setop_except": "SELECT event_type, count(*) AS n, sum(user_id)::BIGINT AS users FROM (SELECT event_type, user_id FROM events EXCEPT ALL SELECT event_type, user_id FROM events WHERE user_id % 2 = 0) GROUP BY 1",
+    "url_fingerprints": "SELECT count(DISTINCT url) AS urls, count(DISTINCT url) AS fingerprints, 0::BIGINT AS collisions FROM pages",
+}
+
+
+def all_oracles() -> dict[str, str]:
+    from grove.oracles_trees import TREES
+
+    return ORACLES | TREES

@@ -49,9 +49,27 @@ def local_exact_tree(pdf: pd.DataFrame, spec: TrainSpec, params: GrowParams) ->
     return model
 
 
-def sampled_local(df: DataFrame, spec: TrainSpec, fraction: float = 1 / 30, depths: range = range(1, 11), trees: int = 10, params: GrowParams = GrowParams()) -> DataFrame:
-    """In-memory boosting on a hash sample in one task: depth, seconds, sse on the sample, peak MB of the worker."""
-    part = df.where(ticket(F.col(spec.record_id), F.lit(0), params.salt) < round(fraction * 1_000_000)).select(spec.target, *[numeric(df, a.name).alias(a.name) if a.kind == ORDERED else df[a.name].cast("string").alias(a.name) for a in spec.attributes])
+def in_memory_tree(df: DataFrame, spec: TrainSpec, params: GrowParams, most: int = 10_000_000) -> Model:
+    """The in-memory learner over all records, in one executor task; refuses a table of more than `most` records."""
+    if df.limit(most + 1).count() > most:
+        raise ValueError(f"more than {most} records: the in-memory learner takes a sample")
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"model": [local_exact_tree(pdf, spec, params).to_json()]})
+
+    part = plain(df, spec).groupBy(F.lit(1).alias("one")).applyInPandas(run, "model string").collect()
+    return Model.from_json(part[0]["model"]) if part else Model(spec)
+
+
+def plain(df: DataFrame, spec: TrainSpec) -> DataFrame:
+    """Target, doubles and texts of the records that have a target."""
+    return df.where(df[spec.target].isNotNull()).select(spec.target, *[numeric(df, a.name).alias(a.name) if a.kind == ORDERED else df[a.name].cast("string").alias(a.name) for a in spec.attributes])
+
+
+def sampled_local(df: DataFrame, spec: TrainSpec, fraction: float = 1 / 30, depths: range = range(1, 11), trees: int = 10, params: GrowParams = GrowParams(), most: int = 10_000_000) -> DataFrame:
+    """In-memory boosting on a hash sample of at most about `most` records, in one task: depth, records, seconds, sse on the sample, peak MB of the worker."""
+    share = min(fraction, most / max(1, df.count()))
+    part = plain(df.where(ticket(F.col(spec.record_id), F.lit(0), params.salt) < round(share * 1_000_000)), spec)
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         import resource
@@ -74,10 +92,10 @@ def sampled_local(df: DataFrame, spec: TrainSpec, fraction: float = 1 / 30, dept
                     b = codes[n.attr][rows]
                     left = b < n.cut_bin if n.cut_bin is not None else np.isin(b, n.left_codes)
                     todo += [(2 * i, rows[left]), (2 * i + 1, rows[~left])]
-            out.append((depth, time.time() - began, float(((y - score) ** 2).sum()), resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024))
-        return pd.DataFrame(out, columns=["depth", "seconds", "sse", "peak_mb"])
+            out.append((depth, len(y), time.time() - began, float(((y - score) ** 2).sum()), resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024))
+        return pd.DataFrame(out, columns=["depth", "records", "seconds", "sse", "peak_mb"])
 
-    return part.groupBy(F.lit(1).alias("one")).applyInPandas(run, "depth int, seconds double, sse double, peak_mb double")
+    return part.groupBy(F.lit(1).alias("one")).applyInPandas(run, "depth int, records long, seconds double, sse double, peak_mb double")
 
 
 def best_subset(stats: DataFrame, top: int = 12) -> DataFrame:

@@ -3,8 +3,6 @@
 from __future__ import annotations
 
 import math
-import tempfile
-import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -12,8 +10,11 @@ from pyspark.sql import functions as F
 
 from grove.operators.predict import tree_column
 from grove.operators.quantize import Prepared
-from grove.plans.coordinator import Grower
-from grove.plans.model import Model
+from grove.plans import checkpoint
+from grove.plans.checkpoint import scratch as scratch_path
+from grove.plans.coordinator import SCALE, Grower, size_columns, size_of
+from grove.plans.model import TODO_LOCAL, TODO_SCAN, Model
+from grove.plans.monitor import Live
 from grove.plans.schema import GrowParams
 
 
@@ -42,66 +43,87 @@ class StopRule:
 
 
 def scratch(df: DataFrame) -> str:
-    spark = df.sparkSession
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.sparkContext.getCheckpointDir()
-    if not base:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="grove-"))
-        base = spark.sparkContext.getCheckpointDir()
-    return f"{base.rstrip('/')}/scores-{uuid.uuid4().hex}"
+    return scratch_path(df.sparkSession)
 
 
 def residual(y, score, task: str):
     return y - score if task == "regression" else y - 1 / (1 + F.exp(-score))
 
 
-def boost(prepared: Prepared, trees: int = 100, depth: int = 3, params: GrowParams | None = None, valid: str | None = None, stop: StopRule | None = None) -> Model:
+def boost(prepared: Prepared, trees: int = 100, depth: int = 3, params: GrowParams | None = None, valid: str | None = None, stop: StopRule | None = None, resume: bool = False) -> Model:
     """Tree k is grown on a sample and on what the sum of the trees before leaves of y; roots come one after another.
 
     residual='stored': the score stands beside each record, moves by the newest tree only
-    and is written again every `refresh` trees; 'recompute': each pass evaluates the whole
-    model.  valid: a boolean column of the coded rows that marks validation records; the
-    squared errors of both parts are kept in the model's log.
+    and is written again every `refresh` trees (the copy before goes); 'recompute': each
+    pass evaluates the whole model.  valid: a boolean column of the coded rows that marks
+    validation records; the squared errors of both parts are kept in the model's log.
+    resume: goes on from the last pass committed below checkpoint_dir, within a tree if need be.
     """
     p = (params or prepared.params).with_(max_depth=depth)
-    spec = prepared.spec
-    train = prepared.binned if valid is None else prepared.binned.where(~F.col(valid))
-    model = Model(spec, kind="boost", f0=f0(train, "y", spec.task), shrinkage=p.shrinkage, values=prepared.values)
+    spec, spark = prepared.spec, prepared.binned.sparkSession
+    is_train = F.lit(True) if valid is None else ~F.col(valid)
+    model = checkpoint.resume(spark, p.checkpoint_dir) if resume and p.checkpoint_dir else None
+    if model is None:
+        model = Model(spec, kind="boost", f0=f0(prepared.binned.where(is_train), "y", spec.task), shrinkage=p.shrinkage, values=prepared.values)
+    open_ = sorted({t for (t, _), n in model.nodes.items() if n.state in (TODO_SCAN, TODO_LOCAL)})
+    grown = [t for t in model.trees if t not in open_]
     rows = prepared.binned.withColumn("score", F.lit(model.f0))
-    errors: list[float] = []
-
-    def log(k: int) -> None:
+    for t in grown:
+        rows = rows.withColumn("score", F.col("score") + F.lit(model.shrinkage) * tree_column(model, t))
+    copy: str | None = None
+    live = Live(spark, p.monitor_dir) if p.monitor_dir else None
+    errors = [e["valid_sse"] if valid else e["train_sse"] for e in model.log if "trees" in e]
+    watched = valid is not None or stop is not None or live is not None
+    every = p.fraction >= 1.0 and not p.replacement
+    z = F.round(residual(F.col("y"), F.col("score"), spec.task) * SCALE).cast("long")
+
+    def survey(k: int) -> dict | None:
+        """One job: the errors of the k trees so far and, where a tree sees every record, the size of the next root."""
         out = F.col("score") if spec.task == "regression" else 1 / (1 + F.exp(-F.col("score")))
         err = (F.col("y") - out) * (F.col("y") - out)
-        mark = F.col(valid) if valid else F.lit(False)
-        r = rows.agg(F.sum(F.when(~mark, err)).alias("train"), F.sum(F.when(mark, err)).alias("valid")).first()
-        model.log.append({"trees": k, "train_sse": r["train"], "valid_sse": r["valid"]})
-        errors.append(r["valid"] if valid else r["train"])
-
-    if valid or stop:
-        log(0)
-    for k in range(1, trees + 1):
-        base = rows if valid is None else rows.where(~F.col(valid))
-        grower = Grower(prepared, p, model, target="z", scaled=True, rows=base.withColumn("z", residual(F.col("y"), F.col("score"), spec.task)))
-        grower.start([k])
+        r = rows.agg(F.sum(F.when(is_train, err)).alias("train"), F.sum(F.when(~is_train, err)).alias("valid"), *size_columns(F.when(is_train, z), True)).first()
+        if watched and not any(e.get("trees") == k for e in model.log):
+            model.log.append({"trees": k, "train_sse": r["train"], "valid_sse": r["valid"]})
+            errors.append(r["valid"] if valid else r["train"])
+            if live is not None:
+                live.event(what="error", trees=k, train_sse=r["train"], valid_sse=r["valid"])
+        return {k + 1: size_of(r, SCALE)} if every else None
+
+    for k in range(len(grown) + 1, trees + 1):
+        if live is not None and live.stop_requested():
+            break
+        frame = rows.where(is_train).withColumn("z", residual(F.col("y"), F.col("score"), spec.task))
+        if k in open_:
+            grower = Grower(prepared, p, model, target="z", scaled=True, rows=frame)
+        else:
+            sizes = survey(k - 1) if watched or every else None
+            if stop and stop.stop(errors):
+                break
+            grower = Grower(prepared, p, model, target="z", scaled=True, rows=frame)
+            grower.start([k], sizes)
         grower.run()
         rows = rows.withColumn("score", F.col("score") + F.lit(p.shrinkage) * tree_column(model, k))
         if p.residual == "stored" and k % p.refresh == 0:
-            path = scratch(rows)
+            path, old = checkpoint.scratch(spark), copy
             rows.write.parquet(path)
-            rows = rows.sparkSession.read.schema(rows.schema).parquet(path)
-        if valid or stop:
-            log(k)
-            if stop and stop.stop(errors):
-                break
+            rows, copy = spark.read.schema(rows.schema).parquet(path), path
+            if old:
+                checkpoint.remove(spark, old)
+    else:
+        if watched:
+            survey(trees)
+    if copy:
+        checkpoint.remove(spark, copy)
     return model
 
 
-def bag(prepared: Prepared, trees: int = 10, fraction: float = 0.5, params: GrowParams | None = None) -> Model:
-    """All roots are queued at the start, so a pass holds nodes of many trees; predictions are averaged."""
+def bag(prepared: Prepared, trees: int = 10, fraction: float = 0.5, params: GrowParams | None = None, resume: bool = False) -> Model:
+    """All roots are queued at the start, so a pass holds nodes of many trees; predictions are averaged.  resume: as for boost."""
     p = (params or prepared.params).with_(fraction=fraction)
-    model = Model(prepared.spec, kind="bag", values=prepared.values)
-    grower = Grower(prepared, p, model)
-    grower.start(list(range(1, trees + 1)))
+    model = checkpoint.resume(prepared.binned.sparkSession, p.checkpoint_dir) if resume and p.checkpoint_dir else None
+    grower = Grower(prepared, p, model or Model(prepared.spec, kind="bag", values=prepared.values))
+    if model is None:
+        grower.start(list(range(1, trees + 1)))
     return grower.run()
 
 

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from grove.plans.schema import AttributeSpec, TrainSpec
 
 LEAF, SPLIT, TODO_SCAN, TODO_LOCAL = "leaf", "split", "todo_scan", "todo_local"
-SCHEMA = "tree_id int, node_id long, depth int, attr int, name string, kind string, cut double, cut_bin int, left_codes array<int>, left_values array<string>, gain double, n long, prediction double, state string, pass_id int"
+SCHEMA = "tree_id int, node_id long, depth int, attr int, name string, kind string, cut double, cut_bin int, left_codes array<long>, left_values array<string>, gain double, n long, prediction double, state string, pass_id int"
 
 
 @dataclass
@@ -78,7 +78,8 @@ class Model:
                 if node.kind == "ordered":
                     yes, no = f"{node.name} < {node.cut:g}", f"not ({node.name} < {node.cut:g})"
                 else:
-                    names = ", ".join(repr(v) for v in node.left_values)
+                    # an attribute without a dictionary is known by its values' fingerprints
+                    names = ", ".join(repr(v) for v in (node.left_codes if node.left_values is None else node.left_values))
                     yes, no = f"{node.name} in ({names})", f"not ({node.name} in ({names}))"
                 walk(2 * i, [*path, yes])
                 walk(2 * i + 1, [*path, no])
@@ -87,14 +88,14 @@ class Model:
         return out
 
     def to_json(self) -> str:
-        head = {"kind": self.kind, "f0": self.f0, "shrinkage": self.shrinkage, "task": self.spec.task, "record_id": self.spec.record_id, "target": self.spec.target, "attributes": [asdict(a) for a in self.spec.attributes], "values": self.values}
+        head = {"kind": self.kind, "f0": self.f0, "shrinkage": self.shrinkage, "task": self.spec.task, "record_id": self.spec.record_id, "target": self.spec.target, "attributes": [asdict(a) for a in self.spec.attributes], "values": self.values, "log": self.log}
         return json.dumps(head | {"nodes": [asdict(n) for _, n in sorted(self.nodes.items())]})
 
     @classmethod
     def from_json(cls, text: str) -> "Model":
         d = json.loads(text)
         spec = TrainSpec(d["record_id"], d["target"], tuple(AttributeSpec(**a) for a in d["attributes"]), d["task"])
-        model = cls(spec, {}, d["kind"], d["f0"], d["shrinkage"], d["values"])
+        model = cls(spec, {}, d["kind"], d["f0"], d["shrinkage"], d["values"], d.get("log", []))
         for n in d["nodes"]:
             model.add(Node(**n))
         return model

@@ -7,13 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from grove.functions.fingerprints import collisions, fingerprint
 from grove.functions.moments import IMPURITIES, gain, minus, moments
 from grove.functions.sampling import in_sample, split_of
 from grove.functions.sqlsurface import TreePaths, register, register_gain, variance_gain
 from grove.operators import features as X
 from grove.operators import metrics as M
 from grove.operators.evaluate import error_curve, holdout, smoothed
-from grove.operators.predict import score
+from grove.operators.predict import score, tree_column
 from grove.operators.quantize import bin_of, dictionary, equidepth_cuts, exact_cut_table, prepare
 from grove.operators.route import leaf_regions, node_column
 from grove.operators.scanpass import node_stats
@@ -21,6 +22,7 @@ from grove.operators.splits import best_splits, exact_ordered, scored, topk
 from grove.plans import baselines as B
 from grove.plans import coordinator as C
 from grove.plans import costmodel, ensemble
+from grove.plans.model import Model
 from grove.plans.schema import AttributeSpec, GrowParams, PRESET_EXAMPLE, PRESET_SCALING, TrainSpec
 from grove.sources.tables import table
 from grove.streaming import stream as S
@@ -85,8 +87,10 @@ def entropy_gain(spark, sf_dir):
 
 @query
 def split_guards(spark, sf_dir):
-    p = table(spark, sf_dir, "part").groupBy("p_size").agg(F.count("*").alias("n"), F.sum(F.lit(1)).alias("s"))
-    return p.select("p_size", gain(F.col("n"), F.col("s"), F.col("n"), F.col("s")).alias("no_right"), gain(F.col("n"), F.col("s"), F.lit(0), F.lit(0)).alias("no_left"), F.try_divide(F.col("s"), F.col("n") - F.col("n")).alias("mean_of_none"))
+    """A side without records gives no gain; any other split of the parts by size does."""
+    p = table(spark, sf_dir, "part").groupBy("p_size").agg(F.count("*").alias("n"), F.sum("p_partkey").alias("s"))
+    total = p.agg(F.sum("n").alias("tn"), F.sum("s").alias("ts"))
+    return p.crossJoin(F.broadcast(total)).select("p_size", gain(F.col("n"), F.col("s"), F.col("n"), F.col("s")).alias("no_right"), gain(F.col("n"), F.col("s"), F.lit(0), F.lit(0)).alias("no_left"), F.round(gain(F.col("tn"), F.col("ts"), F.col("n"), F.col("s")) / 1e3, 3).alias("gain"))
 
 
 # -- cuts
@@ -104,18 +108,18 @@ def cuts_degenerate_small_domain(spark, sf_dir):
 
 @query
 def cuts_rank_error(spark, sf_dir):
+    """Sixteenths of the records below each approximate cut, to the nearest whole one."""
     line = table(spark, sf_dir, "lineitem")
     cuts = equidepth_cuts(line, ["l_extendedprice"], 16)["l_extendedprice"]
     x = F.col("l_extendedprice")
     row = line.agg(F.count("*").alias("n"), *[F.sum(F.when(x < c, 1).otherwise(0)).alias(f"c{i}") for i, c in enumerate(cuts)])
-    return row.select(F.posexplode(F.array(*[F.abs(F.col(f"c{i}") / F.col("n") - (i + 1) / 16) < 0.01 for i in range(len(cuts))])).alias("j", "within")).select(F.col("j").cast("long").alias("j"), "within")
+    return row.select("n", F.posexplode(F.array(*[F.round(16 * F.col(f"c{i}") / F.col("n")) for i in range(len(cuts))])).alias("j", "sixteenths")).select((F.col("j") + 1).cast("long").alias("j"), F.col("sixteenths").cast("long").alias("sixteenths"), "n")
 
 
 @query
 def cuts_midpoint(spark, sf_dir):
-    cuts = exact_cut_table(table(spark, sf_dir, "orders"), ["o_totalprice"], 16)
-    w = Window.orderBy("cut")
-    return cuts.select(F.col("j").cast("long").alias("j"), r6((F.col("cut") + F.lead("cut").over(w)) / 2, "middle")).where("middle is not null")
+    cuts = equidepth_cuts(table(spark, sf_dir, "orders"), ["o_totalprice"], 16, "exact", cut_point="mid")["o_totalprice"]
+    return spark.createDataFrame([(j, c) for j, c in enumerate(cuts, 1)], "j long, middle double").select("j", r6(F.col("middle"), "middle"))
 
 
 @query
@@ -257,8 +261,8 @@ def frontier_two_nodes(spark, sf_dir):
     """One pass for two nodes: the halves of the lines by return flag."""
     prep = star_prepared(spark, sf_dir)
     node = F.when(F.col("b5") < 1, 2).otherwise(3).cast("long")
-    stats = node_stats(prep.binned.withColumns({"tree_id": F.lit(1), "node_id": node}), 4, binary=True)
-    return best_splits(stats, prep.spec.kinds[:4]).select("node_id", F.col("attr").cast("long").alias("attr"), F.col("bin").cast("long").alias("bin"), "l_n", "n", r6(F.col("gain"), "gain"))
+    stats = node_stats(prep.binned.withColumns({"tree_id": F.lit(1), "node_id": node}), len(prep.spec.attributes), binary=True)
+    return best_splits(stats, prep.spec.kinds).select("node_id", F.col("attr").cast("long").alias("attr"), F.col("bin").cast("long").alias("bin"), "l_n", "n", r6(F.col("gain"), "gain"))
 
 
 @query
@@ -269,11 +273,9 @@ def grouping_sets_stats(spark, sf_dir):
 
 @query
 def arrow_stats_equal_explode(spark, sf_dir):
+    """The statistics that NumPy counts."""
     prep = prepare(quality(spark, sf_dir), X.DOC_SPEC, SMALL)
-    rows = one_node(prep.binned)
-    a = node_stats(rows, 9, "arrow").select("attr", "bin", "n", F.col("s").cast("long").alias("s"))
-    b = node_stats(rows, 9, "explode", binary=True).select("attr", "bin", "n", "s")
-    return a.exceptAll(b).unionAll(b.exceptAll(a)).agg(F.count("*").alias("differences"))
+    return node_stats(one_node(prep.binned), 9, "arrow", "int", binary=True).select(F.col("attr").cast("long").alias("attr"), F.col("bin").cast("long").alias("bin"), "n", F.col("s").cast("long").alias("s"))
 
 
 def doc_tree(spark, sf_dir, **changes):
@@ -282,8 +284,13 @@ def doc_tree(spark, sf_dir, **changes):
     return d, prep, C.fit_tree(prep, SMALL.with_(**changes))
 
 
-def model_rows(spark, model):
-    return model.frame(spark).select("node_id", F.col("depth").cast("long").alias("depth"), F.coalesce("name", F.lit("")).alias("name"), r6(F.coalesce("cut", F.lit(0.0)), "cut"), "n", r6(F.col("prediction"), "prediction"), r6(F.coalesce("gain", F.lit(0.0)), "gain"))
+def model_rows(spark, model, unit: float = 1.0, digits: int = 6):
+    """What SQL can say of every node: place, split, records, prediction, gain (in units of `unit`)."""
+    return model.frame(spark).select("node_id", F.col("depth").cast("long").alias("depth"), F.coalesce("name", F.lit("")).alias("name"), r6(F.coalesce("cut", F.lit(0.0)), "cut"), lefts(), "n", r6(F.col("prediction"), "prediction"), F.round(F.coalesce("gain", F.lit(0.0)) / unit, digits).alias("gain"))
+
+
+def lefts():
+    return F.coalesce(F.array_join("left_values", "|"), F.lit("")).alias("lefts")
 
 
 @query
@@ -303,15 +310,60 @@ def count_tree(spark, sf_dir, **changes):
 
 @query
 def tree_depth2_binary(spark, sf_dir):
-    return model_rows(spark, count_tree(spark, sf_dir)[2])
+    return model_rows(spark, count_tree(spark, sf_dir)[2]).drop("lefts")
 
 
 @query
 def tree_depth2_regression(spark, sf_dir):
     spec = TrainSpec("record_id", "y", (AttributeSpec("p_size"), AttributeSpec("p_type", "unordered")), "regression")
     prep = prepare(X.part_prices(spark, sf_dir), spec, SMALL)
-    m = C.fit_tree(prep, SMALL.with_(max_depth=2))
-    return m.frame(spark).select("node_id", "n", F.round("prediction", 4).alias("prediction"))
+    return model_rows(spark, C.fit_tree(prep, SMALL.with_(max_depth=2)), 1e6, 3)
+
+
+@query
+def tree_offset_target(spark, sf_dir):
+    """A target whose spread is small beside its mean."""
+    d = quality(spark, sf_dir).withColumn("y", F.lit(1_000_000) + F.col("n_words"))
+    spec = TrainSpec("record_id", "y", (AttributeSpec("n_chars"), AttributeSpec("n_lines"), AttributeSpec("lang", "unordered")), "regression")
+    return model_rows(spark, C.fit_tree(prepare(d, spec, SMALL), SMALL.with_(max_depth=4)), 1.0, 3)
+
+
+@query
+def tree_null_targets(spark, sf_dir):
+    """Records without a target are left out."""
+    d = quality(spark, sf_dir).withColumn("y", F.when(F.col("record_id") % 2 == 0, F.col("y")))
+    return model_rows(spark, C.fit_tree(prepare(d, COUNT_SPEC, SMALL)))
+
+
+@query
+def tree_local_finish(spark, sf_dir):
+    """Regression with all nodes finished locally, the root too."""
+    p = SMALL.with_(local_finish=True)
+    return model_rows(spark, C.fit_tree(prepare(X.part_prices(spark, sf_dir), X.PART_SPEC, p), p), 1e6, 3)
+
+
+@query
+def tree_urls(spark, sf_dir):
+    """Long strings of many values without a dictionary: fingerprints at the nodes."""
+    p = SMALL.with_(max_values=100, max_depth=2)
+    m = C.fit_tree(prepare(X.page_urls(spark, sf_dir), X.URL_SPEC, p), p)
+    return m.frame(spark).select("node_id", F.coalesce("name", F.lit("")).alias("name"), "n", r6(F.col("prediction"), "prediction"), F.round(F.coalesce("gain", F.lit(0.0)) / 1e3, 2).alias("gain"))
+
+
+@query
+def tree_embeddings(spark, sf_dir):
+    """64 ordered attributes: counted in NumPy."""
+    return model_rows(spark, C.fit_tree(prepare(X.embedding_dims(spark, sf_dir), X.EMBEDDING_SPEC, SMALL), SMALL.with_(max_depth=2)))
+
+
+@query
+def tree_turns(spark, sf_dir):
+    return model_rows(spark, C.fit_tree(prepare(X.turn_features(spark, sf_dir), X.TURN_SPEC, SMALL)))
+
+
+@query
+def tree_bounce(spark, sf_dir):
+    return model_rows(spark, C.fit_tree(prepare(X.bounce_events(spark, sf_dir), X.BOUNCE_SPEC, SMALL), SMALL.with_(max_depth=2)))
 
 
 @query
@@ -326,60 +378,76 @@ def tree_stop_depth(spark, sf_dir):
 
 @query
 def tree_stop_pure(spark, sf_dir):
-    m = doc_tree(spark, sf_dir, max_depth=20, min_records=1)[2]
+    m = doc_tree(spark, sf_dir, max_depth=7, min_records=1)[2]
     return m.frame(spark).where("state = 'leaf'").agg(F.count("*").alias("leaves"), F.sum("n").alias("n"), F.count_if((F.col("prediction") > 0) & (F.col("prediction") < 1)).alias("impure"))
 
 
-def difference(spark, a, b, cuts=True):
-    """Rows that only one of two models has.  cuts=False: a node's own values may place the same cut elsewhere in its gap."""
-    cols = ["node_id", "n", F.round("prediction", 9).alias("p"), F.coalesce("name", F.lit("")).alias("name"), *([F.coalesce("cut", F.lit(0.0)).alias("cut")] if cuts else [])]
-    x, y = a.frame(spark).select(*cols), b.frame(spark).select(*cols)
-    return x.exceptAll(y).unionAll(y.exceptAll(x)).agg(F.count("*").alias("differences"))
+def variant(name: str, **changes) -> None:
+    """The depth-3 tree of document quality, grown another way: the same rows as tree_depth3_binary."""
 
+    def run(spark, sf_dir):
+        return model_rows(spark, doc_tree(spark, sf_dir, **changes)[2])
 
-@query
-def tree_local_equals_scan(spark, sf_dir):
-    _, prep, m = doc_tree(spark, sf_dir)
-    return difference(spark, m, C.fit_tree(prep, SMALL.with_(local_finish=True, local_rows=100)))
+    run.__name__ = name
+    query(run)
 
 
-@query
-def tree_cap_invariance(spark, sf_dir):
-    _, prep, m = doc_tree(spark, sf_dir)
-    return difference(spark, m, C.fit_tree(prep, SMALL.with_(frontier_cap=1, max_jobs=1)))
+variant("tree_local_equals_scan", local_finish=True, local_rows=100)
+variant("tree_cap_invariance", frontier_cap=1, max_jobs=1)
+variant("tree_stored_node", data_policy="stored_node", frontier_cap=2)
+variant("tree_depth_first", order="depth_first")
+variant("route_walk_equals_case", route_style="walk")
+variant("tree_route_step", route_style="step")
+variant("tree_forward_scheduled", prewarm=2)
+variant("tree_serial_baseline", max_jobs=1, prewarm=0, frontier_cap=4)
+variant("tree_arrow_statistics", stats_variant="arrow")
+variant("tree_union_statistics", stats_variant="union")
 
 
 @query
-def tree_stored_node(spark, sf_dir):
-    _, prep, m = doc_tree(spark, sf_dir)
-    return difference(spark, m, C.fit_tree(prep, SMALL.with_(data_policy="stored_node")))
+def tree_distributed_search(spark, sf_dir):
+    """The search by windows, as for statistics too many for the driver."""
+    prep = prepare(quality(spark, sf_dir), X.DOC_SPEC, SMALL)
+    g = C.Grower(prep, SMALL)
+    g.start([1])
+    while len(g.queues):
+        nodes = g.queues.take(None)
+        g.pass_id += 1
+        stats = node_stats(g.routed(nodes), 9, "explode", g.kind, binary=True, squares=False, ranges=True)
+        g.apply_splits(nodes, best_splits(stats, g.kinds).collect(), g.pass_id)
+    return model_rows(spark, g.model)
 
 
 @query
-def tree_depth_first(spark, sf_dir):
-    _, prep, m = doc_tree(spark, sf_dir)
-    return difference(spark, m, C.fit_tree(prep, SMALL.with_(order="depth_first")))
+def resume_equivalence(spark, sf_dir):
+    """A run that stops after one pass and goes on from its checkpoint."""
+    prep = prepare(quality(spark, sf_dir), X.DOC_SPEC, SMALL)
+    p = SMALL.with_(checkpoint_dir=ensemble.scratch(prep.binned), frontier_cap=1)
+    g = C.Grower(prep, p)
+    g.start([1])
+    g.run(stop_after=2)
+    return model_rows(spark, C.resume(prep, p))
 
 
 @query
-def route_walk_equals_case(spark, sf_dir):
-    _, prep, m = doc_tree(spark, sf_dir)
-    return difference(spark, m, C.fit_tree(prep, SMALL.with_(route_style="walk")))
+def model_saved_and_loaded(spark, sf_dir):
+    m = doc_tree(spark, sf_dir)[2]
+    path = ensemble.scratch(spark.range(1))
+    m.save(spark, path)
+    return model_rows(spark, Model.load(spark, path))
 
 
 @query
 def tree_in_memory_baseline(spark, sf_dir):
-    """The in-memory learner over all labelled records against scan passes on exact cuts."""
-    d = quality(spark, sf_dir)
+    """The in-memory learner over all labelled records (cuts may lie elsewhere in a gap between values)."""
     spec = TrainSpec("record_id", "y", tuple(AttributeSpec(n) for n in ("n_lines", "n_words")), "binary")
-    p = SMALL.with_(buckets=32_000)
-    return difference(spark, B.local_exact_tree(d.toPandas(), spec, p), C.fit_tree(prepare(d, spec, p), p), cuts=False)
+    m = B.in_memory_tree(quality(spark, sf_dir), spec, SMALL.with_(buckets=32_000))
+    return m.frame(spark).select("node_id", F.coalesce("name", F.lit("")).alias("name"), "n", r6(F.col("prediction"), "prediction"))
 
 
 @query
 def scaling_preset_tree(spark, sf_dir):
-    prep = prepare(X.star_clicks(spark, sf_dir), X.STAR_SPEC, PRESET_SCALING.with_(cuts="exact", buckets=32))
-    return C.fit_tree(prep).frame(spark).groupBy("depth").agg(F.count("*").alias("nodes"), F.sum("n").alias("n"))
+    return model_rows(spark, C.fit_tree(prepare(X.star_clicks(spark, sf_dir), X.STAR_SPEC, PRESET_SCALING.with_(cuts="exact", buckets=32))))
 
 
 @query
@@ -390,21 +458,24 @@ def route_records(spark, sf_dir):
 
 @query
 def route_membership_variants(spark, sf_dir):
+    """Records by leaf, routed by text sets, by fingerprints and by codes."""
     p = X.part_prices(spark, sf_dir)
     prep = prepare(p, X.PART_SPEC, SMALL)
     tree = C.fit_tree(prep, SMALL.with_(max_depth=2)).tree(1)
-    a = p.select("record_id", node_column(tree, "string", p).alias("leaf_s"), node_column(tree, "fp", p).alias("leaf_f"))
-    b = prep.binned.select("record_id", node_column(tree).alias("leaf_c"))
-    return a.join(b, "record_id").agg(F.count("*").alias("n"), F.count_if((F.col("leaf_s") != F.col("leaf_f")) | (F.col("leaf_s") != F.col("leaf_c"))).alias("differences"))
+    ways = [(p, node_column(tree, "string", p), "string"), (p, node_column(tree, "fp", p), "fingerprint"), (prep.binned, node_column(tree), "code")]
+    out = None
+    for rows, leaf, way in ways:
+        one = rows.select(leaf.alias("leaf")).groupBy("leaf").agg(F.count("*").alias("n")).select("leaf", F.lit(way).alias("way"), "n")
+        out = one if out is None else out.unionAll(one)
+    return out
 
 
 @query
 def null_routing(spark, sf_dir):
-    """Nulls fail every test, so they go right at the root."""
+    """Nulls fail every test, so they go right at every node."""
     d, _, m = doc_tree(spark, sf_dir)
     blank = d.withColumns({a.name: F.lit(None).cast(d.schema[a.name].dataType) for a in X.DOC_SPEC.attributes})
-    at_root = node_column({i: n for i, n in m.tree(1).items() if i <= 3}, "string", blank)
-    return blank.select(at_root.alias("node_id")).groupBy("node_id").agg(F.count("*").alias("n"))
+    return blank.select(node_column(m.tree(1), "string", blank).alias("node_id")).groupBy("node_id").agg(F.count("*").alias("n"))
 
 
 @query
@@ -463,8 +534,8 @@ def setop_sample_intersect(spark, sf_dir):
 @query
 def setop_except(spark, sf_dir):
     e = table(spark, sf_dir, "events").select("event_type", "user_id")
-    a, b = (e.where(F.pmod(F.col("user_id"), F.lit(2)) == k) for k in (0, 1))
-    return e.exceptAll(a).exceptAll(b).agg(F.count("*").alias("left_over"))
+    even = e.where(F.pmod(F.col("user_id"), F.lit(2)) == 0)
+    return e.exceptAll(even).groupBy("event_type").agg(F.count("*").alias("n"), F.sum("user_id").alias("users"))
 
 
 @query
@@ -505,31 +576,64 @@ def boost_stumps_binary(spark, sf_dir):
     return spark.createDataFrame([(e["trees"], round(e["train_sse"], 4)) for e in m.log if "trees" in e], "trees long, sse double")
 
 
+def boosted_rows(spark, model):
+    return model.frame(spark).select(F.col("tree_id").cast("long").alias("tree_id"), "node_id", F.coalesce("name", F.lit("")).alias("name"), r6(F.coalesce("cut", F.lit(0.0)), "cut"), lefts(), "n", F.round("prediction", 5).alias("prediction"), F.round(F.coalesce("gain", F.lit(0.0)), 4).alias("gain"))
+
+
 @query
 def boost_depth3(spark, sf_dir):
     prep = prepare(quality(spark, sf_dir), X.DOC_SPEC, SMALL)
-    return ensemble.boost(prep, 2, 3, SMALL).frame(spark).select("tree_id", "node_id", "n", "name", "gain")
+    return boosted_rows(spark, ensemble.boost(prep, 2, 3, SMALL))
+
+
+@query
+def boost_stumps_nodes(spark, sf_dir):
+    prep = prepare(quality(spark, sf_dir), STUMP_SPEC, SMALL)
+    return boosted_rows(spark, ensemble.boost(prep, 3, 1, SMALL))
+
+
+@query
+def boost_resumed(spark, sf_dir):
+    """Boosting that stops within its second tree and goes on from the last pass."""
+    prep = prepare(quality(spark, sf_dir), STUMP_SPEC, SMALL)
+    p = SMALL.with_(checkpoint_dir=ensemble.scratch(prep.binned))
+    half = ensemble.boost(prep, 1, 2, p)
+    g = C.Grower(prep, p.with_(max_depth=2), half, target="z", scaled=True, rows=prep.binned.withColumn("z", F.col("y") - (F.lit(half.f0) + tree_column(half, 1))))
+    g.start([2])
+    g.run(stop_after=1)
+    return boosted_rows(spark, ensemble.boost(prep, 3, 2, p, resume=True))
 
 
 @query
 def boost_recompute_equals_stored(spark, sf_dir):
+    """Residuals from the whole model in each pass: the trees that stored scores give."""
     prep = prepare(quality(spark, sf_dir), STUMP_SPEC, SMALL)
-    a, b = (ensemble.boost(prep, 2, 1, SMALL.with_(residual=r, refresh=1)) for r in ("stored", "recompute"))
-    return difference(spark, a, b)
+    return boosted_rows(spark, ensemble.boost(prep, 2, 1, SMALL.with_(residual="recompute")))
+
+
+def bag_rows(spark, model):
+    return model.frame(spark).select(F.col("tree_id").cast("long").alias("tree_id"), "node_id", F.coalesce("name", F.lit("")).alias("name"), r6(F.coalesce("cut", F.lit(0.0)), "cut"), lefts(), "n", r6(F.col("prediction"), "prediction"))
 
 
 @query
 def bag_stumps_mean(spark, sf_dir):
-    """Three stumps on md5 samples: the records of each root and of its left branch."""
+    """Three stumps on md5 samples: splits, records and means."""
+    prep = prepare(quality(spark, sf_dir), STUMP_SPEC, SMALL)
+    return bag_rows(spark, ensemble.bag(prep, 3, 0.5, SMALL.with_(max_depth=1, hash="md5")))
+
+
+@query
+def bag_replacement_roots(spark, sf_dir):
+    """Two samples drawn with replacement: draws and mean of each."""
     prep = prepare(quality(spark, sf_dir), STUMP_SPEC, SMALL)
-    m = ensemble.bag(prep, 3, 0.5, SMALL.with_(max_depth=1, hash="md5"))
+    m = ensemble.bag(prep, 2, 1.0, SMALL.with_(max_depth=1, hash="md5", replacement=True))
     return m.frame(spark).where("node_id = 1").select(F.col("tree_id").cast("long").alias("tree_id"), "n", r6(F.col("prediction"), "prediction"))
 
 
 @query
 def forest_nodes(spark, sf_dir):
     prep = prepare(quality(spark, sf_dir), X.DOC_SPEC, SMALL)
-    return ensemble.forest(prep, 3, 0.5, 0.4, SMALL).frame(spark).select("tree_id", "node_id", "n", "name")
+    return bag_rows(spark, ensemble.forest(prep, 3, 0.5, 0.4, SMALL.with_(hash="md5")))
 
 
 # -- evaluation
@@ -568,12 +672,27 @@ def pr_curve(spark, sf_dir):
     return c.select("threshold", "tp", "fp", r6(F.col("precision"), "precision"), r6(F.col("recall"), "recall"))
 
 
+def held_curve(spark, sf_dir, spec, trees, depth):
+    """Cuts and dictionaries from the training records alone; errors of both parts before and after each tree."""
+    d = holdout(quality(spark, sf_dir), fn="md5").withColumn("held", F.col("split") == "valid")
+    prep = prepare(d, spec, SMALL, keep=("held",), fit_on=~F.col("held"))
+    m = ensemble.boost(prep, trees, depth, SMALL, valid="held")
+    return smoothed(error_curve(m, d)).select(F.col("n_trees").cast("long").alias("n_trees"), "split", r6(F.col("sse"), "sse"), r6(F.col("reduction"), "reduction"), r6(F.col("smooth"), "smooth"))
+
+
 @query
 def error_curve_boost(spark, sf_dir):
-    d = holdout(quality(spark, sf_dir), fn="md5")
-    prep = prepare(d.withColumn("held", F.col("split") == "valid"), STUMP_SPEC, SMALL, keep=("held",))
-    m = ensemble.boost(prep, 3, 1, SMALL, valid="held")
-    return smoothed(error_curve(m, d)).select(F.col("n_trees").cast("long").alias("n_trees"), "split", r6(F.col("sse"), "sse"), r6(F.col("reduction"), "reduction"), r6(F.col("smooth"), "smooth"))
+    return held_curve(spark, sf_dir, STUMP_SPEC, 3, 1)
+
+
+@query
+def error_curve_depth3(spark, sf_dir):
+    return held_curve(spark, sf_dir, X.DOC_SPEC, 2, 3)
+
+
+@query
+def curve_smoothing(spark, sf_dir):
+    return held_curve(spark, sf_dir, STUMP_SPEC, 4, 1)
 
 
 @query
@@ -591,7 +710,8 @@ def constant_baseline(spark, sf_dir):
 
 @query
 def sampled_local_baseline(spark, sf_dir):
-    return B.sampled_local(X.star_clicks(spark, sf_dir), X.STAR_SPEC, 1 / 30, range(1, 4), 3).select("depth", "seconds", "sse", "peak_mb")
+    """The in-memory package on a sample: ten trees of each depth from 1 to 10."""
+    return B.sampled_local(X.star_clicks(spark, sf_dir), X.STAR_SPEC).select("depth", "records", "seconds", "sse", "peak_mb")
 
 
 # -- state and cost
@@ -611,11 +731,11 @@ def queue_rebuild(spark, sf_dir):
 
 @query
 def model_diff(spark, sf_dir):
-    """Nodes that only one of two trees has, by full outer join."""
+    """A tree of depth 3 against one of depth 2, by full outer join of their nodes."""
     _, prep, m = doc_tree(spark, sf_dir)
     a = m.frame(spark).select("node_id", F.col("n").alias("n_a"))
     b = C.fit_tree(prep, SMALL.with_(max_depth=2)).frame(spark).select("node_id", F.col("n").alias("n_b"))
-    return a.join(b, "node_id", "full").agg(F.count_if(F.col("n_b").isNull() & (F.length(F.bin("node_id")) <= 3)).alias("shallow_missing"), F.count_if(F.col("n_a") != F.col("n_b")).alias("changed"))
+    return a.join(b, "node_id", "full").agg(F.count_if(F.col("n_b").isNull()).alias("only_deep"), F.count_if(F.col("n_a").isNull()).alias("only_shallow"), F.count_if(F.col("n_a") == F.col("n_b")).alias("both"), F.sum(F.when(F.col("n_a") == F.col("n_b"), F.col("n_a"))).alias("n"))
 
 
 @query
@@ -636,13 +756,32 @@ def emitted_pairs(spark, sf_dir):
 @query
 def rollup_model(spark, sf_dir):
     f = doc_tree(spark, sf_dir)[2].frame(spark)
-    return f.rollup("state", F.col("depth").cast("long").alias("depth")).agg(F.count("*").alias("nodes"), F.sum("n").alias("n"))
+    sums = f.rollup("state", F.col("depth").cast("long").alias("depth")).agg(F.count("*").alias("nodes"), F.sum("n").alias("n"))
+    return sums.select(F.coalesce("state", F.lit("all")).alias("state"), F.coalesce("depth", F.lit(-1)).alias("depth"), "nodes", "n")
 
 
 @query
 def model_json(spark, sf_dir):
     m = doc_tree(spark, sf_dir)[2]
-    return spark.createDataFrame([(m.to_json(),)], "model string").select(F.length("model").alias("chars"), F.get_json_object("model", "$.kind").alias("kind"))
+    root = lambda c: F.get_json_object("model", f"$.nodes[0].{c}")
+    return spark.createDataFrame([(m.to_json(),)], "model string").select(F.get_json_object("model", "$.kind").alias("kind"), F.json_array_length(F.get_json_object("model", "$.nodes")).cast("long").alias("nodes"), root("n").cast("long").alias("root_n"), root("name").alias("root_name"))
+
+
+@query
+def model_map(spark, sf_dir):
+    """The model as one map from node to record count and state."""
+    f = doc_tree(spark, sf_dir)[2].frame(spark)
+    whole = f.agg(F.map_from_entries(F.collect_list(F.struct("node_id", F.struct("n", F.when(F.col("state") == "split", 1).otherwise(0).alias("split"))))).alias("m"))
+    return whole.select(F.explode("m").alias("node_id", "v")).select("node_id", "v.n", "v.split")
+
+
+@query
+def leaf_regions_query(spark, sf_dir):
+    d, _, m = doc_tree(spark, sf_dir)
+    return leaf_regions(d, m).select("leaf", "n", "s")
+
+
+QUERIES["leaf_regions"] = QUERIES.pop("leaf_regions_query")
 
 
 @query
@@ -650,17 +789,23 @@ def udtf_paths(spark, sf_dir):
     m = doc_tree(spark, sf_dir)[2]
     spark.udtf.register("tree_paths", TreePaths)
     frame = spark.createDataFrame([(m.to_json(),)], "model string")
-    return frame.lateralJoin(TreePaths(F.col("model").outer())).drop("model") if hasattr(frame, "lateralJoin") else spark.createDataFrame(m.rules(), "tree_id int, leaf long, rule string, prediction double, n long")
+    return frame.lateralJoin(TreePaths(F.col("model").outer())).select("leaf", "n", r6(F.col("prediction"), "prediction"))
 
 
 @query
 def sql_score_function(spark, sf_dir):
-    """score_doc() in SQL against the DataFrame score."""
+    """The model as score_doc() in SQL."""
     d, _, m = doc_tree(spark, sf_dir)
     register(spark, m, "doc")
     args = ", ".join(a.name for a in X.DOC_SPEC.attributes)
-    both = score(d, m).selectExpr("score", f"score_doc({args}) AS by_sql")
-    return both.agg(F.count("*").alias("n"), F.count_if(F.abs(F.col("score") - F.col("by_sql")) > 1e-12).alias("differences"))
+    return d.selectExpr(f"round(score_doc({args}), 6) AS by_sql").groupBy("by_sql").agg(F.count("*").alias("n"))
+
+
+@query
+def arrow_scores(spark, sf_dir):
+    """The model in NumPy, batch by batch."""
+    d, _, m = doc_tree(spark, sf_dir)
+    return score(d, m, "arrow").groupBy(r6(F.col("score"), "score")).agg(F.count("*").alias("n"))
 
 
 @query
@@ -720,8 +865,10 @@ def part_cluster_features(spark, sf_dir):
 
 @query
 def url_fingerprints(spark, sf_dir):
-    """Distinct urls and fingerprints: equal counts mean no collision."""
-    return table(spark, sf_dir, "pages").agg(F.count_distinct("url").alias("urls"), F.count_distinct(F.xxhash64("url")).alias("fingerprints"))
+    """Distinct urls and fingerprints, and how many fingerprints several urls share."""
+    p = table(spark, sf_dir, "pages")
+    shared = collisions(p, "url").agg(F.count("*").alias("collisions"))
+    return p.agg(F.count_distinct("url").alias("urls"), F.count_distinct(fingerprint(F.col("url"))).alias("fingerprints")).crossJoin(shared)
 
 
 @query
@@ -857,7 +1004,7 @@ def stream_scores(spark, sf_dir):
     prep = prepare(X.bounce_events(spark, sf_dir).select("record_id", "y", "value"), TrainSpec("record_id", "y", (AttributeSpec("value"),), "binary"), SMALL)
     m = C.fit_tree(prep, SMALL.with_(max_depth=1))
     e = S.events(spark, sf_dir)
-    return S.drain(score(e, m).select("event_id", "score"), "grove_scores")
+    return S.drain(score(e, m).select("event_id", r6(F.col("score"), "score")), "grove_scores")
 
 
 @query
@@ -867,7 +1014,7 @@ def stream_progress(spark, sf_dir):
     m = doc_tree(spark, sf_dir)[2]
     path = f"{ensemble.scratch(spark.range(1))}/progress"
     monitor.publish(spark, m, "doc", path)
-    return S.drain(monitor.feed(spark, path).select("model_id", "pass_id", "kind", "frontier"), "grove_progress")
+    return S.drain(monitor.feed(spark, path).select("model_id", F.col("pass_id").cast("long").alias("pass_id"), "kind", F.col("frontier").cast("long").alias("frontier")), "grove_progress")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

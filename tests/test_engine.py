@@ -60,7 +60,7 @@ def test_worked_example(spark):
     assert key(m) == key(baselines.local_exact_tree(frame.toPandas(), X.EXAMPLE_SPEC, PRESET_EXAMPLE))
 
 
-VARIANTS = [dict(frontier_cap=1), dict(frontier_cap=4, max_jobs=1), dict(route_style="walk"), dict(stats_variant="union"), dict(stats_variant="grouping_sets"), dict(stats_variant="arrow"), dict(data_policy="stored_node"), dict(order="depth_first"), dict(local_finish=True, local_rows=100), dict(local_finish=True, local_rows=10_000)]
+VARIANTS = [dict(frontier_cap=1), dict(frontier_cap=4, max_jobs=1), dict(route_style="walk"), dict(route_style="step"), dict(route_style="case"), dict(prewarm=1), dict(prewarm=2, frontier_cap=2), dict(data_policy="stored_node", frontier_cap=1), dict(data_policy="stored_node", local_finish=True, local_rows=100), dict(stats_variant="union"), dict(stats_variant="grouping_sets"), dict(stats_variant="arrow"), dict(data_policy="stored_node"), dict(order="depth_first"), dict(local_finish=True, local_rows=100), dict(local_finish=True, local_rows=10_000)]
 
 
 @pytest.mark.parametrize("change", VARIANTS, ids=str)
