@@ -49,22 +49,26 @@ def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
-#: Ways that a key is split where a join on it is too large to broadcast.
-SALTS = 256
+#: Rows from which on a key counts as heavy where a join on it is too large to broadcast.
+HEAVY = 100_000
 
 
-def looked_up(rows: DataFrame, found: DataFrame, keys: list[str], by: list[str], how: str = "inner", most: int | None = None) -> DataFrame:
+def looked_up(rows: DataFrame, found: DataFrame, keys: list[str], how: str = "inner", weight: str = "rows", most: int = BROADCAST_ROWS) -> DataFrame:
     """rows joined with at most one row of `found` a key, whatever share of the rows a key has.
 
-    found is broadcast if a count proves it small (at most `most` rows); else rows are salted by the columns
-    `by` and found is repeated for every salt, so that a hot key fills many tasks.
+    weight: a column of found that tells how many rows have the key (it is dropped).  found
+    is broadcast if a count proves it small (at most `most` rows).  Else only its heavy
+    keys are, whose number the number of rows bounds; the others are joined by a shuffle.
     """
-    near = small(found) if most is None else small(found, most)
+    near = small(found, most)
     if near is not found:
-        return rows.join(near, keys, how)
-    salted = rows.withColumn("__salt", F.pmod(F.xxhash64(*by), F.lit(SALTS)).cast("int"))
-    each = found.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    return salted.join(each, [*keys, "__salt"], how).drop("__salt")
+        return rows.join(F.broadcast(found.drop(weight)), keys, how)
+    least = HEAVY
+    while small(top := found.where(F.col(weight) > least), most) is top:
+        least *= 10
+    heavy = F.broadcast(top.drop(weight))
+    light = rows.join(F.broadcast(top.select(*keys)), keys, "left_anti").join(found.where(F.col(weight) <= least).drop(weight), keys, how)
+    return light.unionByName(rows.join(heavy, keys))
 
 
 def text_bytes(docs: DataFrame, column: str = "text") -> int:

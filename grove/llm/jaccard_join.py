@@ -8,11 +8,14 @@ a set is sketched for its own band and for the one below, so that linked sets of
 neighbouring bands meet too.  A second sketch, one bit flipped for each shingle, bounds
 the symmetric difference from below by its Hamming distance.
 
-1. Sketch keys are packed to buckets; a bucket gives the documents that share a key.
+1. Sketch keys are packed to buckets.  Of the documents of one batch that share a key
+   only the least goes to the key's bucket, the others are noted beside it; so a key of
+   a third of all documents costs its bucket one entry a batch, not one a document.
 2. Identical sets link by a group-by.  Every other document is verified against the
-   least document that it shares a key with, and components are formed.
-3. Keys that still hold several components give their cross pairs; the Hamming bound
-   discards most, the rest are verified.  So every pair that shares a key is verified,
+   least document of its batch or bucket that it shares a key with, and components are formed.
+3. Keys that still hold several components give their cross pairs, the largest component
+   against the rest and the rest among themselves, in cells of bounded size; the Hamming
+   bound discards most, the others are verified.  So every pair that shares a key is verified,
    or bounded away, or joined already: no link between different components is lost.
 4. Every link lies inside a component.  Documents of equal sets form a class; the classes
    of a component are compared each with each, in cells of bounded size, which gives every
@@ -34,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from grove.llm.common import as_text, small, stored, table, text_bytes
+from grove.llm.common import as_text, looked_up, small, stored, table, text_bytes
 from grove.llm.components import least_reachable
 from grove.llm.repeats import bucket_of, cuts, indices, low_of, numbers, packed_ids, planes, unpacked_ids, unplanes
 from grove.llm.textblock import U64, Block, grams, mix, pieces, whole
@@ -45,6 +48,8 @@ STAGE_SHINGLE, STAGE_PERCENT = 5, 80
 CACHE_BYTES, FLUSH_BYTES, BUCKET_BYTES = 300_000, 12_000_000, 6_000_000
 #: Rows of one cell when a key's documents are compared with each other.
 CELL = 1_000
+#: Pairs of one document that are verified in one part.
+FAN = 500
 #: Shingles of one block of a component, and of one bucket of small components.
 CELL_SHINGLES = 400_000
 #: Numbers of one matrix when texts are compared.
@@ -125,27 +130,40 @@ OUT_SCHEMA = pa.schema([("kind", pa.int32()), *((c, pa.int64()) for c in ("doc_i
 
 
 def sketching(buckets: int, percent: int, shingle: int = SHINGLE):
-    """Kind 0: one row for each document; kind 1: sketch keys packed by bucket."""
+    """Kind 0: one row for each document; kind 1: sketch keys packed by bucket; kind 2: documents of a batch that share a key."""
+
+    def packed(docs: np.ndarray, low: np.ndarray) -> tuple[bytes, bytes, bytes]:
+        names, idx = np.unique(docs, return_inverse=True)
+        return packed_ids(names), planes(idx, 2 if len(names) < 65536 else 4), planes(low)
 
     def flush(ids: list, keys: list, owners: list) -> Iterator[pa.RecordBatch]:
         if not keys:
             return
         ids, key, owner = np.concatenate(ids), np.concatenate(keys), np.concatenate(owners)
-        bucket = bucket_of(key, buckets)
-        o = np.lexsort((low_of(key), bucket))
-        key, owner, bucket = key[o], owner[o], bucket[o]
-        rows = []
-        for a, b in cuts(bucket):
-            docs, idx = np.unique(ids[owner[a:b]], return_inverse=True)
-            rows.append((int(bucket[a]), packed_ids(docs), planes(idx, 2 if len(docs) < 65536 else 4), planes(low_of(key[a:b]))))
+        key = (bucket_of(key, buckets) << 32) | low_of(key)
+        doc = ids[owner]
+        o = np.lexsort((doc, key))
+        key, doc = key[o], doc[o]
+        fresh = np.ones(len(key), bool)
+        fresh[1:] = (key[1:] != key[:-1]) | (doc[1:] != doc[:-1])
+        key, doc = key[fresh], doc[fresh]
+        first = np.concatenate([[True], key[1:] != key[:-1]])
+        lo = np.flatnonzero(first)
+        size = np.diff(np.append(lo, len(key)))
+        rows = [(1, int(key[lo[a]] >> 32), packed(doc[lo[a:b]], key[lo[a:b]] & 0xFFFFFFFF)) for a, b in cuts(key[lo] >> 32)]
+        # all documents of a key that several of this batch hold, with the least as representative
+        many = np.repeat(size > 1, size)
+        if many.any():
+            rep = np.repeat(doc[lo], size)
+            rows.append((2, 0, (planes(doc[many], 8), planes(rep[many], 8), planes(key[many], 8))))
         if rows:
-            to, i, x, v = zip(*rows)
+            kind, to, parts = zip(*rows)
             n = len(rows)
             none = pa.nulls(n, pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array([1] * n, pa.int32()), none, none, none, none, pa.nulls(n, pa.binary()), pa.array(to, pa.int64()), *(pa.array(c, pa.binary()) for c in (i, x, v))], schema=OUT_SCHEMA)
+            yield pa.RecordBatch.from_arrays([pa.array(kind, pa.int32()), none, none, none, none, pa.nulls(n, pa.binary()), pa.array(to, pa.int64()), *(pa.array(c, pa.binary()) for c in zip(*parts))], schema=OUT_SCHEMA)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, keys, owners, size, base, seen = [], [], [], 0, 0, set()
+        ids, keys, owners, size, base, seen = [], [], [], 0, 0, {}
         for rows, block in pieces(batches, "text", CACHE_BYTES):
             hashes, text = shingles(block, shingle)
             n = np.bincount(text, minlength=block.n)
@@ -155,21 +173,22 @@ def sketching(buckets: int, percent: int, shingle: int = SHINGLE):
             h1, h2 = (one[c[1:]] - one[c[:-1]]).view(np.int64), (two[c[1:]] - two[c[:-1]]).view(np.int64)
             none = pa.nulls(block.n, pa.binary())
             yield pa.RecordBatch.from_arrays([pa.array(np.zeros(block.n, np.int32)), rows.column("doc_id"), pa.array(n, pa.int64()), pa.array(h1), pa.array(h2), pa.array(parity_bits(block, hashes, text), pa.binary()), pa.nulls(block.n, pa.int64()), none, none, none], schema=OUT_SCHEMA)
-            # of identical sets in this batch one is enough; a null id meets nothing
+            # of identical sets in this batch one is enough, under the least id; a null id meets nothing
             usable = rows.column("doc_id").is_valid().to_numpy(zero_copy_only=False)
+            own = numbers(rows.column("doc_id")).copy()
+            ids.append(own)
             for i in np.flatnonzero(usable & (n > 0)).tolist():
-                mark = (h1[i], h2[i])
-                usable[i] = mark not in seen
-                seen.add(mark)
+                held, at = seen.setdefault((h1[i], h2[i]), (own, i))
+                usable[i] = held is own and at == i
+                held[at] = min(held[at], own[i])
             key, owner = sketched(block, hashes, text, percent)
             keep = usable[owner]
-            ids.append(numbers(rows.column("doc_id")))
             keys.append(key[keep])
             owners.append(owner[keep] + base)
             size, base = size + len(block.buf), base + block.n
             if size >= FLUSH_BYTES:
                 yield from flush(ids, keys, owners)
-                ids, keys, owners, size, base, seen = [], [], [], 0, 0, set()
+                ids, keys, owners, size, base, seen = [], [], [], 0, 0, {}
         yield from flush(ids, keys, owners)
 
     return run
@@ -194,6 +213,14 @@ def meeting(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
     return pa.table({"key": pa.array((low + (key[0].as_py() << 32))[many]), "doc": pa.array(ids[many]), "rep": pa.array(np.repeat(ids[lo], size)[many])})
 
 
+def met_nearby(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of kind 2 as key, doc, rep."""
+    for batch in batches:
+        for i in range(batch.num_rows):
+            doc, rep, key = (unplanes(batch.column(c)[i].as_py(), 8) for c in ("ids", "idx", "vals"))
+            yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(doc), pa.array(rep)], names=["key", "doc", "rep"])
+
+
 def hamming_bound(a: bytes, b: bytes) -> int:
     """Hamming distance of two parity sketches, the wider folded to the narrower."""
     x, y = np.frombuffer(a, np.uint64), np.frombuffer(b, np.uint64)
@@ -255,9 +282,13 @@ def verified(pairs: DataFrame, texts: DataFrame, percent: int, size: int = SHING
 
     ids = small(pairs.select(F.col("a").alias("doc_id")).unionAll(pairs.select(F.col("b").alias("doc_id"))).distinct())
     held = texts.join(ids, "doc_id", "left_semi")
-    left = held.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a"))
+    # a document of many pairs meets them in parts of FAN, with its text once for each
+    fans = stored(pairs.groupBy("a").agg(F.count("*").alias("rows")).where(F.col("rows") > FAN).withColumn("parts", F.ceil(F.col("rows") / FAN).cast("int")))
+    part = F.pmod(F.xxhash64("b"), F.coalesce("parts", F.lit(1))).cast("int")
     right = held.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b"))
-    return pairs.join(right, "b").join(left, "a").select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long").distinct()
+    dealt = looked_up(pairs, fans, ["a"], "left").withColumn("part", part).drop("parts").join(right, "b")
+    left = looked_up(held.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), fans, ["a"], "left").withColumn("part", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1))).drop("parts")
+    return dealt.join(left, ["a", "part"]).select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long").distinct()
 
 
 def shared(code_a: np.ndarray, text_a: np.ndarray, n_a: int, code_b: np.ndarray, text_b: np.ndarray, n_b: int) -> np.ndarray:
@@ -335,9 +366,10 @@ def classes(sets: DataFrame, components: DataFrame) -> DataFrame:
     known = sets.where("n > 0 and doc_id is not null").select("doc_id", "n", "h1", "h2").distinct()
     own = known.groupBy("doc_id").agg(F.count("*").alias("sets"), F.sum("n").alias("n"), F.min("h1").alias("h1"), F.min("h2").alias("h2"))
     plain = own.where("sets = 1").select("doc_id", "n", "h1", "h2")
-    alike = plain.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("class"), F.count("*").alias("members"))
+    alike = stored(plain.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("class"), F.count("*").alias("members")).where("members > 1"))
     several = own.where("sets > 1").select("doc_id", F.col("doc_id").alias("class"), F.lit(1).cast("long").alias("members"), "n")
-    named = plain.join(alike, ["n", "h1", "h2"]).select("doc_id", "class", "members", "n").unionAll(several)
+    shared_ = looked_up(plain, alike.withColumn("rows", F.col("members")), ["n", "h1", "h2"], "left")
+    named = shared_.select("doc_id", F.coalesce("class", "doc_id").alias("class"), F.coalesce("members", F.lit(1).cast("long")).alias("members"), "n").unionAll(several)
     return named.join(components.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
 
 
@@ -365,23 +397,45 @@ def joined(docs: DataFrame, percent: int, id_column: str, text_column: str, size
     out = stored(texts.mapInArrow(sketching(buckets, percent, size), OUT))
     sets = out.where("kind = 0").select("doc_id", "n", "h1", "h2", "bits")
     known = sets.where("n > 0 and doc_id is not null")
-    same = known.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("a"))
-    exact = known.select("doc_id", "n", "h1", "h2").join(same.where("a is not null"), ["n", "h1", "h2"]).where("doc_id <> a").select("a", F.col("doc_id").alias("b"))
+    # only sets that several documents have are looked up, so that copies of a third of all rows fill no single task
+    same = stored(known.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("a"), F.count("*").alias("rows")).where("rows > 1"))
+    exact = looked_up(known.select("doc_id", "n", "h1", "h2"), same, ["n", "h1", "h2"]).where("doc_id <> a").select("a", F.col("doc_id").alias("b")).distinct()
+    # a copy has its class's component; only ids of several texts, which may lie in several classes, join the graph for it
+    several = stored(known.select("doc_id", "n", "h1", "h2").distinct().groupBy("doc_id").agg(F.count("*").alias("sets")).where("sets > 1").select(F.col("doc_id").alias("b")))
+    exact = stored(exact)
+    bridges = exact.join(small(several), "b", "left_semi").select("a", "b")
+    copies = exact.join(small(several), "b", "left_anti").select("a", "b")
     met = stored(out.where("kind = 1").select("to", "ids", "idx", "vals").groupBy("to").applyInArrow(meeting, "key long, doc long, rep long"))
+    # the least of a batch has the least of all batches as representative, and so have the others of its batch
+    near = out.where("kind = 2").select("ids", "idx", "vals").mapInArrow(met_nearby, "key long, doc long, rep long")
+    over = met.select("key", F.col("doc").alias("rep"), F.col("rep").alias("top"))
+    near = near.join(over, ["key", "rep"], "left").select("key", "doc", F.coalesce("top", "rep").alias("rep"))
+    # a copy shares every key of its class's least document, which stands for it
+    met = stored(near.unionAll(met.select("key", "doc", "rep")).join(small(copies.select(F.col("b").alias("doc"))), "doc", "left_anti").select("key", "doc", "rep"))
     stars = stored(met.where("doc <> rep").groupBy("doc").agg(F.min("rep").alias("a")).select("a", F.col("doc").alias("b")))
-    links = stored(exact.unionAll(verified(stars, texts, percent, size)))
+    links = stored(bridges.unionAll(verified(stars, texts, percent, size)))
     parts = least_reachable(links)
     # keys that hold more than one component
     labelled = met.select("key", "doc").join(parts.withColumnRenamed("node", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-    split = labelled.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).where("lo <> hi").select("key", F.ceil(F.col("size") / CELL).cast("int").alias("blocks"))
-    open_ = stored(labelled.join(split, "key"))
+    sizes = labelled.groupBy("key", "component").agg(F.count("*").alias("size"))
+    split = sizes.groupBy("key").agg(F.count("*").alias("components"), F.sum("size").alias("size"), F.max(F.struct("size", "component")).alias("top")).where("components > 1")
+    split = stored(split.select("key", F.col("top.component").alias("main"), F.ceil(F.col("top.size") / CELL).cast("int").alias("blocks"), F.ceil((F.col("size") - F.col("top.size")) / CELL).cast("int").alias("rest"), F.col("size").alias("rows")))
+    open_ = stored(looked_up(labelled, split, ["key"]).dropDuplicates(["key", "doc"]))
     # of a doc_id that repeats, every different text is compared
     info = sets.groupBy("doc_id", "h1", "h2").agg(F.first("n").alias("n"), F.first("bits").alias("bits")).drop("h1", "h2").withColumnRenamed("doc_id", "doc")
-    own = open_.join(info, "doc").withColumn("own", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
-    cells = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("key", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "doc", "component", "n", "bits", F.when(F.col("own") <= F.col("other"), 0).otherwise(1).alias("side"))
+    in_main = F.col("component") == F.col("main")
+    own = open_.join(info, "doc").withColumn("own", F.pmod(F.xxhash64("doc"), F.when(in_main, F.col("blocks")).otherwise(F.col("rest"))).cast("int"))
+    # blocks of the largest component have negative numbers and meet those of the rest only
+    spots = F.when(in_main, F.transform(F.sequence(F.lit(0), F.col("rest") - 1), lambda i: F.struct((-1 - F.col("own")).alias("x"), i.alias("y"), F.lit(0).alias("side"))))
+    spots = spots.otherwise(F.concat(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda i: F.struct((-1 - i).alias("x"), F.col("own").alias("y"), F.lit(1).alias("side"))), F.transform(F.sequence(F.lit(0), F.col("rest") - 1), lambda i: F.struct(F.least("own", i).alias("x"), F.greatest("own", i).alias("y"), F.when(F.col("own") <= i, 0).otherwise(1).alias("side")))))
+    cells = own.withColumn("spot", F.explode(spots)).select("key", "spot.x", "spot.y", "doc", "component", "n", "bits", "spot.side")
     cross = stored(cells.groupBy("key", "x", "y").applyInArrow(crossing(percent), "a long, b long").distinct())
     late = verified(cross, texts, percent, size)
-    return texts, sets, least_reachable(stored(links.unionAll(late)))
+    found = least_reachable(stored(links.unionAll(late)))
+    # classes with copies, by their least document
+    heads = copies.groupBy("a").agg(F.count("*").alias("rows")).join(found.withColumnRenamed("node", "a"), "a", "left").select("a", "rows", F.coalesce("component", "a").alias("component"))
+    of_copies = looked_up(copies, stored(heads), ["a"]).select(F.col("b").alias("node"), "component")
+    return texts, sets, found.select("node", "component").unionAll(of_copies)
 
 
 def linked(docs: DataFrame, percent: int = PERCENT, id_column: str = "doc_id", text_column: str = "text", size: int = SHINGLE) -> tuple[DataFrame, DataFrame]:
@@ -401,6 +455,19 @@ def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linked(table(spark, sf_dir, "documents"))[0]
 
 
+ORACLE_SQL = f"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+s AS MATERIALIZED (SELECT DISTINCT doc_id, md5(g) AS h FROM (SELECT doc_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < {SHINGLE} THEN [array_to_string(w, ' ')] ELSE [array_to_string(w[i:i + {SHINGLE - 1}], ' ') FOR i IN range(1, len(w) - {SHINGLE - 2})] END) AS g FROM d)),
+c AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS k FROM s a JOIN s b ON a.h = b.h AND a.doc_id < b.doc_id GROUP BY 1, 2),
+l AS (SELECT x, y FROM p JOIN c cx ON cx.doc_id = x JOIN c cy ON cy.doc_id = y WHERE 100 * k >= {PERCENT} * (cx.n + cy.n - k)),
+e AS MATERIALIZED (SELECT x, y FROM l UNION ALL SELECT y, x FROM l),
+r(doc, other) AS (SELECT x, y FROM e UNION SELECT r.doc, e.y FROM r JOIN e ON r.other = e.x)
+SELECT doc_id, coalesce(n, 0)::BIGINT AS n_shingles, least(doc_id, coalesce(root, doc_id))::BIGINT AS component_id, coalesce(links, 0)::BIGINT AS n_links
+FROM d LEFT JOIN c USING (doc_id) LEFT JOIN (SELECT doc AS doc_id, min(other) AS root FROM r GROUP BY doc) USING (doc_id) LEFT JOIN (SELECT x AS doc_id, count(*) AS links FROM e GROUP BY x) USING (doc_id)
+"""
+
+
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: of each component, by five-word shingles, the document with the least id stays."""
     components = joined(docs, STAGE_PERCENT, "doc_id", "text", STAGE_SHINGLE)[2]

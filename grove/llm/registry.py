@@ -19,6 +19,9 @@ QUERIES = {
 
 ORACLES = {
     "op1_substring_dedup": substring_dedup.ORACLE_SQL,
+    "op2_suffix_dedup": suffix_dedup.ORACLE_SQL,
+    "op3_media_columns": media.ORACLE_SQL,
+    "op7_jaccard_join": jaccard_join.ORACLE_SQL,
     "op9_url_filters": url_filters.ORACLE_SQL,
     "op10_source_mixing": mixing.ORACLE_SQL,
 }

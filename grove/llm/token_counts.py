@@ -127,8 +127,8 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents arrive with a word count and a byte-pair estimate; exact copies are deleted and inserted again; estimates are revised; a batch is replayed.  Totals cover all documents."""
     counts = stored(counted(table(spark, sf_dir, "documents")).withColumn("n_guess", F.ceil(F.col("n_bytes") / 4).cast("long")))
     # only digests that several rows share are looked up, so that a text of a third of all rows fills no single task
-    several = stored(counts.groupBy("digest").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows")).where("rows > 1").drop("rows"))
-    marked = stored(looked_up(counts, several, ["digest"], ["doc_id"], "left", 250_000).withColumn("copy", F.coalesce(F.col("doc_id") > F.col("least"), F.lit(False))).drop("digest", "least"))
+    several = stored(counts.groupBy("digest").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows")).where("rows > 1"))
+    marked = stored(looked_up(counts, several, ["digest"], "left", most=250_000).withColumn("copy", F.coalesce(F.col("doc_id") > F.col("least"), F.lit(False))).drop("digest", "least"))
     copies = marked.where("copy")
     ledger = Rollup(spark, scratch(spark))
     ledger.commit("0-arrive", inserts(marked, WORDS, "n_words").unionByName(inserts(marked, BYTE_PAIRS, "n_guess")))

@@ -297,12 +297,23 @@ def test_giant_documents_by_the_scan(spark, docs, rows, empty):
 def test_max_plus_product():
     rng = np.random.default_rng(2)
     mats = [rng.integers(-9, 9, (4, 4)).astype(float) for _ in range(7)]
-    states = piece_encoding.boundary_states(mats)
-    assert states[0] == states[-1] == 0
-    total = mats[0]
-    for m in mats[1:]:
-        total = piece_encoding.combine(total, m)
-    assert sum(m[a, b] for m, a, b in zip(mats, states, states[1:])) == total[0, 0]
+    found = piece_encoding.entry_scores(mats)
+    total = np.array([0.0, -np.inf, -np.inf, -np.inf])
+    for m, v in zip(mats, found):
+        assert (v - v.max()).tolist() == (total - total.max()).tolist()
+        total = (total[:, None] + m).max(axis=0)
+    assert piece_encoding.chained([np.array([1, 0]), np.array([1, 1]), np.array([0, 1])]) == [0, 1, 0, 0]
+
+
+@pytest.mark.parametrize("chunk", [97, 128, 512, 4096])
+def test_tokens_do_not_depend_on_the_chunk_size(spark, docs, chunk):
+    rng = random.Random(chunk)
+    odd = ["ab" * 900, "a" * 1500, "aab" * 700, "日本日本" * 200, "".join(rng.choice("ab") for _ in range(2500)), "".join(rng.choice("the en") for _ in range(4000)), "  " * 500 + "x", "é" * 97 * 3]
+    real = table(spark, "/root/testdata/sf0.001", "documents").select("doc_id", "text")
+    frame = real.unionAll(spark.createDataFrame([(10**6 + i, t) for i, t in enumerate(odd * 2)], "doc_id long, text string")).unionAll(docs.select("doc_id", "text"))
+    whole = sorted((str(r["doc_id"]), r["ids"]) for r in piece_encoding.encoded(frame, chunk_bytes=1 << 30).collect())
+    cut = sorted((str(r["doc_id"]), r["ids"]) for r in piece_encoding.encoded(frame, chunk_bytes=chunk).collect())
+    assert cut == whole
 
 
 def shingle_sets(rows) -> dict[int, frozenset]:
@@ -399,15 +410,12 @@ def test_rollups(spark, docs, rows):
 def test_rollup_query_by_brute_force(spark):
     docs = table(spark, SF, "documents").collect()
     encode = token_counts.byte_pair_encoder(token_counts.RANKS).encode_ordinary
-    first, want = {}, collections.defaultdict(lambda: [0, 0])
-    for r in docs:
-        first[r["text"]] = min(first.get(r["text"], r["doc_id"]), r["doc_id"])
+    want = collections.defaultdict(lambda: [0, 0])
     for r in docs:
         for version, n in (("words-1", len(WORD.findall(r["text"]))), ("byte-bpe-50k", len(encode(r["text"])))):
             cell = want[r["source"], r["lang"], version]
-            if first[r["text"]] == r["doc_id"]:
-                cell[0] += 1
-                cell[1] += n
+            cell[0] += 1
+            cell[1] += n
     got = {(r["source"], r["lang"], r["version"]): [r["n_docs"], r["n_tokens"]] for r in token_counts.op8_token_counts(spark, SF).collect()}
     assert got == dict(want)
 
@@ -492,9 +500,9 @@ def test_pipeline_stages_by_brute_force(spark):
     long_good = [r["doc_id"] for r in docs.collect() if labels.get(r["doc_id"]) == 1 and len(WORD.findall(r["text"])) >= 50]
     assert sum(i not in kept for i in long_good) <= 0.02 * len(long_good)
     unique = corpus_pipeline.STAGES[1][1](spark, ok, sf)
-    sets = shingle_sets(sorted(kept.items()))
+    sets = shingle_sets_of(sorted(kept.items()), 5)
     left = {r["doc_id"] for r in unique.collect()}
-    linked = lambda a, b: sets[a] and 100 * len(sets[a] & sets[b]) >= 90 * len(sets[a] | sets[b])
+    linked = lambda a, b: sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])
     assert not any(linked(a, b) for a in left for b in left if a < b)
     assert all(any(linked(a, b) for b in sets if b != a) for a in sets if a not in left)
 
@@ -620,3 +628,126 @@ def test_media_store_is_written_once_a_digest(spark, monkeypatch):
     for r in got:
         raw = text[r["doc_id"]]
         assert r["payload_sha256"] == hashlib.sha256(raw + bytes(-len(raw) % 64 or (0 if raw else 64))).hexdigest()
+
+
+def plain_leader(examples: list[tuple[dict, int]], epochs: int) -> dict:
+    """Follow-the-regularised-leader, one coordinate at a time in plain Python."""
+    q = quality_classifier
+    z, n = collections.defaultdict(float), collections.defaultdict(float)
+
+    def weight(i):
+        if abs(z[i]) <= q.L1:
+            return 0.0
+        return (math.copysign(q.L1, z[i]) - z[i]) / ((q.BETA + math.sqrt(n[i])) / q.ALPHA + q.L2)
+
+    for _ in range(epochs):
+        for x, y in examples:
+            w = {i: weight(i) for i in x}
+            p = 1 / (1 + math.exp(-sum(w[i] * v for i, v in x.items())))
+            for i, v in x.items():
+                g = (p - y) * v
+                z[i] += g - (math.sqrt(n[i] + g * g) - math.sqrt(n[i])) / q.ALPHA * w[i]
+                n[i] += g * g
+    return {i: weight(i) for i in list(z)}
+
+
+def test_leader_by_a_plain_loop():
+    rng = np.random.default_rng(6)
+    examples = []
+    for k in range(40):
+        at = np.append(np.sort(rng.choice(60, 12, replace=False)), 1 << 6)
+        examples.append((at, np.append(rng.random(12), 1.0), k % 2))
+    found = quality_classifier.follow_leader(examples, bits=6, epochs=3)
+    want = plain_leader([(dict(zip(at.tolist(), x.tolist())), y) for at, x, y in examples], 3)
+    assert found == pytest.approx([want.get(i, 0.0) for i in range(65)]) and np.abs(found).max() > 0.01
+
+
+def test_classifier_features_by_a_plain_count():
+    """Every distinct n-gram of one to three words has one bucket, weighed by 1 + ln of its count, at unit length."""
+    rng = random.Random(2)
+    samples = ["", "one", "One one", "a b a b a b", " ".join(rng.choice("abc") + rng.choice("xyz") for _ in range(300))]
+    block = Block.of(pa.array(samples))
+    text, bucket, weight = quality_classifier.features(block, bits=40)
+    lower = [[w.lower() for w in WORD.findall(t)] for t in samples]
+    for i, w in enumerate(lower):
+        count = collections.Counter(tuple(w[k : k + n]) for n in (1, 2, 3) for k in range(len(w) - n + 1))
+        raw = sorted(1 + math.log(c) for c in count.values())
+        length = math.sqrt(sum(v * v for v in raw))
+        assert sorted(weight[text == i].tolist()) == pytest.approx([v / length for v in raw])
+        assert len(set(bucket[text == i].tolist())) == len(count)
+
+
+def test_classifier_ignores_clashing_columns(spark, docs):
+    """Only doc_id and text are read: score, n and row of the input change nothing."""
+    rng = np.random.default_rng(1)
+    weights = rng.normal(size=(1 << quality_classifier.BITS) + 1)
+    full = sorted((str(r["doc_id"]), r["score"]) for r in quality_classifier.scored(docs, weights).collect())
+    assert full == sorted((str(r["doc_id"]), r["score"]) for r in quality_classifier.scored(docs.select("doc_id", "text"), weights).collect())
+    labels = spark.createDataFrame([(1, 1, 9.0), (1, 0, 9.0), (2, None, 9.0), (None, 1, 9.0), (10**9, 1, 9.0)], "doc_id long, quality int, score double")
+    assert quality_classifier.train(docs, labels).shape == ((1 << quality_classifier.BITS) + 1,)
+
+
+def test_of_two_writers_of_a_batch_one_commits(spark):
+    ledger = token_counts.Rollup(spark, token_counts.scratch(spark))
+    rows = spark.createDataFrame([("s", "en", "v", 1, 5)], "source string, lang string, version string, n_docs long, n_tokens long")
+    late = f"{ledger.path}/_staged-late"
+    rows.write.parquet(late)
+    assert ledger.commit("b", rows)
+    assert not ledger._moved(ledger._at(late), ledger._at(f"{ledger.path}/batch=b"))
+    assert [tuple(r) for r in ledger.totals().collect()] == [("s", "en", "v", 1, 5)] and ledger.batches() == ["b"]
+
+
+@pytest.mark.parametrize("most", [10**6, 1])
+def test_lookups_by_broadcast_and_by_weight_agree(spark, monkeypatch, most):
+    from grove.llm import common
+
+    monkeypatch.setattr(common, "HEAVY", 100)
+    rows = spark.range(900).selectExpr("if(id < 600, 0, id % 5) k", "id d")
+    found = spark.createDataFrame([(0, "zero", 660), (3, "three", 60), (9, "none", 0)], "k long, v string, rows long")
+    got = common.looked_up(rows, found, ["k"], "left", most=most)
+    assert got.columns == ["k", "d", "v"]
+    assert got.count() == 900 and got.where("v is null").count() == 180 and got.where("(k = 0) <> (v = 'zero')").count() == 0
+    assert common.looked_up(rows, found, ["k"], most=most).count() == 720
+
+
+def test_components_beyond_a_broadcast(spark, monkeypatch):
+    from grove.llm import common, components
+
+    monkeypatch.setattr(components, "BROADCAST_ROWS", 3)
+    monkeypatch.setattr(common.looked_up, "__defaults__", ("inner", "rows", 3))
+    monkeypatch.setattr(common, "HEAVY", 5)
+    links = spark.createDataFrame([(i, i + 1) for i in range(20)] + [(100, 100 + i) for i in range(1, 30)] + [(500, 501)], "a long, b long")
+    got = {r["node"]: r["component"] for r in least_reachable(links).collect()}
+    assert got == {i: 0 for i in range(21)} | {100 + i: 100 for i in range(30)} | {500: 500, 501: 500}
+
+
+@pytest.mark.parametrize("fan_in", [1, 3])
+def test_runs_that_meet_in_two_levels(spark, docs, rows, monkeypatch, fan_in):
+    from grove.llm import repeats
+
+    monkeypatch.setattr(repeats, "GROUP_BYTES", 4_000)
+    monkeypatch.setattr(repeats, "RUN_BYTES", 20_000)
+    monkeypatch.setattr(repeats, "FAN_IN", fan_in)
+    more = [(5000 + i, rows[27][1] + f" own{i}") for i in range(30)]
+    frame = docs.select("doc_id", "text").unionAll(spark.createDataFrame(more, "doc_id long, text string"))
+    every = [(r[0], r[1]) for r in rows] + more
+    found = by_id(suffix_dedup.byte_removals(frame))
+    gone = windows_held({i: list((t or "").encode()) for i, t in every}, 50)
+    assert {i: r["n_removed"] for i, r in found.items()} == {i: sum(g) for i, g in gone.items()}
+    found = by_id(substring_dedup.word_removals(frame))
+    gone = windows_held({i: WORD.findall(t or "") for i, t in every}, 50)
+    assert {i: r["n_removed"] for i, r in found.items()} == {i: sum(g) for i, g in gone.items()}
+
+
+def test_mixing_narrows_to_the_same_prefix(spark, docs, monkeypatch):
+    assert [mixing.steps_for(n) for n in (0, 10**4, 10**6, 10**10)] == [1, 1, 2, 5]
+    want = sorted(map(str, mixing.mixed(docs).collect()))
+    for last in (1, 4):  # more narrowing steps
+        monkeypatch.setattr(mixing, "LAST_ROWS", last)
+        assert sorted(map(str, mixing.mixed(docs).collect())) == want
+
+
+def test_mixing_stage_keeps_columns_that_clash(spark, docs):
+    odd = docs.withColumnRenamed("key", "__row_key").withColumnRenamed("row", "n_tokens").withColumnRenamed("g", "domain")
+    kept = mixing.mixing_stage(spark, odd, SF)
+    assert kept.columns == odd.columns and kept.where("__row_key <> 'k' or n_tokens <> 'r' or domain <> 7").count() == 0
