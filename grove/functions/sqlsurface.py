@@ -59,6 +59,21 @@ class TreePaths:
         yield from Model.from_json(text).rules()
 
 
+CANDIDATES = T.StructType([T.StructField("pos", T.LongType()), T.StructField("l_n", T.LongType()), T.StructField("gain", T.DoubleType())])
+
+
+@F.udtf(returnType=CANDIDATES)
+class SplitCandidates:
+    """split_candidates(counts, sums): the gain of a cut after each cell of an attribute but the last."""
+
+    def eval(self, counts: list, sums: list):
+        n, s, ln, ls = sum(counts), sum(sums), 0, 0
+        for pos, (k, t) in enumerate(zip(counts[:-1], sums[:-1]), 1):
+            ln, ls = ln + k, ls + t
+            if 0 < ln < n:
+                yield pos, ln, ls * ls / ln + (s - ls) * (s - ls) / (n - ln) - s * s / n
+
+
 @F.pandas_udf(T.DoubleType())
 def variance_gain(y: pd.Series, left: pd.Series) -> float:
     """Aggregate: gain of the split that a boolean column describes."""

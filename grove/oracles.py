@@ -225,6 +225,12 @@ ORACLES |= {
     "url_fingerprints": "SELECT count(DISTINCT url) AS urls, count(DISTINCT url) AS fingerprints, 0::BIGINT AS collisions FROM pages",
 }
 
+ORACLES |= {
+    "split_two_values": f"WITH v AS (SELECT * FROM (VALUES (1.0, 0), (1.0, 0), (2.0, 1), (2.0, 1)) t(x, y)), {along('v', 'x')} SELECT cut::DOUBLE AS cut, l_n::BIGINT AS l_n, l_s::BIGINT AS l_s, n::BIGINT AS n, round({gain('n', 's', 'l_n', 'l_s')}, 6) AS gain FROM e",
+    "udtf_candidates": f"WITH c AS (SELECT p_brand, p_size, count(*) AS k, sum(p_partkey) AS t FROM part GROUP BY 1, 2), w AS (SELECT p_brand, row_number() OVER o AS pos, sum(k) OVER o AS l_n, sum(t) OVER o AS l_s, sum(k) OVER b AS n, sum(t) OVER b AS s FROM c WINDOW b AS (PARTITION BY p_brand), o AS (PARTITION BY p_brand ORDER BY p_size)) SELECT p_brand, pos, l_n::BIGINT AS l_n, round({gain('n', 's', 'l_n', 'l_s')} / 1e3, 3) AS gain FROM w WHERE l_n < n",
+    "stream_late_rows": ORACLES["stream_tumbling_clicks"],
+}
+
 
 def all_oracles() -> dict[str, str]:
     from grove.oracles_trees import TREES

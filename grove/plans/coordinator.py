@@ -46,6 +46,7 @@ class Grower:
         self.pass_id = max((n.pass_id for n in self.model.nodes.values()), default=0)
         self.kind = "bigint" if scaled else dict(self.rows.dtypes)[target]
         self.binary = prepared.spec.task == "binary" and not scaled
+        self.shift = 0  # taken from every target where its mean is large beside its spread: gains are the same, but not lost in rounding
         self.fail = dict(fail or {})
         self.ready: deque[Future] = deque()
         self.live = Live(self.spark, self.params.monitor_dir) if self.params.monitor_dir else None
@@ -60,7 +61,16 @@ class Grower:
         return by_budget if self.params.frontier_cap is None else min(self.params.frontier_cap, by_budget)
 
     def y(self) -> Column:
-        return F.round(F.col(self.target) * SCALE).cast("long") if self.scaled else F.col(self.target)
+        y = F.round(F.col(self.target) * SCALE).cast("long") if self.scaled else F.col(self.target)
+        return (y - F.lit(self.shift)).cast(self.kind if self.kind != "wide" else "bigint") if self.shift else y
+
+    def center(self, sizes: dict[int, tuple]) -> None:
+        n, mean, lo, hi = max(sizes.values(), default=(0, 0.0, 0.0, 0.0))
+        if n and not self.binary and max(abs(lo), abs(hi)) > 1000 * (hi - lo):
+            near = float(f"{mean * self.unit():.6g}")
+            self.shift = int(near) if self.whole() else near
+            if self.kind in scanpass.EXACT:
+                self.kind = "bigint"
 
     def unit(self) -> float:
         return SCALE if self.scaled else 1.0
@@ -214,7 +224,7 @@ class Grower:
             sides = ((int(r["l_n"]), r["l_s"], r["l_lo"], r["l_hi"]), (int(r["n"]) - int(r["l_n"]), r["s"] - r["l_s"], r["r_lo"], r["r_hi"]))
             for i, (n, s, lo, hi) in enumerate(sides):
                 child = 2 * node.node_id + i
-                new = Node(node.tree_id, child, n, float(s) / n / u, classify(n, child.bit_length() - 1, self.limits(), bool(lo == hi)), pass_id=pass_id)
+                new = Node(node.tree_id, child, n, (float(s) / n + self.shift) / u, classify(n, child.bit_length() - 1, self.limits(), bool(lo == hi)), pass_id=pass_id)
                 self.model.add(new)
                 self.queues.put(new)
 
@@ -229,7 +239,7 @@ class Grower:
     def apply_subtrees(self, found: list, pass_id: int) -> None:
         for r in found:
             codes = [int(c) for c in r["left_codes"]] if r["left_codes"] is not None else None
-            node = Node(r["tree_id"], r["node_id"], r["n"], r["prediction"], r["state"], r["attr"], None, None, r["cut"], r["cut_bin"], codes, None, r["gain"], pass_id)
+            node = Node(r["tree_id"], r["node_id"], r["n"], r["prediction"] + self.shift / self.unit(), r["state"], r["attr"], None, None, r["cut"], r["cut_bin"], codes, None, r["gain"], pass_id)
             if node.state == SPLIT:
                 self.name(node)
                 if node.kind != ORDERED:
@@ -242,6 +252,7 @@ class Grower:
         """Queues the roots of new trees.  sizes: what root_sizes would give, if it is known."""
         sizes = sizes or self.root_sizes(trees)
         self.trees = sorted({*self.trees, *trees})
+        self.center(sizes)
         if self.kind in scanpass.EXACT and any(n * max(abs(lo), abs(hi)) * self.unit() >= 1 << 62 for n, _, lo, hi in sizes.values() if n):
             self.kind = "wide"
         for t in trees:
@@ -349,4 +360,6 @@ def resume(prepared: Prepared, params: GrowParams, trees: list[int] | None = Non
     grower = Grower(prepared, params, model)
     if model is None:
         grower.start(trees or [1])
+    elif grower.trees:
+        grower.center(grower.root_sizes(grower.trees))
     return grower.run()

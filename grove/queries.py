@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from grove.functions.fingerprints import collisions, fingerprint
 from grove.functions.moments import IMPURITIES, gain, minus, moments
 from grove.functions.sampling import in_sample, split_of
-from grove.functions.sqlsurface import TreePaths, register, register_gain, variance_gain
+from grove.functions.sqlsurface import SplitCandidates, TreePaths, register, register_gain, variance_gain
 from grove.operators import features as X
 from grove.operators import metrics as M
 from grove.operators.evaluate import error_curve, holdout, smoothed
@@ -165,6 +165,13 @@ def split_exact_ordered(spark, sf_dir):
     return out.orderBy(F.desc("gain"), "cut").limit(1).select(r6(F.col("cut"), "cut"), "l_n", "n", r6(F.col("gain"), "gain"))
 
 
+@query
+def split_two_values(spark, sf_dir):
+    """Four records, two values: one cut."""
+    rows = spark.createDataFrame([(1, 1.0, 0), (2, 1.0, 0), (3, 2.0, 1), (4, 2.0, 1)], "record_id long, x double, y int")
+    return exact_ordered(one_node(rows), ["tree_id"], "x", "y").select("cut", "l_n", "l_s", "n", r6(F.col("gain"), "gain"))
+
+
 @query
 def split_theta_bruteforce(spark, sf_dir):
     """All cuts of part sizes by a self join: the method without sorting, for few distinct values."""
@@ -816,6 +823,14 @@ def sql_gain_function(spark, sf_dir):
     return p.crossJoin(F.broadcast(total)).selectExpr("p_type", "round(split_gain(double(tn), double(ts), double(n), double(s)), 6) AS gain")
 
 
+@query
+def udtf_candidates(spark, sf_dir):
+    """Every cut of the part sizes, by a table function over arrays of statistics."""
+    p = table(spark, sf_dir, "part").groupBy("p_brand", "p_size").agg(F.count("*").alias("k"), F.sum("p_partkey").alias("t"))
+    cells = p.groupBy("p_brand").agg(F.array_sort(F.collect_list(F.struct("p_size", "k", "t"))).alias("c")).select("p_brand", F.col("c.k").alias("ks"), F.col("c.t").alias("ts"))
+    return cells.lateralJoin(SplitCandidates(F.col("ks").outer(), F.col("ts").outer())).select("p_brand", "pos", "l_n", F.round(F.col("gain") / 1e3, 3).alias("gain"))
+
+
 @query
 def udaf_variance_gain(spark, sf_dir):
     d = table(spark, sf_dir, "part")
@@ -960,37 +975,44 @@ def unpivot_numeric(spark, sf_dir):
 
 @query
 def stream_tumbling_clicks(spark, sf_dir):
-    out = S.drain(S.tumbling_clicks(S.events(spark, sf_dir)), "grove_tumbling", "complete")
+    out = S.drain(S.tumbling_clicks(S.replayed(spark, sf_dir)), "grove_tumbling", "complete")
     return out.select(F.col("start").cast("timestamp_ntz").alias("start"), "clicks", "n")
 
 
 @query
 def stream_sliding_value(spark, sf_dir):
-    out = S.drain(S.sliding_value(S.events(spark, sf_dir)), "grove_sliding", "complete")
+    out = S.drain(S.sliding_value(S.replayed(spark, sf_dir)), "grove_sliding", "complete")
     return out.select(F.col("start").cast("timestamp_ntz").alias("start"), "n", F.round("total", 2).alias("total"))
 
 
 @query
 def stream_session_users(spark, sf_dir):
-    out = S.drain(S.user_sessions(S.events(spark, sf_dir)), "grove_sessions", "complete")
+    out = S.drain(S.user_sessions(S.replayed(spark, sf_dir)), "grove_sessions", "complete")
     return out.groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"), F.sum("clicks").alias("clicks"))
 
 
 @query
 def stream_dedupe(spark, sf_dir):
-    e = S.events(spark, sf_dir)
+    e = S.replayed(spark, sf_dir)
     twice = e.withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2))))
     return S.drain(S.deduplicated(twice).groupBy("event_type").agg(F.count("*").alias("n")), "grove_dedupe", "complete")
 
 
 @query
 def stream_click_return(spark, sf_dir):
-    return S.drain(S.click_returns(S.events(spark, sf_dir), "12 hours"), "grove_returns")
+    return S.drain(S.click_returns(S.replayed(spark, sf_dir), "12 hours"), "grove_returns")
 
 
 @query
 def stream_bounce_state(spark, sf_dir):
-    return S.drain(S.bounce_state(S.events(spark, sf_dir)), "grove_bounce", "update").groupBy("user_id").agg(F.max("clicks").alias("clicks"), F.max("bounced").alias("bounced"))
+    return S.drain(S.bounce_state(S.replayed(spark, sf_dir), 24 * 3650), "grove_bounce", "update").groupBy("user_id").agg(F.max("clicks").alias("clicks"), F.max("bounced").alias("bounced"))
+
+
+@query
+def stream_late_rows(spark, sf_dir):
+    """Days counted batch by batch; the oldest third of the events comes once more at the end, behind the watermark, and is dropped."""
+    out = S.drain(S.tumbling_clicks(S.replayed(spark, sf_dir, late=True)), "grove_late", "update")
+    return out.groupBy(F.col("start").cast("timestamp_ntz").alias("start")).agg(F.max("clicks").alias("clicks"), F.max("n").alias("n"))
 
 
 @query
@@ -1003,7 +1025,7 @@ def stream_incremental_moments(spark, sf_dir):
 def stream_scores(spark, sf_dir):
     prep = prepare(X.bounce_events(spark, sf_dir).select("record_id", "y", "value"), TrainSpec("record_id", "y", (AttributeSpec("value"),), "binary"), SMALL)
     m = C.fit_tree(prep, SMALL.with_(max_depth=1))
-    e = S.events(spark, sf_dir)
+    e = S.replayed(spark, sf_dir)
     return S.drain(score(e, m).select("event_id", r6(F.col("score"), "score")), "grove_scores")
 
 

@@ -9,23 +9,48 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from grove.plans.checkpoint import scratch
+
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
 def events(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> DataFrame:
-    """The events table as a stream; watermarks need an instant, so ts is cast."""
+    """The events table as a stream of one file; watermarks need an instant, so ts is cast."""
     rows = spark.readStream.schema(EVENTS).option("pathGlobFilter", "events.parquet").option("maxFilesPerTrigger", 1).parquet(f"{sf_dir}/")
     return rows.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
 
 
+def replayed(spark: SparkSession, sf_dir: str, files: int = 3, late: bool = False, delay: str = "1 hour") -> DataFrame:
+    """The events table in `files` files by time, one a batch, so that state lives across batches; late: the first file's events come once more at the end."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet")
+    steps = [k / files for k in range(1, files)]
+    micros = F.unix_micros(F.col("ts").cast("timestamp"))
+    edges = e.agg(F.percentile_approx(micros, steps, 10_000)).first()[0] if files > 1 else []
+    bounds = list(zip([None, *edges], [*edges, None]))
+    path = scratch(spark, "events")
+    for lo, hi in [*bounds, *bounds[:1]] if late else bounds:
+        part = e if lo is None else e.where(micros >= lo)
+        part = part if hi is None else part.where(micros < hi)
+        part.coalesce(1).write.mode("append").parquet(path)  # a batch is a file; a cluster's source has its own
+    rows = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(path)
+    return rows.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
+
+
 def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Runs a stream over what is there and gives the collected rows (memory sink: for results of bounded size)."""
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Runs a stream over what is there and gives its rows: appended ones from files, so they may be many, others from memory (results of bounded size)."""
+    spark = stream.sparkSession
+    writer = stream.writeStream.queryName(name).outputMode(mode).trigger(availableNow=True)
+    path = None
+    if mode == "append":
+        path = scratch(spark, "drained")
+        query = writer.format("parquet").option("path", f"{path}/rows").option("checkpointLocation", f"{path}/state").start()
+    else:
+        query = writer.format("memory").start()
     try:
         query.awaitTermination()
     finally:
         query.stop()
-    return stream.sparkSession.table(name)
+    return spark.table(name) if path is None else spark.read.schema(stream.schema).parquet(f"{path}/rows")
 
 
 def tumbling_clicks(e: DataFrame, width: str = "1 day") -> DataFrame:
@@ -52,8 +77,8 @@ def deduplicated(e: DataFrame) -> DataFrame:
     return e.dropDuplicatesWithinWatermark(["event_id"])
 
 
-def bounce_state(e: DataFrame) -> DataFrame:
-    """Per user, across batches: clicks seen and clicks whose next event was a view."""
+def bounce_state(e: DataFrame, forget_hours: int = 24) -> DataFrame:
+    """Per user, across batches: clicks seen and clicks whose next event was a view; a user without events for forget_hours begins anew."""
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -67,8 +92,8 @@ def bounce_state(e: DataFrame) -> DataFrame:
                 bounced += kind == "view"
             open_ = kind == "click"
         state.update((bool(open_), int(clicks), int(bounced)))
-        # a day without events, by the events' own clock, and the user is forgotten
-        state.setTimeoutTimestamp(max(int(rows["ts"].max().timestamp() * 1000), state.getCurrentWatermarkMs()) + 24 * 3600 * 1000)
+        # by the events' own clock
+        state.setTimeoutTimestamp(max(int(rows["ts"].max().timestamp() * 1000), state.getCurrentWatermarkMs()) + forget_hours * 3600 * 1000)
         yield pd.DataFrame({"user_id": [key[0]], "clicks": [clicks], "bounced": [int(bounced)]})
 
     return e.select("user_id", "event_id", "ts", "event_type").groupBy("user_id").applyInPandasWithState(update, "user_id long, clicks long, bounced long", "open boolean, clicks long, bounced long", "update", GroupStateTimeout.EventTimeTimeout)

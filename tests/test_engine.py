@@ -7,6 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from grove.functions import sqlsurface
+from grove.functions.fingerprints import collisions, fingerprint, fingerprint_of
 from grove.functions.moments import gain
 from grove.functions.sampling import in_sample, poisson_weight, split_of
 from grove.operators import features as X
@@ -16,7 +17,7 @@ from grove.operators.predict import classify, score
 from grove.operators.quantize import bin_of, equidepth_cuts, prepare, rank_error
 from grove.operators.route import leaf_regions
 from grove.operators.scanpass import node_stats
-from grove.operators.splits import scored
+from grove.operators.splits import best_splits, scored, search
 from grove.plans import baselines, checkpoint, coordinator, costmodel, ensemble, monitor
 from grove.plans.model import LEAF, SPLIT, TODO_LOCAL, TODO_SCAN, Model, Node
 from grove.plans.queues import Queues, classify as classify_node
@@ -297,3 +298,192 @@ def test_plan_shuffles_statistics_only(spark, prepared):
     plan = node_stats(rows, 9, binary=True)._jdf.queryExecution().executedPlan().toString()
     before = plan.index("Exchange")
     assert plan.index("HashAggregate", before) > before and "functions=[partial_count(1)" in plan[before:]
+
+
+def regression(spark, data, **changes):
+    frame = spark.createDataFrame(data, "record_id long, x double, y double")
+    p = GrowParams(buckets=64, cuts="exact", max_depth=4, min_records=1, local_finish=False).with_(**changes)
+    return coordinator.fit_tree(prepare(frame, TrainSpec("record_id", "y", (AttributeSpec("x"),)), p))
+
+
+@pytest.mark.parametrize("change", [{}, {"local_finish": True}, {"stats_variant": "arrow"}, {"prewarm": 1}, {"data_policy": "stored_node"}], ids=str)
+def test_a_small_spread_on_a_large_mean(spark, change):
+    for offset in (0.0, 1e6, 1e9):
+        m = regression(spark, [(i, float(i), offset + i) for i in range(8)], **change)
+        assert len(m.nodes) == 15 and sorted(n.prediction - offset for n in m.nodes.values() if n.state == LEAF) == list(range(8)), offset
+
+
+@pytest.mark.parametrize("change", [{}, {"local_finish": True}, {"stats_variant": "arrow"}, {"prewarm": 1}, {"data_policy": "stored_node"}], ids=str)
+def test_missing_targets_and_attributes(spark, change):
+    data = [(i, float(i % 10), float(i % 10 >= 5)) for i in range(40)]
+    odd = [(100 + i, float(i % 10), None) for i in range(40)] + [(200 + i, float(i % 10), float("nan")) for i in range(5)]
+    clean = regression(spark, data, **change)
+    assert key(clean) == key(regression(spark, data + odd, **change))
+    assert clean.tree(1)[1].n == 40 and clean.tree(1)[1].cut == 5.0
+    hollow = regression(spark, [(i, float("nan") if i % 4 == 0 else float(i % 10), y) for i, x, y in data], **change)
+    root = hollow.tree(1)[1]
+    assert root.n == 40 and root.cut == 5.0 and hollow.tree(1)[2].n == sum(i % 4 != 0 and x < 5 for i, x, _ in data)
+    frame = spark.createDataFrame([(1, float("nan"), 0.0), (2, None, 0.0)], "record_id long, x double, y double")
+    assert {r["score"] for s in ("case", "arrow") for r in score(frame, hollow, s).collect()} == {next(n.prediction for i, n in sorted(hollow.tree(1).items()) if n.state == LEAF and i & (i + 1) == 0)}
+
+
+def test_sums_beyond_longs(spark):
+    top = 9_000_000_000_000_000_000
+    frame = spark.createDataFrame([(i, float(i), top - (i >= 5)) for i in range(10)], "record_id long, x double, y long")
+    m = coordinator.fit_tree(prepare(frame, TrainSpec("record_id", "y", (AttributeSpec("x"),)), BASE.with_(min_records=1, max_depth=1)))
+    assert m.tree(1)[1].prediction == pytest.approx(top)
+    exact = frame.selectExpr("record_id", "x", "cast(y as decimal(25,3)) y")
+    assert coordinator.fit_tree(prepare(exact, TrainSpec("record_id", "y", (AttributeSpec("x"),)), BASE.with_(min_records=1, max_depth=1))).tree(1)[1].n == 10
+
+
+def test_search_on_the_driver_equals_windows(spark, prepared):
+    rows = prepared.binned.withColumns({"tree_id": F.lit(1), "node_id": (F.col("record_id") % 3).cast("long")})
+    for impurity in ("variance", "gini", "entropy"):
+        stats = node_stats(rows, 9, "explode", "int", binary=True, squares=False, ranges=True).cache()
+        near = {r["node_id"]: r for r in search(stats.toArrow(), prepared.spec.kinds, impurity)}
+        far = {r["node_id"]: r for r in best_splits(stats, prepared.spec.kinds, impurity).collect()}
+        assert set(near) == set(far) == {0, 1, 2}
+        for i, a in near.items():
+            b = far[i]
+            assert all(a[c] == b[c] for c in ("attr", "bin", "l_n", "l_s", "n", "s", "l_lo", "l_hi", "r_lo", "r_hi")) and a["gain"] == pytest.approx(b["gain"]) and a["left_codes"] == list(b["left_codes"])
+
+
+def test_statistics_by_flat_index_are_exact(spark):
+    rng = np.random.default_rng(4)
+    data = [(1, int(rng.integers(1, 4)), int(rng.integers(-(1 << 40), 1 << 40)), int(rng.integers(-1, 5)), int(rng.integers(0, 1 << 62))) for _ in range(2000)]
+    rows = spark.createDataFrame(data, "tree_id int, node_id long, y long, b0 int, b1 long").repartition(3)
+    a, b = ({tuple(r) for r in node_stats(rows, 2, v, "bigint", squares=False, ranges=True).selectExpr("node_id", "attr", "bin", "n", "cast(s as long) s", "lo", "hi").collect()} for v in ("arrow", "explode"))
+    assert a == b
+
+
+def test_stored_nodes_honour_every_parameter(prepared):
+    p = BASE.with_(fraction=0.5, frontier_cap=1, attr_fraction=0.6, min_records=2)
+    for change in ({}, {"replacement": True, "fraction": 1.0}, {"local_finish": True, "local_rows": 60, "attr_fraction": 1.0}):
+        a, b = (coordinator.fit_tree(prepared, p.with_(**change, data_policy=d)) for d in ("rescan", "stored_node"))
+        assert key(a) == key(b) and len(a.nodes) > 3
+        n = {i: x.n for i, x in b.tree(1).items()}
+        assert all(n[2 * i] + n[2 * i + 1] == n[i] for i in n if 2 * i in n)
+
+
+def test_stored_nodes_go_on_after_a_crash(spark, prepared, model, tmp_path):
+    p = BASE.with_(data_policy="stored_node", frontier_cap=1, checkpoint_dir=str(tmp_path / "c"))
+    g = coordinator.Grower(prepared, p)
+    g.start([1])
+    g.run(stop_after=2)
+    assert key(coordinator.resume(prepared, p)) == key(model)
+
+
+def test_failed_local_jobs_are_tried_again(prepared, model):
+    p = BASE.with_(local_finish=True, local_rows=100)
+    plain = coordinator.fit_tree(prepared, p)
+    number = next(e["pass_id"] for e in plain.log if e["kind"] == "local")
+    g = coordinator.Grower(prepared, p, fail={number: 2})
+    g.start([1])
+    assert key(g.run()) == key(model)
+    g = coordinator.Grower(prepared, p, fail={number: 3})
+    g.start([1])
+    with pytest.raises(RuntimeError):
+        g.run()
+
+
+def test_ensembles_go_on_after_a_crash(spark, prepared, tmp_path):
+    p = BASE.with_(checkpoint_dir=str(tmp_path / "bag"), frontier_cap=2, max_jobs=1)
+    want = ensemble.bag(prepared, 3, 0.5, BASE)
+    g = coordinator.Grower(prepared, p.with_(fraction=0.5), Model(prepared.spec, kind="bag", values=prepared.values))
+    g.start([1, 2, 3])
+    g.run(stop_after=2)
+    again = ensemble.bag(prepared, 3, 0.5, p, resume=True)
+    assert again.kind == "bag" and [key(again, t) for t in (1, 2, 3)] == [key(want, t) for t in (1, 2, 3)]
+    b = BASE.with_(checkpoint_dir=str(tmp_path / "boost"), refresh=1)
+    want = ensemble.boost(prepared, 3, 2, BASE)
+    ensemble.boost(prepared, 2, 2, b)
+    again = ensemble.boost(prepared, 3, 2, b, resume=True)
+    assert [key(again, t) for t in (1, 2, 3)] == [key(want, t) for t in (1, 2, 3)]
+
+
+def test_boosting_keeps_one_copy_of_the_scores(spark, prepared, monkeypatch):
+    made, gone = [], []
+    paths, remove = checkpoint.scratch, checkpoint.remove
+    monkeypatch.setattr(checkpoint, "scratch", lambda s, name="scores": made.append(paths(s, name)) or made[-1])
+    monkeypatch.setattr(checkpoint, "remove", lambda s, path: gone.append(path) or remove(s, path))
+    ensemble.boost(prepared, 4, 1, BASE.with_(refresh=1))
+    assert len(made) == 4 and gone == made and not any(checkpoint.exists(spark, p) for p in made)
+
+
+def test_passes_set_up_ahead(prepared, model):
+    m = coordinator.fit_tree(prepared, BASE.with_(prewarm=2, frontier_cap=1, max_jobs=1))
+    assert key(m) == key(model) and monitor.set_up_share(m)["prepared"] == monitor.set_up_share(m)["passes"] > 2
+    assert monitor.set_up_share(model)["prepared"] == 0 and monitor.set_up_share(model)["set_up_ms"] > 0
+    many, plain = (ensemble.bag(prepared, 3, 0.5, BASE.with_(prewarm=w, replacement=r)) for w, r in ((1, False), (0, False)))
+    assert [key(many, t) for t in (1, 2, 3)] == [key(plain, t) for t in (1, 2, 3)]
+
+
+def test_live_progress_and_stop_file(spark, prepared, labelled, model, tmp_path):
+    where = str(tmp_path / "live")
+    p = BASE.with_(monitor_dir=where, max_jobs=1)
+    assert key(coordinator.fit_tree(prepared, p)) == key(model)
+    events = monitor.live(spark, where).orderBy("seq").collect()
+    assert [e["what"] for e in events] == ["started", "committed"] * len(model.log) and events[0]["running"] == 1
+    last = monitor.now(spark, where).first()
+    assert (last["passes"], last["todo_scan"], last["todo_local"], last["nodes"]) == (len(model.log), 0, 0, len(model.nodes))
+    curve = monitor.precision_recall(labelled, model).collect()
+    assert max(r["recall"] for r in curve) == 1.0
+    there = str(tmp_path / "boost")
+    m = ensemble.boost(prepared, 2, 1, BASE.with_(monitor_dir=there))
+    plot = {r["trees"]: r["train_sse"] for r in monitor.error_plot(spark, there).collect()}
+    assert sorted(plot) == [0, 1, 2] and plot[2] < plot[0] and m.trees == [1, 2]
+    monitor.request_stop(spark, there)
+    assert ensemble.boost(prepared, 5, 1, BASE.with_(monitor_dir=there)).trees == []
+
+
+def test_values_beyond_a_dictionary(spark):
+    frame = spark.createDataFrame([(i, f"https://example.org/{i % 40}", float(i % 40 < 13)) for i in range(400)], "record_id long, u string, y double")
+    spec = TrainSpec("record_id", "y", (AttributeSpec("u", "unordered"),))
+    trees = {}
+    for most in (5, 100):
+        for change in ({}, {"local_finish": True}, {"stats_variant": "arrow"}, {"prewarm": 1}, {"route_style": "step"}, {"data_policy": "stored_node"}):
+            p = BASE.with_(max_values=most, max_depth=2, **change)
+            prep = prepare(frame, spec, p)
+            assert bool(prep.hashed) == (most == 5)
+            m = coordinator.fit_tree(prep, p)
+            trees[most, str(change)] = [(i, n.n, n.prediction) for i, n in sorted(m.tree(1).items())]
+            for style in ("case", "arrow"):
+                assert score(frame, m, style).where("abs(score - y) > 1e-9").count() == 0
+            again = Model.from_json(m.to_json())
+            assert again.tree(1)[1].left_codes == m.tree(1)[1].left_codes
+    assert len(set(map(str, trees.values()))) == 1
+
+
+def test_fingerprints_are_the_same_in_python(spark):
+    values = ["", "a", "日本", "x" * 100, "https://example.org/?q=1"]
+    rows = spark.createDataFrame([(v,) for v in [*values, None]], "v string")
+    got = {r["v"]: r["f"] for r in rows.select("v", fingerprint(F.col("v")).alias("f")).collect()}
+    assert got == {v: fingerprint_of(v) for v in values} | {None: None}
+    assert collisions(rows, "v").count() == 0
+
+
+def test_cuts_by_ranges_and_middles(spark):
+    frame = spark.createDataFrame([(float(x * x % 97) if x % 9 else None, float(x % 3)) for x in range(500)], "a double, b double")
+    exact = equidepth_cuts(frame, ["a", "b"], 16, "exact")
+    values = sorted(r["a"] for r in frame.where("a is not null").collect())
+    want = sorted({min(v for v in set(values) if sum(x < v for x in values) >= math.ceil(j * len(values) / 16)) for j in range(1, 16)} - {values[0]})
+    assert exact == {"a": want, "b": [1.0, 2.0]}
+    middles = equidepth_cuts(frame, ["a", "b"], 16, "exact", cut_point="mid")
+    edges = [values[0], *want, values[-1]]
+    assert middles["b"] == [0.5, 1.5] and middles["a"] == [(x + y) / 2 for x, y in zip(edges, edges[1:]) if x != y]
+
+
+def test_unknown_choices_are_refused():
+    for bad in ({"route_style": "teleport"}, {"data_policy": "none"}, {"stats_variant": "x"}, {"residual": "both"}):
+        with pytest.raises(ValueError):
+            GrowParams(**bad)
+
+
+def test_local_bytes_bound_local_finishes(prepared):
+    m = coordinator.fit_tree(prepared, BASE.with_(local_finish=True, local_rows=10_000, local_bytes=100 * 8 * 12))
+    assert all(n <= 100 for e in m.log if e["kind"] == "local" for n in [m.nodes[tuple(k)].n for k in e["nodes"]]) and any(e["kind"] == "scan" for e in m.log)
+
+
+def test_in_memory_baseline_refuses_large_tables(labelled):
+    with pytest.raises(ValueError):
+        baselines.in_memory_tree(labelled, X.DOC_SPEC, BASE, most=10)
