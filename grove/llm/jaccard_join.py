@@ -444,7 +444,9 @@ def linked(docs: DataFrame, percent: int = PERCENT, id_column: str = "doc_id", t
     named = stored(classes(sets, components))
     cells = compared(named, texts).groupBy("home", "x", "y")
     counts = cells.applyInArrow(class_links(percent, size, False), "a long, b long").groupBy(F.col("a").alias("class")).agg(F.sum("b").alias("others"))
-    degree = named.join(counts, "class", "left").select("doc_id", "component", (F.col("members") - 1 + F.coalesce("others", F.lit(0))).alias("n_links"))
+    # a class of very many copies is looked up apart
+    sized = stored(counts.join(named.where("doc_id = class").select("class", F.col("members").alias("rows")), "class"))
+    degree = looked_up(named, sized, ["class"], "left").select("doc_id", "component", (F.col("members") - 1 + F.coalesce("others", F.lit(0))).alias("n_links"))
     found = sets.join(degree, "doc_id", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
     copies = named.where("doc_id <> class").select(F.col("class").alias("a"), F.col("doc_id").alias("b"))
     return found, cells.applyInArrow(class_links(percent, size, True), "a long, b long").unionAll(copies)
