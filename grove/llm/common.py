@@ -25,6 +25,8 @@ def scratch(spark: SparkSession) -> str:
     if not base:
         held = spark.sparkContext.getCheckpointDir()
         if held is None:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="grove-checkpoint-"))
             held = spark.sparkContext.getCheckpointDir()
         base = held

@@ -542,8 +542,8 @@ class Plan:
         size = text_bytes(docs, text_column)
         self.groups, self.anchor_buckets, self.run_buckets = (max(1, math.ceil(size / each)) for each in (GROUP_BYTES, ANCHOR_BYTES, RUN_BYTES))
         rows = docs.select(docs[id_column].cast("long").alias("doc_id"), as_text(docs, text_column).alias("text"), *([F.struct(*others).alias("carry")] if carry else [])).withColumn("key", F.xxhash64("text"))
-        # rows without an id have nothing to meet: any group will do
-        self.docs = rows.withColumn("g", F.pmod(F.xxhash64("doc_id", F.when(F.col("doc_id").isNull(), F.col("key"))), F.lit(self.groups)))
+        # by id and text: an id that very many rows repeat fills many groups
+        self.docs = rows.withColumn("g", F.pmod(F.xxhash64("doc_id", "key"), F.lit(self.groups)))
 
     def runs(self, local: bool) -> DataFrame:
         asked = self.docs.select("doc_id", "text", "g").mapInArrow(asking(self.unit, self.anchor_buckets), MESSAGE)

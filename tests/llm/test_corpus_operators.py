@@ -751,3 +751,60 @@ def test_mixing_stage_keeps_columns_that_clash(spark, docs):
     odd = docs.withColumnRenamed("key", "__row_key").withColumnRenamed("row", "n_tokens").withColumnRenamed("g", "domain")
     kept = mixing.mixing_stage(spark, odd, SF)
     assert kept.columns == odd.columns and kept.where("__row_key <> 'k' or n_tokens <> 'r' or domain <> 7").count() == 0
+
+
+def test_an_id_that_many_rows_repeat_fills_many_groups(spark, rows, monkeypatch):
+    from grove.llm import repeats
+
+    monkeypatch.setattr(repeats, "GROUP_BYTES", 2_000)
+    shared = rows[25][1]
+    frame = spark.createDataFrame([(1, shared), *[(5, f"own{i} {shared} end{i}") for i in range(20)], (9, shared)], "doc_id long, text string").repartition(2)
+    plan = repeats.Plan(frame, suffix_dedup.unit())
+    assert plan.docs.where("doc_id = 5").select("g").distinct().count() > 3
+    for r in suffix_dedup.byte_removals(frame).collect():
+        lost = len(shared.encode()) if r["doc_id"] > 1 else 0
+        assert lost <= r["n_removed"] <= lost + 2 * 20, r["doc_id"]
+
+
+def test_media_query_by_brute_force(spark):
+    sf = "/root/testdata/sf0.001"
+    text = {r["doc_id"]: r["text"].encode() for r in table(spark, sf, "documents").collect()}
+    for r in media.op3_media_columns(spark, sf).collect():
+        raw = text[r["doc_id"]]
+        want = raw + bytes(max(64, -(-len(raw) // 64) * 64) - len(raw))
+        counts = collections.Counter(want)
+        mode = min(counts, key=lambda v: (-counts[v], v))
+        crossings = sum((a >= 128) != (b >= 128) for a, b in zip(want, want[1:]))
+        assert r["feature"] == f"n={len(want)};sum={sum(want)};sumsq={sum(v * v for v in want)};crossings={crossings};mode={mode};distinct={len(counts)}"
+        assert (r["n_bytes"], r["payload_bytes"], r["tail_crc32"], r["media_bytes"]) == (len(raw), len(want), zlib.crc32(want[-64:]), len(want) + 44)
+        assert r["payload_sha256"] == hashlib.sha256(want).hexdigest() and r["media_sha256"] == hashlib.sha256(media.wav(want)).hexdigest()
+
+
+def test_real_pages_keep_their_reading_order(spark):
+    """Interleaved items of pages.html against a plain search for the texts in the source."""
+    import html
+
+    sf = "/root/testdata/sf0.001"
+    source = {r["page_id"]: r["html"] for r in table(spark, sf, "pages").collect()}
+    seen = 0
+    for r in media.sequences(table(spark, sf, "pages")).collect():
+        at, flat = 0, " ".join(html.unescape(re.sub(r"<[^>]*>", " ", source[r["page_id"]])).split())
+        for k, item in enumerate(r["items"]):
+            assert item["position"] == k
+            if item["kind"] == "text":
+                first = item["text"].split()[0]
+                found = flat.find(first, at)
+                assert found >= 0, (r["page_id"], item["text"][:60])
+                at, seen = found, seen + 1
+    assert seen > 100
+
+
+def test_clashing_column_names_change_nothing(spark, docs):
+    odd = docs.withColumnRenamed("key", "digest").withColumnRenamed("row", "payload").withColumnRenamed("score", "n_pairs").withColumnRenamed("n_words", "host")
+    strip = lambda frame: sorted(map(str, frame.collect()))
+    assert strip(token_counts.counted(odd)) == strip(token_counts.counted(docs))
+    assert strip(piece_encoding.encoded(odd).select("doc_id", "n_tokens")) == strip(piece_encoding.encoded(docs).select("doc_id", "n_tokens"))
+    pages = spark.createDataFrame([(1, "http://a.com/en/1", "x", "y", 3)], "page_id long, url string, host string, verdict string, path int")
+    assert url_filters.filtered(pages).count() == 1
+    html = spark.createDataFrame([(1, "<p>t</p>", "q")], "page_id long, html string, items string")
+    assert media.sequences(html).columns == ["page_id", "items"]
