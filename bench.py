@@ -67,7 +67,7 @@ def main() -> None:
     run("tree_depth6_scan_cap4", lambda: coordinator.fit_tree(prepared, small.with_(local_finish=False)))
     run("bag_4_trees", lambda: ensemble.bag(prepared, 4, 0.5, params), repeats=1)
     run("boost_3_trees", lambda: ensemble.boost(prepared, 3, 3, params), repeats=1)
-    run("sampled_in_memory", lambda: baselines.sampled_local(clicks, X.STAR_SPEC, 1 / 30, range(1, 4), 3).collect(), repeats=1)
+    run("sampled_in_memory", lambda: baselines.sampled_local(clicks, X.STAR_SPEC).collect(), repeats=1)
     model = coordinator.fit_tree(prepared, params)
     run("score", lambda: score(clicks, model).agg(F.avg("score")).collect(), repeats=1)
     for name in ("star_features", "grouping_sets_stats", "root_split_star", "split_unordered_500", "cuts_exact_equidepth"):
@@ -125,6 +125,21 @@ def depth() -> dict:
     package.collect()
     out["package"] = {r["depth"]: round(r["seconds"], 2) for r in package.collect()}
     out["package_peak_mb"] = round(max(r["peak_mb"] for r in package.collect()))
+    # a session whose Python workers have done local finishes only
+    spark.stop()
+    spark = session(CPUS)
+    _, _, prepared = star(spark)
+    coordinator.fit_tree(prepared, PRESET_DEFAULT.with_(max_depth=10, local_rows=rows // 31))
+
+    def peak(batches):
+        import resource
+
+        import pyarrow as pa
+
+        for batch in batches:
+            yield pa.RecordBatch.from_pydict({"mb": [resource.getrusage(resource.RUSAGE_SELF).ru_maxrss // 1024]})
+
+    out["local_finish_worker_peak_mb"] = spark.range(64).repartition(int(CPUS)).mapInArrow(peak, "mb long").agg(F.max("mb")).first()[0]
     return out
 
 

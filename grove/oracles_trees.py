@@ -183,6 +183,8 @@ TREES |= {
     "error_curve_depth3": boosted(QUALITY, "qq", DOC, 2, 3, True, HELD) + curve(2, True),
     "curve_smoothing": boosted(TEXT, "q", STUMP, 4, 1, False, HELD) + curve(4, False),
     "bag_replacement_roots": f"WITH {TEXT}, d AS (" + " UNION ALL ".join(f"SELECT {t}::BIGINT AS tree_id, y, {POISSON} AS w FROM (SELECT y, {md5_ticket(f'''record_id || '-{t}-42' ''')} / 1000000::DOUBLE AS u FROM q)" for t in (1, 2)) + ") SELECT tree_id, sum(w)::BIGINT AS n, round(sum(w * y)::DOUBLE / sum(w), 6) AS prediction FROM d GROUP BY 1",
+    "multiclass_trees": f"WITH {VECTORS},\n{grown('t', 'SELECT vec_id AS record_id, 100 + c AS node, (label = c)::INT AS y, true AS used FROM embeddings, (SELECT unnest(range(10)) AS c)', [(f'e{i}', True) for i in range(64)], 1)} SELECT node - 100 AS label, name, round(cut, 6) AS cut, n, round(coalesce(gain, 0), 6) AS gain FROM tm WHERE node < 200",
+    "refreshed_leaves": f"WITH {TEXT}, even AS (SELECT * FROM q WHERE record_id % 2 = 0),\n{codes('q', COUNTS, 32, 'even')},\n{grown('t', 'SELECT record_id, 1::BIGINT AS node, y, record_id % 2 = 0 AS used FROM q', COUNTS, 2)} SELECT node AS node_id, count(*) AS n, round(avg(y), 6) AS prediction FROM (SELECT node, y FROM tn0 UNION ALL SELECT node, y FROM tn1 UNION ALL SELECT node, y FROM tn2) GROUP BY node",
     "setop_union_model": DOC3 + "SELECT count(*) AS nodes, sum(n) FILTER (split = 0)::BIGINT AS n FROM tm",
     "rollup_model": DOC3 + "SELECT coalesce(state, 'all') AS state, coalesce(depth, -1)::BIGINT AS depth, count(*) AS nodes, sum(n)::BIGINT AS n FROM (SELECT CASE WHEN split = 1 THEN 'split' ELSE 'leaf' END AS state, depth::BIGINT AS depth, n FROM tm) GROUP BY ROLLUP (state, depth)",
     "model_json": DOC3 + "SELECT 'single' AS kind, (SELECT count(*) FROM tm) AS nodes, n AS root_n, name AS root_name FROM tm WHERE node = 1",

@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import math
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from grove.operators.predict import tree_column
 from grove.operators.quantize import Prepared
+from grove.operators.route import node_column
 from grove.plans import checkpoint
 from grove.plans.checkpoint import scratch as scratch_path
 from grove.plans.coordinator import SCALE, Grower, size_columns, size_of
@@ -130,3 +131,47 @@ def bag(prepared: Prepared, trees: int = 10, fraction: float = 0.5, params: Grow
 def forest(prepared: Prepared, trees: int = 10, fraction: float = 0.5, attr_fraction: float = 0.5, params: GrowParams | None = None) -> Model:
     """A bag whose nodes each see a hashed share of the attributes (scan passes only)."""
     return bag(prepared, trees, fraction, (params or prepared.params).with_(attr_fraction=attr_fraction, local_finish=False))
+
+
+def one_vs_rest(prepared: Prepared, label: str, classes: list, params: GrowParams | None = None) -> dict:
+    """A binary tree for each class over one coded copy (prepared with keep=(label,)); the target is whether a record has the class."""
+    spec = replace(prepared.spec, task="binary")
+    p = params or prepared.params
+    out = {}
+    for c in classes:
+        rows = prepared.binned.withColumn("y", (F.col(label) == F.lit(c)).cast("int"))
+        grower = Grower(replace(prepared, spec=spec, binned=rows), p)
+        grower.start([1])
+        out[c] = grower.run()
+    return out
+
+
+def vote(df: DataFrame, models: dict, name: str = "predicted") -> DataFrame:
+    """The class whose tree gives the greatest share; the first of equal ones."""
+    scores = [tree_column(m, 1, "string", df) for m in models.values()]
+    best = F.greatest(*scores) if len(scores) > 1 else scores[0]
+    out = F.lit(None)
+    for c, s in reversed(list(zip(models, scores))):
+        out = F.when(s == best, F.lit(c)).otherwise(out)
+    return df.withColumn(name, out)
+
+
+def leaf_sums(df: DataFrame, model: Model, tree_id: int = 1) -> DataFrame:
+    """leaf, n, s of raw records that have a target."""
+    y = df[model.spec.target]
+    leaf = node_column(model.tree(tree_id), "string", df)
+    return df.where(y.isNotNull()).select(leaf.alias("leaf"), y.alias("y")).groupBy("leaf").agg(F.count("*").alias("n"), F.sum("y").alias("s"))
+
+
+def refreshed(model: Model, sums: DataFrame, tree_id: int = 1) -> Model:
+    """Incremental learning without new splits: counts and means of a tree's nodes after more records (leaf_sums of these) have come."""
+    out = Model.from_json(model.to_json())
+    tree = out.tree(tree_id)
+    for r in sums.collect():  # a row for each leaf
+        i = r["leaf"]
+        while i >= 1:
+            node = tree[i]
+            node.prediction = (node.n * node.prediction + float(r["s"])) / (node.n + r["n"])
+            node.n += r["n"]
+            i //= 2
+    return out

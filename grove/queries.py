@@ -643,6 +643,32 @@ def forest_nodes(spark, sf_dir):
     return bag_rows(spark, ensemble.forest(prep, 3, 0.5, 0.4, SMALL.with_(hash="md5")))
 
 
+@query
+def multiclass_trees(spark, sf_dir):
+    """One tree against the rest for each of the ten labels of the vectors: root splits."""
+    e = X.embedding_dims(spark, sf_dir).join(table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("record_id"), "label"), "record_id")
+    prep = prepare(e, X.EMBEDDING_SPEC, SMALL, keep=("label",))
+    models = ensemble.one_vs_rest(prep, "label", list(range(10)), SMALL.with_(max_depth=1))
+    out = None
+    for c, m in models.items():
+        one = m.frame(spark).where("node_id = 1").select(F.lit(c).cast("long").alias("label"), F.coalesce("name", F.lit("")).alias("name"), r6(F.coalesce("cut", F.lit(0.0)), "cut"), "n", r6(F.coalesce("gain", F.lit(0.0)), "gain"))
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+@query
+def refreshed_leaves(spark, sf_dir):
+    """A tree of the even records, its counts and means refreshed by a stream of the odd ones."""
+    d = quality(spark, sf_dir)
+    m = C.fit_tree(prepare(d.where("record_id % 2 = 0"), COUNT_SPEC, SMALL), SMALL.with_(max_depth=2))
+    base = ensemble.scratch(spark.range(1))
+    odd = d.where("record_id % 2 = 1").select("record_id", "y", "n_chars", "n_words", "n_lines")
+    odd.write.parquet(f"{base}/odd")
+    stream = spark.readStream.schema(odd.schema).option("maxFilesPerTrigger", 1).parquet(f"{base}/odd")
+    new = ensemble.refreshed(m, S.refresh_sums(stream, m, f"{base}/sums", f"{base}/offsets"))
+    return new.frame(spark).select("node_id", "n", r6(F.col("prediction"), "prediction"))
+
+
 # -- evaluation
 
 

@@ -108,3 +108,15 @@ def incremental_moments(e: DataFrame, path: str, checkpoint: str) -> DataFrame:
     query = e.writeStream.foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
     return e.sparkSession.read.schema("event_type string, n long, s long").option("recursiveFileLookup", "true").parquet(path).groupBy("event_type").agg(F.sum("n").alias("n"), F.sum("s").alias("s"))
+
+
+def refresh_sums(stream: DataFrame, model, path: str, checkpoint: str) -> DataFrame:
+    """Leaf sums of a model over a stream of raw records, batch by batch into folders of their own: for ensemble.refreshed."""
+    from grove.plans.ensemble import leaf_sums
+
+    def add(batch: DataFrame, number: int) -> None:
+        leaf_sums(batch, model).select("leaf", "n", F.col("s").cast("double").alias("s")).write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    query = stream.writeStream.foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return stream.sparkSession.read.schema("leaf long, n long, s double").option("recursiveFileLookup", "true").parquet(path).groupBy("leaf").agg(F.sum("n").alias("n"), F.sum("s").alias("s"))

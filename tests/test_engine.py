@@ -487,3 +487,17 @@ def test_local_bytes_bound_local_finishes(prepared):
 def test_in_memory_baseline_refuses_large_tables(labelled):
     with pytest.raises(ValueError):
         baselines.in_memory_tree(labelled, X.DOC_SPEC, BASE, most=10)
+
+
+def test_one_tree_against_the_rest(spark):
+    frame = spark.createDataFrame([(i, float(i % 30), "abc"[i % 30 // 10]) for i in range(300)], "record_id long, x double, label string").withColumn("y", F.lit(0))
+    spec = TrainSpec("record_id", "y", (AttributeSpec("x"),), "binary")
+    models = ensemble.one_vs_rest(prepare(frame, spec, BASE, keep=("label",)), "label", ["a", "b", "c"], BASE)
+    assert ensemble.vote(frame, models).where("predicted <> label").count() == 0
+
+
+def test_refreshed_counts_and_means(spark, labelled, model):
+    new = ensemble.refreshed(model, ensemble.leaf_sums(labelled, model))
+    for i, n in model.tree(1).items():
+        assert new.tree(1)[i].n == 2 * n.n and new.tree(1)[i].prediction == pytest.approx(n.prediction)
+    assert ensemble.refreshed(model, ensemble.leaf_sums(labelled.limit(0), model)).tree(1)[1].n == model.tree(1)[1].n
