@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from grove.functions.fingerprints import fingerprint
 from grove.operators.quantize import numeric
-from grove.operators.route import node_column
+from grove.operators.route import is_large, node_column
 from grove.plans.model import SPLIT, Model
 
 
@@ -34,9 +34,11 @@ def link(model: Model, raw: Column) -> Column:
     return 1 / (1 + F.exp(-raw)) if model.kind == "boost" and model.spec.task == "binary" else raw
 
 
-def score(df: DataFrame, model: Model, style: str = "case", member: str = "string", name: str = "score") -> DataFrame:
-    """Adds a score to raw rows.  case: one expression in generated code; arrow: NumPy, for ensembles too large for one."""
-    if style == "arrow":
+def score(df: DataFrame, model: Model, style: str = "auto", member: str = "string", name: str = "score") -> DataFrame:
+    """Adds a score to raw rows.  case: one expression in generated code; arrow: NumPy, for models too large for one; auto: by the model's size."""
+    if style not in ("auto", "case", "arrow"):
+        raise ValueError(f"unknown style {style!r}")
+    if style == "arrow" or style == "auto" and is_large({t: model.tree(t) for t in model.trees}):
         return arrow_score(df, model, name)
     return df.withColumn(name, link(model, raw_column(model, member, df)))
 

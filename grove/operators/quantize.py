@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from grove.functions.fingerprints import fingerprint
+from grove.operators.splits import range_edges, range_of
 from grove.plans.checkpoint import scratch
 from grove.plans.schema import ORDERED, UNORDERED, GrowParams, TrainSpec
 
@@ -26,22 +27,11 @@ def numeric(df: DataFrame, name: str) -> Column:
     return c.cast("double")
 
 
-#: Ranges of values of an attribute that are summed apart before exact ranks are taken.
-RANGES = 256
-
-
 def exact_cut_table(df: DataFrame, names: list[str], buckets: int) -> DataFrame:
     """attr, j, cut: the least value with at least ceil(j R / buckets) records below it, repeats dropped."""
     long = df.select(F.explode(F.array(*[F.struct(F.lit(i).alias("attr"), numeric(df, n).alias("v")) for i, n in enumerate(names)])).alias("c")).select("c.*").where("v is not null")
     # values fall into RANGES parts of about equal weight, so that no task ranks all values of an attribute
-    steps = [j / RANGES for j in range(1, RANGES)]
-    found = df.agg(*[F.percentile_approx(numeric(df, n), steps, 4 * RANGES).alias(f"p{i}") for i, n in enumerate(names)]).first()
-    edges = [sorted(set(found[f"p{i}"] or [])) for i in range(len(names))]
-    texts = ", ".join("array(" + ", ".join([f"double('{e!r}')" for e in x] + ["double('Infinity')"] * (RANGES - 1 - len(x))) + ")" for x in edges)
-    own = F.element_at(F.expr(f"array({texts})"), F.col("attr") + 1)
-    # edges not above the value, by halving steps
-    halves = F.array(*[F.lit(1 << k) for k in reversed(range(RANGES.bit_length() - 1))])
-    part = F.aggregate(halves, F.lit(0), lambda at, step: F.when(F.element_at(own, at + step) <= F.col("v"), at + step).otherwise(at))
+    part = range_of(F.col("v"), range_edges(df, [numeric(df, n) for n in names]), F.col("attr"))
     values = long.groupBy("attr", "v").agg(F.count("*").alias("k")).withColumn("part", part)
     sums = values.groupBy("attr", "part").agg(F.sum("k").alias("held"), F.count("*").alias("kinds"), F.max_by("k", "v").alias("last"))
     along, whole = Window.partitionBy("attr").orderBy("part"), Window.partitionBy("attr")
@@ -104,6 +94,21 @@ def bin_of(x: Column, cuts: list[float]) -> Column:
     return tree(0, len(cuts)).cast("int") if cuts else F.lit(0)
 
 
+#: Cuts of all attributes from which on bins are found by halving steps over arrays: that many comparisons fit no generated method.
+MANY_CUTS = 1_000
+
+
+def bin_by_halving(x: Column, cuts: list[float]) -> Column:
+    """The same number as bin_of, by steps over an array literal."""
+    if not cuts:
+        return F.lit(0)
+    bits = len(cuts).bit_length()
+    own = F.expr("array(" + ", ".join([f"double('{float(c)!r}')" for c in cuts] + ["double('Infinity')"] * ((1 << bits) - 1 - len(cuts))) + ")")
+    halves = F.expr("array(" + ", ".join(str(1 << k) for k in reversed(range(bits))) + ")")
+    found = F.aggregate(halves, F.lit(0), lambda at, step: F.when(F.element_at(own, at + step) <= x, at + step).otherwise(at))
+    return F.when(x.isNull(), F.lit(len(cuts))).otherwise(F.least(found, F.lit(len(cuts))))
+
+
 def dictionary(df: DataFrame, name: str) -> DataFrame:
     """code, value, fp of an unordered attribute, values in order (a dictionary is for checked cardinalities: one task numbers it)."""
     values = df.select(df[name].cast("string").alias("value")).where("value is not null").distinct()
@@ -137,10 +142,11 @@ def encode(df: DataFrame, spec: TrainSpec, cuts: dict[str, list[float]], values:
     spark = df.sparkSession
     y = df[spec.target].cast("int") if dict(df.dtypes)[spec.target] == "boolean" else df[spec.target]
     out = df.withColumn("__y", y)
+    binning = bin_by_halving if sum(len(c) for c in cuts.values()) > MANY_CUTS else bin_of
     columns = [F.col(spec.record_id).alias("record_id"), F.col("__y").alias("y")]
     for i, a in enumerate(spec.attributes):
         if a.kind == ORDERED:
-            columns.append(bin_of(numeric(df, a.name), cuts[a.name]).alias(f"b{i}"))
+            columns.append(binning(numeric(df, a.name), cuts[a.name]).alias(f"b{i}"))
             if raw:
                 columns.append(numeric(df, a.name).alias(f"x{i}"))
         elif a.name in hashed:

@@ -103,11 +103,37 @@ def exact(column: pa.ChunkedArray) -> np.ndarray:
     return np.array(column.to_pylist(), object) if pa.types.is_decimal(column.type) else column.to_numpy()
 
 
+#: Ranges of values of an attribute that are summed apart before running sums are taken.
+RANGES = 256
+
+
+def range_edges(df: DataFrame, columns: list[Column]) -> list[list[float]]:
+    """At most RANGES - 1 values of each column that part its records about evenly, from mergeable sketches."""
+    steps = [j / RANGES for j in range(1, RANGES)]
+    row = df.agg(*[F.percentile_approx(c.cast("double"), steps, 4 * RANGES).alias(f"p{i}") for i, c in enumerate(columns)]).first()
+    return [sorted({e for e in found or [] if e == e}) for found in row]
+
+
+def range_of(v: Column, edges: list[list[float]], which: Column | None = None) -> Column:
+    """How many edges (of list number `which`) are not above v, by halving steps."""
+    texts = ", ".join("array(" + ", ".join([f"double('{e!r}')" for e in x] + ["double('Infinity')"] * (RANGES - 1 - len(x))) + ")" for x in edges)
+    own = F.element_at(F.expr(f"array({texts})"), F.lit(1) if which is None else which + 1)
+    halves = F.array(*[F.lit(1 << k) for k in reversed(range(RANGES.bit_length() - 1))])
+    return F.aggregate(halves, F.lit(0), lambda at, step: F.when(F.element_at(own, at + step) <= v, at + step).otherwise(at))
+
+
 def exact_ordered(df: DataFrame, nodes: list[str], x: str, y: str) -> DataFrame:
-    """Every cut between neighbouring values of each node: nodes, cut, l_n, l_s, n, s, gain (predicate x < cut)."""
-    values = df.where(F.col(x).isNotNull()).groupBy(*nodes, x).agg(F.count(y).alias("k"), F.sum(y).alias("t"))
-    along = Window.partitionBy(*nodes).orderBy(x)
-    before = along.rowsBetween(Window.unboundedPreceding, -1)
-    whole = Window.partitionBy(*nodes)
-    out = values.select(*nodes, F.col(x).alias("cut"), F.sum("k").over(before).alias("l_n"), F.sum("t").over(before).alias("l_s"), F.sum("k").over(whole).alias("n"), F.sum("t").over(whole).alias("s")).where("l_n is not null")
-    return out.withColumn("gain", gain(F.col("n"), F.col("s"), F.col("l_n"), F.col("l_s")))
+    """Every cut between neighbouring values of each node: nodes, cut, l_n, l_s, n, s, gain (predicate x < cut).
+
+    Values fall into RANGES parts: running sums are taken within a part and added to the
+    parts' own, so that no task orders all values of a node.
+    """
+    seen = df.where(F.col(x).isNotNull())
+    part = range_of(F.col(x).cast("double"), range_edges(seen, [F.col(x)])).alias("part")
+    values = seen.groupBy(*nodes, x).agg(F.count(y).alias("k"), F.sum(y).alias("t")).select("*", part)
+    along, whole = Window.partitionBy(*nodes).orderBy("part"), Window.partitionBy(*nodes)
+    sums = values.groupBy(*nodes, "part").agg(F.sum("k").alias("pk"), F.sum("t").alias("pt"))
+    parts = sums.select(*nodes, "part", (F.sum("pk").over(along) - F.col("pk")).alias("bk"), (F.sum("pt").over(along) - F.col("pt")).alias("bt"), F.sum("pk").over(whole).alias("n"), F.sum("pt").over(whole).alias("s"))
+    here = Window.partitionBy(*nodes, "part").orderBy(x)
+    out = values.join(parts, [*nodes, "part"]).select(*nodes, F.col(x).alias("cut"), (F.col("bk") + F.sum("k").over(here) - F.col("k")).alias("l_n"), (F.col("bt") + F.sum("t").over(here) - F.col("t")).alias("l_s"), "n", "s")
+    return out.where("l_n > 0").withColumn("gain", gain(F.col("n"), F.col("s"), F.col("l_n"), F.col("l_s")))

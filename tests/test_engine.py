@@ -14,7 +14,7 @@ from grove.operators import features as X
 from grove.operators import local, metrics
 from grove.operators.evaluate import error_curve, gain_regret, holdout
 from grove.operators.predict import classify, score
-from grove.operators.quantize import bin_of, equidepth_cuts, prepare, rank_error
+from grove.operators.quantize import bin_by_halving, bin_of, equidepth_cuts, prepare, rank_error
 from grove.operators.route import leaf_regions
 from grove.operators.scanpass import node_stats
 from grove.operators.splits import best_splits, scored, search
@@ -501,3 +501,12 @@ def test_refreshed_counts_and_means(spark, labelled, model):
     for i, n in model.tree(1).items():
         assert new.tree(1)[i].n == 2 * n.n and new.tree(1)[i].prediction == pytest.approx(n.prediction)
     assert ensemble.refreshed(model, ensemble.leaf_sums(labelled.limit(0), model)).tree(1)[1].n == model.tree(1)[1].n
+
+
+def test_bins_by_halving(spark):
+    rng = np.random.default_rng(8)
+    data = [(float(x),) for x in rng.normal(size=300)] + [(float("inf"),), (float("-inf"),), (None,), (0.5,), (-0.5,)]
+    frame = spark.createDataFrame(data, "x double")
+    for n in (0, 1, 2, 3, 7, 8, 31, 64):
+        cuts = sorted({0.5, *rng.normal(size=max(0, n - 1)).tolist()}) if n else []
+        assert frame.select(bin_of(F.col("x"), cuts).alias("a"), bin_by_halving(F.col("x"), cuts).alias("b")).where("a <> b or b is null").count() == 0
