@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from grove.functions.fingerprints import fingerprint
-from grove.operators.splits import range_edges, range_of
+from grove.operators.splits import range_edges, range_of, shares
 from grove.plans.checkpoint import scratch
 from grove.plans.schema import ORDERED, UNORDERED, GrowParams, TrainSpec
 
@@ -60,7 +60,7 @@ def equidepth_cuts(df: DataFrame, names: list[str], buckets: int = 64, method: s
         for row in exact_cut_table(df, names, buckets).orderBy("attr", "cut").collect():
             cuts[names[row["attr"]]].append(row["cut"])
     else:
-        share = [j / buckets for j in range(1, buckets)]
+        share = shares(buckets)
         aggs = []
         for i, n in enumerate(names):
             v = numeric(df, n)

@@ -107,9 +107,14 @@ def exact(column: pa.ChunkedArray) -> np.ndarray:
 RANGES = 256
 
 
+def shares(parts: int) -> Column:
+    """1/parts, 2/parts, ... as one array literal, parsed as text: a call for each number would cost more than the job."""
+    return F.expr("array(" + ", ".join(f"{j / parts!r}D" for j in range(1, parts)) + ")")
+
+
 def range_edges(df: DataFrame, columns: list[Column]) -> list[list[float]]:
     """At most RANGES - 1 values of each column that part its records about evenly, from mergeable sketches."""
-    steps = [j / RANGES for j in range(1, RANGES)]
+    steps = shares(RANGES)
     row = df.agg(*[F.percentile_approx(c.cast("double"), steps, 4 * RANGES).alias(f"p{i}") for i, c in enumerate(columns)]).first()
     return [sorted({e for e in found or [] if e == e}) for found in row]
 
