@@ -40,7 +40,7 @@ from pyspark.sql import functions as F
 from grove.llm.common import as_text, looked_up, small, stored, table, text_bytes
 from grove.llm.components import least_reachable
 from grove.llm.repeats import bucket_of, cuts, indices, low_of, numbers, packed_ids, planes, unpacked_ids, unplanes
-from grove.llm.textblock import U64, Block, grams, mix, pieces, whole
+from grove.llm.textblock import U64, Block, grams, mix, pieces, ragged, whole
 
 SHINGLE, PERCENT = 3, 90
 #: What the pipeline's stage asks for: word shingles of five, four fifths shared.
@@ -48,6 +48,8 @@ STAGE_SHINGLE, STAGE_PERCENT = 5, 80
 CACHE_BYTES, FLUSH_BYTES, BUCKET_BYTES = 300_000, 12_000_000, 6_000_000
 #: Rows of one cell when a key's documents are compared with each other.
 CELL = 1_000
+#: Documents of a key that is compared together with others, and rows of such a set of keys.
+FEW, HOME_ROWS = 64, 4_000
 #: Pairs of one document that are verified in one part.
 FAN = 500
 #: Shingles of one block of a component, and of one bucket of small components.
@@ -264,6 +266,37 @@ def crossing(percent: int):
     return run
 
 
+def crossing_small(percent: int):
+    """The same for many keys of at most FEW documents each, all their pairs at once."""
+
+    def run(home: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
+        key, doc, comp, n = (rows.column(c).to_numpy() for c in ("key", "doc", "component", "n"))
+        bits = rows.column("bits").to_pylist()
+        o = np.lexsort((doc, key))
+        key, doc, comp, n = key[o], doc[o], comp[o], n[o]
+        end = np.searchsorted(key, key, side="right")
+        later = end - np.arange(len(key)) - 1
+        first, second = np.repeat(np.arange(len(key)), later), ragged(np.arange(len(key)) + 1, later)
+        use = (comp[first] != comp[second]) & (100 * np.minimum(n[first], n[second]) >= percent * np.maximum(n[first], n[second]))
+        first, second = first[use], second[use]
+        width = np.array([len(bits[i]) // 8 for i in o], np.int64)
+        words = np.minimum(width[first], width[second])
+        keep = np.zeros(len(first), bool)
+        for w in np.unique(words).tolist():
+            at = np.flatnonzero(words == w)
+            held, spot = np.unique(np.concatenate([first[at], second[at]]), return_inverse=True)
+            flat = np.array([folded(np.frombuffer(bits[o[i]], np.uint64), w) for i in held])
+            for a in range(0, len(at), MATRIX // w):  # blocks of bounded size
+                part = at[a : a + MATRIX // w]
+                x, y = spot[a : a + len(part)], spot[len(at) + a : len(at) + a + len(part)]
+                far = np.bitwise_count(flat[x] ^ flat[y]).sum(axis=1, dtype=np.int64)
+                keep[part] = (100 + percent) * far <= (100 - percent) * (n[first[part]] + n[second[part]])
+        pair = np.unique(np.stack([doc[first[keep]], doc[second[keep]]]), axis=1)
+        return pa.table({"a": pa.array(pair[0], pa.int64()), "b": pa.array(pair[1], pa.int64())})
+
+    return run
+
+
 def verified(pairs: DataFrame, texts: DataFrame, percent: int, size: int = SHINGLE) -> DataFrame:
     """The pairs (a, b) whose shingle sets link; texts: doc_id, text."""
 
@@ -409,7 +442,7 @@ def joined(docs: DataFrame, percent: int, id_column: str, text_column: str, size
     # the least of a batch has the least of all batches as representative, and so have the others of its batch
     near = out.where("kind = 2").select("ids", "idx", "vals").mapInArrow(met_nearby, "key long, doc long, rep long")
     over = met.select("key", F.col("doc").alias("rep"), F.col("rep").alias("top"))
-    near = near.join(over, ["key", "rep"], "left").select("key", "doc", F.coalesce("top", "rep").alias("rep"))
+    near = near.join(over, ["key", "rep"], "left").where("top is null or doc <> rep").select("key", "doc", F.coalesce("top", "rep").alias("rep"))
     # a copy shares every key of its class's least document, which stands for it
     met = stored(near.unionAll(met.select("key", "doc", "rep")).join(small(copies.select(F.col("b").alias("doc"))), "doc", "left_anti").select("key", "doc", "rep"))
     stars = stored(met.where("doc <> rep").groupBy("doc").agg(F.min("rep").alias("a")).select("a", F.col("doc").alias("b")))
@@ -417,19 +450,24 @@ def joined(docs: DataFrame, percent: int, id_column: str, text_column: str, size
     parts = least_reachable(links)
     # keys that hold more than one component
     labelled = met.select("key", "doc").join(parts.withColumnRenamed("node", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-    sizes = labelled.groupBy("key", "component").agg(F.count("*").alias("size"))
-    split = sizes.groupBy("key").agg(F.count("*").alias("components"), F.sum("size").alias("size"), F.max(F.struct("size", "component")).alias("top")).where("components > 1")
-    split = stored(split.select("key", F.col("top.component").alias("main"), F.ceil(F.col("top.size") / CELL).cast("int").alias("blocks"), F.ceil((F.col("size") - F.col("top.size")) / CELL).cast("int").alias("rest"), F.col("size").alias("rows")))
+    sizes = labelled.groupBy("key", "component").agg(F.count("*").alias("size"), F.sum(F.xxhash64("doc").cast("decimal(38,0)")).alias("x"), F.sum(F.xxhash64("doc", F.lit(1)).cast("decimal(38,0)")).alias("y"))
+    split = sizes.groupBy("key").agg(F.count("*").alias("components"), F.sum("size").alias("size"), F.max(F.struct("size", "component")).alias("top"), F.sum("x").alias("x"), F.sum("y").alias("y")).where("components > 1")
+    # documents that are alike share many keys: of keys with the same documents (two sums of 64-bit hashes) one is enough
+    split = split.groupBy("size", "x", "y").agg(F.min("key").alias("key"), F.max("top").alias("top"))
+    split = stored(split.select("key", F.col("top.component").alias("main"), F.ceil(F.col("top.size") / CELL).cast("int").alias("blocks"), F.ceil((F.col("size") - F.col("top.size")) / CELL).cast("int").alias("rest"), "size", F.col("size").alias("rows")))
     open_ = stored(looked_up(labelled, split, ["key"]).dropDuplicates(["key", "doc"]))
     # of a doc_id that repeats, every different text is compared
     info = sets.groupBy("doc_id", "h1", "h2").agg(F.first("n").alias("n"), F.first("bits").alias("bits")).drop("h1", "h2").withColumnRenamed("doc_id", "doc")
     in_main = F.col("component") == F.col("main")
-    own = open_.join(info, "doc").withColumn("own", F.pmod(F.xxhash64("doc"), F.when(in_main, F.col("blocks")).otherwise(F.col("rest"))).cast("int"))
+    open_ = open_.join(info, "doc")
+    homes = max(1, math.ceil((split.where(F.col("size") <= FEW).agg(F.sum("size")).first()[0] or 0) / HOME_ROWS))
+    few = open_.where(F.col("size") <= FEW).groupBy(F.pmod(F.xxhash64("key"), F.lit(homes))).applyInArrow(crossing_small(percent), "a long, b long")
+    own = open_.where(F.col("size") > FEW).withColumn("own", F.pmod(F.xxhash64("doc"), F.when(in_main, F.col("blocks")).otherwise(F.col("rest"))).cast("int"))
     # blocks of the largest component have negative numbers and meet those of the rest only
     spots = F.when(in_main, F.transform(F.sequence(F.lit(0), F.col("rest") - 1), lambda i: F.struct((-1 - F.col("own")).alias("x"), i.alias("y"), F.lit(0).alias("side"))))
     spots = spots.otherwise(F.concat(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda i: F.struct((-1 - i).alias("x"), F.col("own").alias("y"), F.lit(1).alias("side"))), F.transform(F.sequence(F.lit(0), F.col("rest") - 1), lambda i: F.struct(F.least("own", i).alias("x"), F.greatest("own", i).alias("y"), F.when(F.col("own") <= i, 0).otherwise(1).alias("side")))))
     cells = own.withColumn("spot", F.explode(spots)).select("key", "spot.x", "spot.y", "doc", "component", "n", "bits", "spot.side")
-    cross = stored(cells.groupBy("key", "x", "y").applyInArrow(crossing(percent), "a long, b long").distinct())
+    cross = stored(cells.groupBy("key", "x", "y").applyInArrow(crossing(percent), "a long, b long").unionAll(few).distinct())
     late = verified(cross, texts, percent, size)
     found = least_reachable(stored(links.unionAll(late)))
     # classes with copies, by their least document

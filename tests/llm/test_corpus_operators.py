@@ -328,6 +328,7 @@ def shingle_sets(rows) -> dict[int, frozenset]:
 @pytest.mark.parametrize("cell", [jaccard_join.CELL, 3])
 def test_jaccard_components(spark, docs, rows, empty, monkeypatch, cell):
     monkeypatch.setattr(jaccard_join, "CELL", cell)
+    monkeypatch.setattr(jaccard_join, "FEW", 64 if cell > 3 else 1)  # with and without cells
     rng = random.Random(9)
     more = list(rows)
     for base in range(4):  # chains: neighbours link, ends may not
@@ -553,6 +554,7 @@ def test_near_duplicate_stage_by_brute_force_of_five_words(spark):
 @pytest.mark.parametrize("cell", [jaccard_join.CELL, 3])
 def test_all_links_are_counted(spark, docs, rows, monkeypatch, cell):
     monkeypatch.setattr(jaccard_join, "CELL", cell)
+    monkeypatch.setattr(jaccard_join, "FEW", 64 if cell > 3 else 1)
     rng = random.Random(12)
     more = []
     for base in range(3):  # near copies, all pairs link or not by chance; each may come several times
