@@ -7,7 +7,7 @@ import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SAMPLE = ["moments_by_flag", "gini_equals_twice_variance", "cuts_exact_equidepth", "bin_codes", "split_exact_ordered", "split_unordered_prefix", "left_sets", "sample_sizes", "holdout_split", "pr_curve", "star_features", "asof_prev_event", "time_attributes", "anti_holdout", "tree_depth2_binary", "stream_dedupe"]
+SAMPLE = ["moments_by_flag", "gini_equals_twice_variance", "cuts_exact_equidepth", "bin_codes", "split_exact_ordered", "split_unordered_prefix", "left_sets", "sample_sizes", "holdout_split", "pr_curve", "star_features", "asof_prev_event", "time_attributes", "anti_holdout", "tree_depth2_binary", "stream_dedupe", "tree_depth3_binary", "tree_offset_target", "tree_null_targets", "tree_urls", "tree_stored_node", "tree_forward_scheduled", "boost_depth3", "boost_resumed", "error_curve_boost", "forest_nodes", "bag_replacement_roots", "route_membership_variants", "worked_example", "stream_late_rows", "stream_bounce_state", "refreshed_leaves"]
 
 
 def rows_of(frame) -> list[tuple]:
