@@ -91,7 +91,7 @@ def scaling_run() -> dict:
     for k in range(1, 6):
         part = clicks.where(F.pmod(F.xxhash64("record_id"), F.lit(5)) < k)
         prepared = prepare(part, X.STAR_SPEC, PRESET_SCALING)
-        out[f"{k}/5"] = time_fit(lambda: coordinator.fit_tree(prepared), warmup=2, repeats=3)
+        out[f"{k}/5"] = time_fit(lambda: coordinator.fit_tree(prepared), warmup=1, repeats=2)
     return out
 
 
@@ -115,11 +115,12 @@ def depth() -> dict:
     clicks, _, prepared = star(spark)
     out: dict[str, dict] = {"local": {}, "scan": {}, "passes_local": {}, "passes_scan": {}}
     rows = prepared.binned.count()
-    for h in range(1, 11):
+    for h in range(1, int(os.environ.get("BENCH_DEPTH", "10")) + 1):
         for way in ("local", "scan"):
             p = PRESET_DEFAULT.with_(max_depth=h, local_finish=way == "local", local_rows=rows // 31)
             models = []
-            out[way][h] = time_fit(lambda: models.append(coordinator.fit_tree(prepared, p)), warmup=1, repeats=1 if h > 7 else 2)
+            # the first run of a session is dropped; deep trees run once
+            out[way][h] = time_fit(lambda: models.append(coordinator.fit_tree(prepared, p)), warmup=1 if h == 1 else 0, repeats=1 if h > 5 else 2)
             out[f"passes_{way}"][h] = sum(e["kind"] == "scan" for e in models[-1].log)
     package = baselines.sampled_local(clicks, X.STAR_SPEC)
     package.collect()
@@ -153,9 +154,11 @@ def ensemble() -> dict:
 
     spark = session(CPUS)
     out = {}
-    for name, frame, spec in (("bounce", X.bounce_events(spark, SF), X.BOUNCE_SPEC), ("star", X.star_clicks(spark, SF), X.STAR_SPEC)):
+    frames = {"bounce": (X.bounce_events(spark, SF), X.BOUNCE_SPEC), "star": (X.star_clicks(spark, SF), X.STAR_SPEC), "noise": (X.star_noise(spark, SF), X.NOISE_SPEC), "quality": (X.document_quality(spark, SF), X.DOC_SPEC)}
+    for name in os.environ.get("BENCH_FRAMES", "bounce,quality,star").split(","):
+        frame, spec = frames[name]
         rows = holdout(frame).withColumn("held", F.col("split") == "valid")
-        params = GrowParams(buckets=64, local_finish=False, shrinkage=0.3)
+        params = GrowParams(buckets=64, local_finish=False, shrinkage=0.3, prewarm=1)
         prepared = prepare(rows, spec, params, keep=("held",), fit_on=~F.col("held"))
         for h in (1, 3):
             began = time.time()
@@ -183,15 +186,15 @@ def setup() -> dict:
 
 
 def fingerprints() -> dict:
-    """Seconds to route records by three tests on sets of long texts, above those of reading them: texts, fingerprints, encoded copy."""
+    """Seconds to read and route records by three tests on sets of long texts: texts, fingerprints, encoded copy."""
     from grove.functions.fingerprints import fingerprint, fingerprint_of
     from grove.operators.route import node_column
     from grove.plans.model import SPLIT, Node
 
     spark = session(CPUS)
     path = f"{os.environ.get('TMPDIR', '/tmp')}/grove-bench-urls"
-    url = F.concat(F.lit("https://www.example.com/catalogue/section-" + "x" * 60 + "/item-"), F.pmod(F.xxhash64("id"), F.lit(5000)).cast("string"), F.lit("/" + "y" * 60))
-    spark.range(4_000_000).select(url.alias("u")).withColumn("b0", fingerprint(F.col("u"))).write.mode("overwrite").parquet(path)
+    url = F.concat(F.lit("https://www.example.com/catalogue/section-" + "x" * 60 + "/item-"), F.pmod(F.xxhash64("id"), F.lit(500)).cast("string"), F.lit("/" + "y" * 60))
+    spark.range(3_000_000).select(url.alias("u")).withColumn("b0", fingerprint(F.col("u"))).write.mode("overwrite").parquet(path)
     rows = spark.read.parquet(path)
     name = lambda k: f"https://www.example.com/catalogue/section-{'x' * 60}/item-{k}/{'y' * 60}"
     tree = {}
@@ -199,12 +202,12 @@ def fingerprints() -> dict:
         if i >= 8:
             tree[i] = Node(1, i, 1, float(i))
             continue
-        values = [name(k) for k in range(5000) if (k * 2654435761 >> i) % 2]
+        values = [name(k) for k in range(500) if (k * 2654435761 >> i) % 2]
         tree[i] = Node(1, i, 1, 0.0, SPLIT, 0, "u", "unordered", None, None, [fingerprint_of(v) for v in values], values)
-    ways = {"read_texts": (["u"], lambda: F.length("u")), "texts": (["u"], lambda: node_column(tree, "string", rows)), "fingerprints": (["u"], lambda: node_column(tree, "fp", rows)), "read_codes": (["b0"], lambda: F.col("b0")), "encoded": (["b0"], lambda: node_column(tree))}
-    out = {k: time_fit(lambda: rows.select(*cols).select(F.sum(make())).collect(), repeats=3) for k, (cols, make) in ways.items()}  # noqa: B023
-    out["saving_fingerprints"] = round(1 - (out["fingerprints"] - out["read_texts"]) / (out["texts"] - out["read_texts"]), 3)
-    out["saving_encoded"] = round(1 - (out["encoded"] - out["read_codes"]) / (out["texts"] - out["read_texts"]), 3)
+    ways = {"texts": ("u", node_column(tree, "string", rows)), "fingerprints": ("u", node_column(tree, "fp", rows)), "encoded": ("b0", node_column(tree))}
+    out = {k: time_fit(lambda: rows.select(c).agg(F.sum(column)).collect(), repeats=3) for k, (c, column) in ways.items()}  # noqa: B023
+    out["saving_fingerprints"] = round(1 - out["fingerprints"] / out["texts"], 3)
+    out["saving_encoded"] = round(1 - out["encoded"] / out["texts"], 3)
     return out
 
 
