@@ -1013,8 +1013,12 @@ def stream_sliding_value(spark, sf_dir):
 
 @query
 def stream_session_users(spark, sf_dir):
-    out = S.drain(S.user_sessions(S.replayed(spark, sf_dir)), "grove_sessions", "complete")
-    return out.groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"), F.sum("clicks").alias("clicks"))
+    """Sessions grow with the events: each leaves the state, for files, once it is closed.  Events without a time are sessions of their own."""
+    with S.state_store(spark, S.ON_DISK):
+        out = S.drain(S.user_sessions(S.replayed(spark, sf_dir, closing="1 day")), "grove_sessions")
+    click = F.coalesce(F.col("event_type") == "click", F.lit(False)).cast("long")
+    lone = table(spark, sf_dir, "events").where("ts IS NULL").select("user_id", F.lit(1).cast("long").alias("n"), click.alias("clicks"))
+    return out.drop("start").unionByName(lone).groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"), F.sum("clicks").alias("clicks"))
 
 
 @query

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -20,22 +21,43 @@ def events(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> DataFrame
     return rows.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
 
 
-def replayed(spark: SparkSession, sf_dir: str, files: int = 3, late: bool = False, delay: str = "1 hour") -> DataFrame:
-    """The events table in `files` files by time, one a batch, so that state lives across batches; late: the first file's events come once more at the end."""
+def replayed(spark: SparkSession, sf_dir: str, files: int = 3, late: bool = False, delay: str = "1 hour", closing: str | None = None) -> DataFrame:
+    """The events table in `files` files by time, one a batch, so that state lives across batches; late: the first file's events come once more at the end; closing: so long after the last event (more than delay and gap) comes a row of a time only, which no window gives back but whose watermark closes all before."""
     e = spark.read.parquet(f"{sf_dir}/events.parquet")
     steps = [k / files for k in range(1, files)]
     micros = F.unix_micros(F.col("ts").cast("timestamp"))
-    edges = e.agg(F.percentile_approx(micros, steps, 10_000)).first()[0] if files > 1 else []
+    edges = e.agg(F.percentile_approx(micros, steps, 10_000)).first()[0] or [] if files > 1 else []  # none without events
     bounds = list(zip([None, *edges], [*edges, None]))
     path = scratch(spark, "events")
     for lo, hi in [*bounds, *bounds[:1]] if late else bounds:
         part = e if lo is None else e.where(micros >= lo)
         part = part if hi is None else part.where(micros < hi)
         part.coalesce(1).write.mode("append").parquet(path)  # a batch is a file; a cluster's source has its own
+    if closing:
+        clock = e.agg((F.max("ts") + F.expr(f"interval {closing}")).alias("ts"))
+        clock.select(*[F.col(c) if c == "ts" else F.lit(None).cast(t).alias(c) for c, t in e.dtypes]).write.mode("append").parquet(path)
     rows = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(path)
     return rows.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
 
 
+#: State on local disk, with one bound on the native memory of all stores of a process: for keys that grow with the events.
+ON_DISK = {"providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider", "rocksdb.boundedMemoryUsage": "true", "rocksdb.maxMemoryUsageMB": "200"}
+
+
+@contextmanager
+def state_store(spark: SparkSession, settings: dict[str, str]) -> Iterator[None]:
+    """Streams started within keep their state as set."""
+    names = {f"spark.sql.streaming.stateStore.{k}": v for k, v in settings.items()}
+    before = {k: spark.conf.get(k, None) for k in names}
+    try:
+        for k, v in names.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
 def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """Runs a stream over what is there and gives its rows: appended ones from files, so they may be many, others from memory (results of bounded size)."""
     spark = stream.sparkSession
@@ -62,7 +84,8 @@ def sliding_value(e: DataFrame, width: str = "2 days", step: str = "1 day") -> D
 
 
 def user_sessions(e: DataFrame, gap: str = "30 minutes") -> DataFrame:
-    return e.groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n"), F.count_if(F.col("event_type") == "click").alias("clicks")).select("user_id", F.col("w.start").alias("start"), "n", "clicks")
+    """An event a whole gap after the last one begins a session; session windows join those that only touch, hence the microsecond."""
+    return e.groupBy("user_id", F.session_window("ts", f"{gap} -1 microseconds").alias("w")).agg(F.count("*").alias("n"), F.count_if(F.col("event_type") == "click").alias("clicks")).select("user_id", F.col("w.start").alias("start"), "n", "clicks")
 
 
 def click_returns(e: DataFrame, within: str = "30 minutes") -> DataFrame:
